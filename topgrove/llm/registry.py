@@ -8,6 +8,7 @@ import importlib
 MODULES = {
     "op6_token_counts": "op6_token_counts",
     "op8_best_fit_packing": "op8_best_fit_packing",
+    "op9_quality_rules": "op9_quality_rules",
     "op10_html_extraction": "op10_html_extraction",
 }
 
