@@ -48,6 +48,13 @@ def settle(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def only(rows: DataFrame, ids: DataFrame, key: str = "doc_id", most: int = 1_000_000) -> DataFrame:
+    """The rows whose key is among `ids`.  Up to `most` ids (8 MB) are broadcast, so the texts need not move; more are joined by shuffle."""
+    ids = ids.select(key)
+    few = ids.limit(most + 1).count() <= most
+    return rows.join(F.broadcast(ids) if few else ids.hint("merge"), key, "left_semi")
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark's cleaner delete shuffle files of finished phases now rather than at the next driver collection."""
     gc.collect()
