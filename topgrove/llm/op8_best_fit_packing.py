@@ -15,6 +15,8 @@ packed each; an empty table gives an empty result; other columns are ignored.
 
 from __future__ import annotations
 
+import os
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -25,30 +27,100 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from topgrove.llm.common import WordMemo, settle, table, texts
-from topgrove.llm.textkit import word_chunks
+from topgrove.llm.textkit import WHITE, Words, word_chunks
 
 CAPACITY = 4096
 END_ID = 1
 TOKENIZER = "word_bpe_49k.json"
 
 _memos: dict[str, WordMemo] = {}
+#: What the tokenizer's own splitting does is known for runs of these; all other words go through the whole tokenizer.
+_PLAIN = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+|[!-&(-/:-@\[-`{-~]+|[0-9]")
+_LETTER, _OTHER, _DIGIT, _ODD = 1, 2, 3, 4
+_CLASS = np.full(256, _ODD, np.uint8)
+_CLASS[33:127] = _OTHER
+_CLASS[97:123] = _LETTER
+_CLASS[48:58] = _DIGIT
+_CLASS[39] = _ODD
+_CLASS[WHITE] = 0
+
+
+def _byte_letters() -> dict[int, int]:
+    """The printable letter that byte-level vocabularies give each byte."""
+    shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    hidden = [b for b in range(256) if b not in shown]
+    return {b: b for b in shown} | {b: 256 + i for i, b in enumerate(hidden)}
 
 
 def _memo(path: str) -> WordMemo:
     if path not in _memos:
-        import os
-
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        tok = Tokenizer.from_file(path)
-        _memos[path] = WordMemo(lambda words: [np.array(e.ids, np.uint32).tobytes() for e in tok.encode_batch_fast([w.decode("utf-8", "replace") for w in words], add_special_tokens=False)])
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        whole, runs = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        runs.normalizer = None
+        runs.pre_tokenizer = pre_tokenizers.WhitespaceSplit()
+        ends = np.zeros(whole.get_vocab_size() + 1, bool)
+        ends[[i for t, i in whole.get_vocab().items() if t.endswith("</w>")]] = True
+        letters = _byte_letters()
+
+        def fill(words: list[bytes]) -> list[bytes]:
+            plain = [_PLAIN.fullmatch(w) is not None for w in words]
+            found: list[bytes] = [b""] * len(words)
+            if odd := [i for i, p in enumerate(plain) if not p]:
+                for i, e in zip(odd, whole.encode_batch_fast([words[i].decode("utf-8", "replace") for i in odd], add_special_tokens=False), strict=True):
+                    found[i] = np.array(e.ids, np.uint32).tobytes()
+            if some := [i for i, p in enumerate(plain) if p]:
+                line = " ".join([words[i].decode("latin-1") for i in some]).translate(letters)
+                line = line.replace(chr(letters[32]), " ")
+                ids = np.array(runs.encode_batch_fast([line], add_special_tokens=False)[0].ids, np.uint32)
+                cut = (np.flatnonzero(ends[ids]) + 1) * 4
+                raw, begin = ids.tobytes(), 0
+                for i, stop in zip(some, cut.tolist(), strict=True):
+                    found[i] = raw[begin:stop]
+                    begin = stop
+            return found
+
+        _memos[path] = WordMemo(fill)
     return _memos[path]
 
 
+def _split_runs(words: Words) -> None:
+    """Cut plain words into runs of letters, single digits and runs of other signs, lower-cased; keep the others whole."""
+    data = words.data
+    kind = _CLASS[data]
+    lead = np.flatnonzero(data[:-1] == 0xC3)
+    after = data[lead + 1]
+    lead = lead[(after >= 0x80) & (after <= 0xBF) & (after != 0x97) & (after != 0xB7)]
+    kind[lead] = kind[lead + 1] = _LETTER
+    upper = lead[data[lead + 1] < 0x9F] + 1
+    if len(upper):
+        words.data = data = data.copy()
+        data[upper] += 32
+    odd = np.concatenate([[0], np.cumsum(kind == _ODD)])
+    is_odd = odd[words.ends] > odd[words.starts]
+    if is_odd.any():
+        edge = np.zeros(len(data) + 1, np.int32)
+        edge[words.starts[is_odd]] += 1
+        edge[words.ends[is_odd]] -= 1
+        kind[np.cumsum(edge[:-1]) > 0] = _ODD
+    inside = kind != 0
+    change = np.ones(len(data) + 1, bool)
+    change[1:-1] = (kind[1:] != kind[:-1]) | (kind[1:] == _DIGIT)
+    change[words.offsets] = True
+    words.starts = np.flatnonzero(inside & change[:-1])
+    words.ends = np.flatnonzero(inside & change[1:]) + 1
+    words.at = np.searchsorted(words.starts, words.offsets)
+    words.hashes = words.hash_spans(words.starts, words.ends)
+
+
 def encoded(column: pa.Array, path: str) -> Iterator[tuple[int, np.ndarray]]:
     """(row, ids) of every text.  White space always ends a token of this tokenizer, so a text's ids are its words' ids."""
-    for words in word_chunks(column, chunk=1 << 21):
+    for words in word_chunks(column, lower=True, hashed=False, chunk=1 << 21):
+        if len(words.data):
+            _split_runs(words)
+        else:
+            words.hashes = np.zeros(0, np.uint64)
         values, where = _memo(path).of(words)
         size = np.fromiter(map(len, values), np.int64, len(values)) // 4
         flat = np.frombuffer(b"".join(values), np.uint32)
@@ -176,7 +248,8 @@ def best_fit_packing(docs: DataFrame, path: str | None = None, capacity: int = C
     """doc_id, piece, start, length, ids_crc32, sequence_id, offset."""
     path = path or _tokenizer_assets.path(TOKENIZER)
     spark = docs.sparkSession
-    pieces = settle(token_pieces(docs, path, capacity).repartitionByRange("length", "doc_id", "piece").withColumn("part", F.spark_partition_id()))
+    cut = settle(token_pieces(docs, path, capacity))  # tokenise once: range partitioning reads its input twice
+    pieces = settle(cut.repartitionByRange("length", "doc_id", "piece").withColumn("part", F.spark_partition_id()))
     by_part = pieces.groupBy("length", "part").count()
     begin = by_part.withColumn("first", F.sum("count").over(Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, -1))).select("length", "part", F.coalesce("first", F.lit(0)).alias("first"))
     histogram = {r["length"]: r["n"] for r in by_part.groupBy("length").agg(F.sum("count").alias("n")).collect()}  # at most `capacity` rows
