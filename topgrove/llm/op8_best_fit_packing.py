@@ -35,6 +35,7 @@ TOKENIZER = "word_bpe_49k.json"
 
 _memos: dict[str, WordMemo] = {}
 #: What the tokenizer's own splitting does is known for runs of these; all other words go through the whole tokenizer.
+SPECIAL = (b"<|startoftext|>", b"<|endoftext|>")
 _PLAIN = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+|[!-&(-/:-@\[-`{-~]+|[0-9]")
 _LETTER, _OTHER, _DIGIT, _ODD = 1, 2, 3, 4
 _CLASS = np.full(256, _ODD, np.uint8)
@@ -65,7 +66,7 @@ def _memo(path: str) -> WordMemo:
         letters = _byte_letters()
 
         def fill(words: list[bytes]) -> list[bytes]:
-            plain = [_PLAIN.fullmatch(w) is not None for w in words]
+            plain = [_PLAIN.fullmatch(w) is not None and w not in SPECIAL for w in words]
             found: list[bytes] = [b""] * len(words)
             if odd := [i for i, p in enumerate(plain) if not p]:
                 for i, e in zip(odd, whole.encode_batch_fast([words[i].decode("utf-8", "replace") for i in odd], add_special_tokens=False), strict=True):
@@ -97,13 +98,21 @@ def _split_runs(words: Words) -> None:
     if len(upper):
         words.data = data = data.copy()
         data[upper] += 32
+    raw = words.raw.tobytes()
+    for special in SPECIAL:  # the tokenizer takes these as one id wherever they stand
+        at = raw.find(special)
+        while at >= 0:
+            kind[at] = _ODD
+            at = raw.find(special, at + 1)
     odd = np.concatenate([[0], np.cumsum(kind == _ODD)])
     is_odd = odd[words.ends] > odd[words.starts]
     if is_odd.any():
         edge = np.zeros(len(data) + 1, np.int32)
         edge[words.starts[is_odd]] += 1
         edge[words.ends[is_odd]] -= 1
-        kind[np.cumsum(edge[:-1]) > 0] = _ODD
+        whole = np.cumsum(edge[:-1]) > 0
+        kind[whole] = _ODD
+        words.data = data = np.where(whole, words.raw, data)
     inside = kind != 0
     change = np.ones(len(data) + 1, bool)
     change[1:-1] = (kind[1:] != kind[:-1]) | (kind[1:] == _DIGIT)
