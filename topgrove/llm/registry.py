@@ -6,6 +6,7 @@ import importlib
 
 #: query name -> module of this subpackage that holds it
 MODULES = {
+    "op2_substring_dedup": "op2_substring_dedup",
     "op5_minhash_near_dedup": "op5_minhash_near_dedup",
     "op6_token_counts": "op6_token_counts",
     "op8_best_fit_packing": "op8_best_fit_packing",
