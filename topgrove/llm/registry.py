@@ -6,9 +6,11 @@ import importlib
 
 #: query name -> module of this subpackage that holds it
 MODULES = {
+    "op1_toxicity": "op1_toxicity",
     "op2_substring_dedup": "op2_substring_dedup",
     "op5_minhash_near_dedup": "op5_minhash_near_dedup",
     "op6_token_counts": "op6_token_counts",
+    "op7_quality_classifier": "op7_quality_classifier",
     "op8_best_fit_packing": "op8_best_fit_packing",
     "op9_quality_rules": "op9_quality_rules",
     "op10_html_extraction": "op10_html_extraction",

@@ -126,3 +126,50 @@ def grams_inside(at: np.ndarray, k: int) -> np.ndarray:
         cut = at[1:-1] - d
         ok[cut[(cut >= 0) & (cut < len(ok))]] = False
     return ok
+
+
+PUNCTUATION = np.zeros(256, bool)
+PUNCTUATION[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
+UPPER = np.zeros(256, bool)
+UPPER[65:91] = True
+DIGIT = np.zeros(256, bool)
+DIGIT[48:58] = True
+
+
+def trimmed(words: Words, most: int = 6) -> tuple[np.ndarray, np.ndarray]:
+    """Byte spans of the words without up to `most` ASCII signs at either end; a word of signs alone ends up empty or short."""
+    s, e = words.starts.copy(), words.ends.copy()
+    for _ in range(most):
+        off = (e > s) & PUNCTUATION[words.data[e - 1]]
+        if not off.any():
+            break
+        e[off] -= 1
+    for _ in range(most):
+        off = (e > s) & PUNCTUATION[words.data[np.minimum(s, len(words.data) - 1)]]
+        if not off.any():
+            break
+        s[off] += 1
+    return s, e
+
+
+def running(flags: np.ndarray) -> np.ndarray:
+    """Counts of set flags before each position, one longer than `flags`."""
+    return np.concatenate([np.zeros(1, np.int64), np.cumsum(flags)])
+
+
+def sums_by(values: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """Sums of rows at[i] .. at[i+1]; an empty stretch sums to 0."""
+    out = np.zeros((len(at) - 1, *values.shape[1:]), values.dtype)
+    full = np.flatnonzero(at[1:] > at[:-1])
+    if len(full):
+        out[full] = np.add.reduceat(values, at[:-1][full], axis=0)
+    return out
+
+
+def index_in(keys: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Place of each wanted key in the sorted `keys`, or len(keys) where it is absent."""
+    if not len(keys):
+        return np.zeros(len(wanted), np.int64)
+    at = np.searchsorted(keys, wanted)
+    at[at == len(keys)] = 0
+    return np.where(keys[at] == wanted, at, len(keys))
