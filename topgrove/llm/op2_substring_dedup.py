@@ -42,6 +42,8 @@ from topgrove.llm.textkit import gram_hashes, grams_inside, mix, word_chunks
 WINDOW, ROUNDS = 20, 2
 #: Words at either end of a window whose symbols may differ: a symbol of round r spans up to 2^r words.
 MARGIN = 2**ROUNDS - 1
+#: Rows that a worker gathers before it packs and hands them on.
+HELD = 200_000
 TOP = np.iinfo(np.uint64).max
 
 
@@ -155,7 +157,7 @@ def anchor_runs(rows: DataFrame, window: int, buckets: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column(0).to_numpy()
-            parts = []
+            parts, held = [], 0
             for words in word_chunks(batch.column(1)):
                 if len(words.hashes) < window:
                     continue
@@ -167,16 +169,22 @@ def anchor_runs(rows: DataFrame, window: int, buckets: int) -> DataFrame:
                 k1, _ = _sequence_keys(words.hashes, words.at)
                 d = doc[fresh]
                 parts.append((key[fresh], ids[words.first + d], k1[d], (starts[fresh] - words.at[d]).astype(np.int32), np.diff(np.r_[fresh, len(starts)]).astype(np.int32)))
-            if not parts:
-                continue
-            key, doc, k1, start, count = (np.concatenate(x) for x in zip(*parts, strict=True))
-            _, first, where, times = np.unique(key, return_index=True, return_inverse=True, return_counts=True)
-            twice = times[where] > 1  # repeated within this batch: known to be shared
-            known = twice.astype(np.int8)
-            tell = first[times > 1]  # one row tells the other batches
-            columns = [np.concatenate([x, x[tell]]) for x in (key, doc, k1, start, count)] + [np.concatenate([known, np.full(len(tell), 2, np.int8)])]
-            spread = np.where(columns[5] == 1, mix(columns[1].view(np.uint64)), mix(columns[0]))
-            yield _blocks((spread % np.uint64(buckets)).astype(np.int64), dict(zip(ANCHORS, columns, strict=True)))
+                held += len(fresh)
+                if held >= HELD:
+                    yield packed(parts)
+                    parts, held = [], 0
+            if parts:
+                yield packed(parts)
+
+    def packed(parts: list) -> pa.RecordBatch:
+        key, doc, k1, start, count = (np.concatenate(x) for x in zip(*parts, strict=True))
+        _, first, where, times = np.unique(key, return_index=True, return_inverse=True, return_counts=True)
+        twice = times[where] > 1  # repeated within this batch: known to be shared
+        known = twice.astype(np.int8)
+        tell = first[times > 1]  # one row tells the other batches
+        columns = [np.concatenate([x, x[tell]]) for x in (key, doc, k1, start, count)] + [np.concatenate([known, np.full(len(tell), 2, np.int8)])]
+        spread = np.where(columns[5] == 1, mix(columns[1].view(np.uint64)), mix(columns[0]))
+        return _blocks((spread % np.uint64(buckets)).astype(np.int64), dict(zip(ANCHORS, columns, strict=True)))
 
     return rows.mapInArrow(run, "bucket int, " + ", ".join(f"{c} binary" for c in ANCHORS))
 
@@ -204,7 +212,7 @@ def shared_windows(rows: DataFrame, stretches: DataFrame, window: int, buckets:
         for batch in batches:
             ids = batch.column(0).to_numpy()
             names, starts, counts = (batch.column(i).to_pylist() for i in (2, 3, 4))
-            parts = []
+            parts, held = [], 0
             for words in word_chunks(batch.column(1)):
                 if len(words.hashes) < window:
                     continue
@@ -222,14 +230,20 @@ def shared_windows(rows: DataFrame, stretches: DataFrame, window: int, buckets:
                     w.sort()
                     g = w + words.at[i]
                     parts.append((key[g], check[g], np.full(len(w), ids[row]), np.full(len(w), k1[i]), w.astype(np.int32)))
-            if not parts:
-                continue
-            key, check, doc, k1, start = (np.concatenate(x) for x in zip(*parts, strict=True))
-            order = np.lexsort((start, k1, doc, check, key))
-            known = np.zeros(len(key), np.int8)
-            known[order] = _not_first(*(x[order] for x in (key, check, doc, k1, start)))  # an earlier one is in this batch
-            spread = np.where(known == 1, mix(doc.view(np.uint64)), mix(key))
-            yield _blocks((spread % np.uint64(buckets)).astype(np.int64), dict(zip(WINDOWS, (key, check, doc, k1, start, known), strict=True)))
+                    held += len(w)
+                if held >= HELD:
+                    yield packed(parts)
+                    parts, held = [], 0
+            if parts:
+                yield packed(parts)
+
+    def packed(parts: list) -> pa.RecordBatch:
+        key, check, doc, k1, start = (np.concatenate(x) for x in zip(*parts, strict=True))
+        order = np.lexsort((start, k1, doc, check, key))
+        known = np.zeros(len(key), np.int8)
+        known[order] = _not_first(*(x[order] for x in (key, check, doc, k1, start)))  # an earlier one is in this batch
+        spread = np.where(known == 1, mix(doc.view(np.uint64)), mix(key))
+        return _blocks((spread % np.uint64(buckets)).astype(np.int64), dict(zip(WINDOWS, (key, check, doc, k1, start, known), strict=True)))
 
     per_doc = stretches.groupBy("doc_id").agg(F.collect_list("k1").alias("names"), F.collect_list("starts").alias("starts"), F.collect_list("counts").alias("counts"))
     joined = rows.join(per_doc.hint("merge"), "doc_id").select("doc_id", "text", "names", "starts", "counts")
