@@ -8,6 +8,7 @@ import importlib
 MODULES = {
     "op1_toxicity": "op1_toxicity",
     "op2_substring_dedup": "op2_substring_dedup",
+    "op4_language_model": "op4_language_model",
     "op5_minhash_near_dedup": "op5_minhash_near_dedup",
     "op6_token_counts": "op6_token_counts",
     "op7_quality_classifier": "op7_quality_classifier",
