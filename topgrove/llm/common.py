@@ -68,7 +68,7 @@ class WordMemo:
     words still in use move back, so frequent words are never computed anew.
     """
 
-    def __init__(self, fill: Callable[[list[bytes]], list], limit: int = 250_000):
+    def __init__(self, fill: Callable[[list[bytes]], list], limit: int = 120_000):
         self.fill, self.limit, self.young, self.old = fill, limit, {}, {}
 
     def of(self, words: Words) -> tuple[list, np.ndarray]:

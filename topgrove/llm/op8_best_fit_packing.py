@@ -125,7 +125,7 @@ def _split_runs(words: Words) -> None:
 
 def encoded(column: pa.Array, path: str) -> Iterator[tuple[int, np.ndarray]]:
     """(row, ids) of every text.  White space always ends a token of this tokenizer, so a text's ids are its words' ids."""
-    for words in word_chunks(column, lower=True, hashed=False, chunk=1 << 21):
+    for words in word_chunks(column, lower=True, hashed=False):
         if len(words.data):
             _split_runs(words)
         else:
