@@ -96,20 +96,22 @@ def _share(counts: Column) -> Column:
     return F.transform(counts, lambda x: F.when(total > 0, x / total).otherwise(F.lit(0.0)))
 
 
-def js_distance(p: Column, q: Column) -> Column:
-    """Square root of the Jensen-Shannon divergence (base 2) of two histograms of shares."""
+def js_distance(counts: Column, total: Column, q: Column) -> Column:
+    """Square root of the Jensen-Shannon divergence (base 2) of counts with their total from shares `q`; total is a stored
+    column, so it isn't summed anew for each entry."""
 
     def part(x: Column, y: Column) -> Column:
         return F.when(x > 0, x * F.log2(2 * x / (x + y))).otherwise(0.0)
 
-    terms = F.zip_with(p, q, lambda x, y: (part(x, y) + part(y, x)) / 2)
+    terms = F.zip_with(counts, q, lambda x, y: (part(x / total, y) + part(y, x / total)) / 2)
     return F.sqrt(F.greatest(F.lit(0.0), F.aggregate(terms, F.lit(0.0), lambda a, x: a + x)))
 
 
 def quality_rules(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, class_distance, word_distance."""
     group = F.when(F.col("lang").isin(*LANGUAGES), F.col("lang")).otherwise(F.lit("*"))
-    rows = settle(features(docs).withColumn("of", group))
+    n_common_words = F.aggregate("common", F.lit(0.0), lambda a, x: a + x)
+    rows = settle(features(docs).withColumn("of", group).withColumn("n_common", n_common_words))
     n_classes, n_common = len(CLASSES) + 1, len(COMMON_WORDS)
     one = F.lit(1.0)
     sums = [_histogram("chars", n_classes, one).alias("rc"), _histogram("common", n_common, one).alias("rk")]
@@ -117,9 +119,8 @@ def quality_rules(docs: DataFrame) -> DataFrame:
     every = rows.agg(*sums).select(F.lit("*").alias("of"), "rc", "rk")
     reference = own.unionByName(every).select("of", _share(F.col("rc")).alias("rc"), _share(F.col("rk")).alias("rk"))
     joined = rows.join(F.broadcast(reference), "of", "left")  # at most len(LANGUAGES) + 1 rows
-    seen_common = F.aggregate("common", F.lit(0.0), lambda a, x: a + x)
-    judged = joined.withColumn("class_distance", F.when(F.col("n_chars") >= MIN_CHARS, js_distance(_share(F.col("chars")), F.col("rc"))))
-    judged = judged.withColumn("word_distance", F.when((seen_common >= MIN_COMMON_WORDS) & (F.col("n_words") >= MIN_WORDS), js_distance(_share(F.col("common")), F.col("rk"))))
+    judged = joined.withColumn("class_distance", F.when(F.col("n_chars") >= MIN_CHARS, js_distance(F.col("chars"), F.col("n_chars"), F.col("rc"))))
+    judged = judged.withColumn("word_distance", F.when((F.col("n_common") >= MIN_COMMON_WORDS) & (F.col("n_words") >= MIN_WORDS), js_distance(F.col("common"), F.col("n_common"), F.col("rk"))))
     failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
     near = reduce(lambda a, b: a & b, [F.coalesce(F.col(c) <= most, F.lit(True)) for c, most in (("class_distance", MAX_CLASS_DISTANCE), ("word_distance", MAX_WORD_DISTANCE))])
     return judged.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), (~failed & near).alias("kept"), "class_distance", "word_distance")
