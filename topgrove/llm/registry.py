@@ -8,6 +8,7 @@ import importlib
 MODULES = {
     "op1_toxicity": "op1_toxicity",
     "op2_substring_dedup": "op2_substring_dedup",
+    "op3_benchmark_decontamination": "op3_benchmark_decontamination",
     "op4_language_model": "op4_language_model",
     "op5_minhash_near_dedup": "op5_minhash_near_dedup",
     "op6_token_counts": "op6_token_counts",
