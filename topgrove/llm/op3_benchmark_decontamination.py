@@ -31,9 +31,11 @@ from topgrove.llm.textkit import Words, index_in, sums_by, trimmed, word_chunks
 
 PASSAGE, STRIDE = 48, 24
 RANK, SEED = 96, 5
-MIN_COSINE, MIN_SHARED = 0.35, 0.45
+#: The inverse document frequency is raised to this power, so that rare words span the latent space.
+SHARPNESS = 3
+MIN_COSINE, MIN_SHARED = 0.4, 0.45
 MIN_LCS, MIN_LCS_WITH_ANSWER, MIN_ANSWER, MIN_WORDS = 0.70, 0.55, 0.60, 8
-MAX_ITEMS = 20_000
+MAX_ITEMS = 1_000
 
 
 def _cores(words: Words) -> np.ndarray:
@@ -75,6 +77,21 @@ def windows(words: Words, stride: int) -> tuple[np.ndarray, np.ndarray, np.ndarr
     return doc, first, np.minimum(first + PASSAGE, words.at[doc + 1])
 
 
+def _passages(words: Words, ids: np.ndarray, places: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, first word, end word, vector) of passages of two neighbouring cells; a cell is STRIDE words, and each word is looked up once."""
+    n = words.counts()
+    cells = -(-n // STRIDE)
+    doc = np.repeat(np.arange(words.n_docs), cells)
+    step = np.arange(len(doc)) - np.repeat(np.cumsum(cells) - cells, cells)
+    begin = words.at[doc] + step * STRIDE
+    known = np.flatnonzero(ids != len(places) - 1)
+    x = sums_by(places[ids[known]], np.searchsorted(known, np.append(begin, len(ids))))
+    two = np.r_[doc[1:] == doc[:-1], False] if len(doc) else np.zeros(0, bool)
+    x[two] += x[np.flatnonzero(two) + 1]
+    keep = two | (step == 0)
+    return doc[keep], begin[keep], np.minimum(begin + PASSAGE, words.at[doc + 1])[keep], x[keep]
+
+
 def _laid_out(ids: np.ndarray, first: np.ndarray, end: np.ndarray, absent: int) -> tuple[np.ndarray, np.ndarray]:
     """(vocabulary numbers of all passages' known words end to end, where each passage begins)."""
     known = np.flatnonzero(ids != absent)
@@ -186,14 +203,18 @@ def _leaks_of(spark: SparkSession, rows: DataFrame, asked: Benchmark, shape: str
         return spark.createDataFrame([], shape)
     bench = spark.sparkContext.broadcast(asked)
     seen, many = document_frequencies(rows, bench)
-    idf = np.log((many + 1) / (seen + 1)) + 0.05
+    idf = (np.log((many + 1) / (seen + 1)) + 0.05) ** SHARPNESS
     basis = latent_basis(rows, bench, idf)
+    members = np.zeros((len(asked.items), len(asked.vocabulary) + 1), bool)
+    for k, item in enumerate(asked.items):
+        members[k, index_in(asked.vocabulary, item)] = True
     # a word's place in the latent space, and a row of zeros for absent words
     places = np.concatenate([idf[:, None] * basis, np.zeros((1, basis.shape[1]))]).astype(np.float32)
-    shared = spark.sparkContext.broadcast((places, asked.vectors(places).astype(np.float32), [x.tolist() for x in asked.items], [set(x.tolist()) for x in asked.items]))
+    shared = spark.sparkContext.broadcast((places, asked.vectors(places).astype(np.float32), [x.tolist() for x in asked.items], members))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        places, item_vectors, item_words, item_sets = shared.value
+        places, item_vectors, item_words, members = shared.value
+        distinct = members.sum(1)
         b = bench.value
         size = len(b.vocabulary)
         for batch in batches:
@@ -201,17 +222,20 @@ def _leaks_of(spark: SparkSession, rows: DataFrame, asked: Benchmark, shape: str
             for words in word_chunks(batch.column(1), lower=True, hashed=False):
                 cores = _cores(words)
                 ids = index_in(b.vocabulary, cores)
-                doc, first, end = windows(words, STRIDE)
-                flat, at = _laid_out(ids, first, end, size)
-                x = sums_by(places[flat], at)
+                doc, first, end, x = _passages(words, ids, places)
                 x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-12)
                 near = x @ item_vectors.T
                 best: dict[tuple[int, int], tuple] = {}
-                for p, k in zip(*(i.tolist() for i in np.nonzero(near >= MIN_COSINE)), strict=True):
+                at_p, at_k = np.nonzero(near >= MIN_COSINE)
+                shared_words = np.zeros(len(at_p), np.int64)
+                for d in range(PASSAGE):  # words of the passage that the item has too
+                    w = first[at_p] + d
+                    shared_words += members[at_k, ids[np.minimum(w, len(ids) - 1)]] & (w < end[at_p])
+                enough = shared_words >= MIN_SHARED * np.minimum(distinct[at_k], PASSAGE - STRIDE)
+                for p, k in zip(at_p[enough].tolist(), at_k[enough].tolist(), strict=True):
                     item = item_words[k]
-                    own = set(cores[first[p] : end[p]].tolist())
-                    informed = len(own & item_sets[k])
-                    if informed < MIN_SHARED * min(len(item_sets[k]), PASSAGE - STRIDE):
+                    own = len(np.unique(ids[first[p] : end[p]][members[k, ids[first[p] : end[p]]]]))
+                    if own < MIN_SHARED * min(distinct[k], PASSAGE - STRIDE):
                         continue
                     a = max(int(words.at[doc[p]]), int(first[p]) - len(item))
                     z = min(int(words.at[doc[p] + 1]), int(end[p]) + len(item))
