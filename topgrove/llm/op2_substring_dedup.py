@@ -37,6 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topgrove.llm.common import release, settle, table, texts
+from topgrove.llm.packed import pack, schema, unpack
 from topgrove.llm.textkit import gram_hashes, grams_inside, mix, word_chunks
 
 WINDOW, ROUNDS = 20, 2
@@ -96,31 +97,15 @@ def _binary(arrays: list[np.ndarray]) -> pa.Array:
     return pa.array([np.ascontiguousarray(x).tobytes() for x in arrays], pa.binary())
 
 
-def _blocks(bucket: np.ndarray, columns: dict[str, np.ndarray]) -> pa.RecordBatch:
-    """One row of packed columns for each bucket."""
-    order = np.argsort(bucket, kind="stable")
-    sorted_ = bucket[order]
-    cuts = np.flatnonzero(np.r_[True, sorted_[1:] != sorted_[:-1]]) if len(order) else np.zeros(0, np.int64)
-    stops = np.r_[cuts[1:], len(order)]
-    rows = [pa.array(sorted_[cuts].astype(np.int32))]
-    rows += [_binary([x[order][a:b] for a, b in zip(cuts, stops, strict=True)]) for x in columns.values()]
-    return pa.RecordBatch.from_arrays(rows, names=["bucket", *columns])
-
-
-def _unpacked(batches: Iterator[pa.RecordBatch], kinds: dict[str, type]) -> dict[str, np.ndarray] | None:
-    kept = [b for b in batches if b.num_rows]
-    if not kept:
-        return None
-    whole = pa.Table.from_batches(kept)
-    return {c: np.frombuffer(b"".join(whole.column(c).to_pylist()), k) for c, k in kinds.items()}
-
-
 def _by_document(doc: np.ndarray, k1: np.ndarray, columns: dict[str, np.ndarray]) -> pa.RecordBatch:
     order = np.lexsort((k1, doc))
     doc, k1 = doc[order], k1[order]
     cuts = np.flatnonzero(np.r_[True, (doc[1:] != doc[:-1]) | (k1[1:] != k1[:-1])]) if len(doc) else np.zeros(0, np.int64)
     stops = np.r_[cuts[1:], len(doc)]
-    rows = [pa.array(doc[cuts]), pa.array(k1[cuts])] + [_binary([x[order][a:b] for a, b in zip(cuts, stops, strict=True)]) for x in columns.values()]
+    rows = [pa.array(doc[cuts]), pa.array(k1[cuts])]
+    for x in columns.values():
+        x = x[order]
+        rows.append(_binary([x[a:b] for a, b in zip(cuts.tolist(), stops.tolist(), strict=True)]))
     return pa.RecordBatch.from_arrays(rows, names=["doc_id", "k1", *columns])
 
 
@@ -184,17 +169,17 @@ def anchor_runs(rows: DataFrame, window: int, buckets: int) -> DataFrame:
         tell = first[times > 1]  # one row tells the other batches
         columns = [np.concatenate([x, x[tell]]) for x in (key, doc, k1, start, count)] + [np.concatenate([known, np.full(len(tell), 2, np.int8)])]
         spread = np.where(columns[5] == 1, mix(columns[1].view(np.uint64)), mix(columns[0]))
-        return _blocks((spread % np.uint64(buckets)).astype(np.int64), dict(zip(ANCHORS, columns, strict=True)))
+        return pack((spread % np.uint64(buckets)).astype(np.int64), dict(zip(ANCHORS, columns, strict=True)))
 
-    return rows.mapInArrow(run, "bucket int, " + ", ".join(f"{c} binary" for c in ANCHORS))
+    return rows.mapInArrow(run, schema(ANCHORS))
 
 
 def shared_stretches(runs: DataFrame, buckets: int) -> DataFrame:
     """doc_id, k1, starts, counts of the stretches whose anchor occurs more than once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = _unpacked(batches, ANCHORS)
-        if t is None:
+        t = unpack(batches, ANCHORS)
+        if not len(t["key"]):
             return
         _, where = np.unique(t["key"], return_inverse=True)
         open_ = t["known"] != 1
@@ -243,11 +228,11 @@ def shared_windows(rows: DataFrame, stretches: DataFrame, window: int, buckets:
         known = np.zeros(len(key), np.int8)
         known[order] = _not_first(*(x[order] for x in (key, check, doc, k1, start)))  # an earlier one is in this batch
         spread = np.where(known == 1, mix(doc.view(np.uint64)), mix(key))
-        return _blocks((spread % np.uint64(buckets)).astype(np.int64), dict(zip(WINDOWS, (key, check, doc, k1, start, known), strict=True)))
+        return pack((spread % np.uint64(buckets)).astype(np.int64), dict(zip(WINDOWS, (key, check, doc, k1, start, known), strict=True)))
 
     per_doc = stretches.groupBy("doc_id").agg(F.collect_list("k1").alias("names"), F.collect_list("starts").alias("starts"), F.collect_list("counts").alias("counts"))
     joined = rows.join(per_doc.hint("merge"), "doc_id").select("doc_id", "text", "names", "starts", "counts")
-    return joined.mapInArrow(run, "bucket int, " + ", ".join(f"{c} binary" for c in WINDOWS))
+    return joined.mapInArrow(run, schema(WINDOWS))
 
 
 def _not_first(key: np.ndarray, check: np.ndarray, doc: np.ndarray, k1: np.ndarray, start: np.ndarray) -> np.ndarray:
@@ -263,8 +248,8 @@ def repeated_windows(windows: DataFrame, buckets: int) -> DataFrame:
     """doc_id, k1, starts: the windows whose words also start earlier."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = _unpacked(batches, WINDOWS)
-        if t is None:
+        t = unpack(batches, WINDOWS)
+        if not len(t["key"]):
             return
         free = np.flatnonzero(t["known"] == 0)
         key, check, doc, k1, start = (t[c][free] for c in ("key", "check", "doc_id", "k1", "start"))
