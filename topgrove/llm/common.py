@@ -48,11 +48,13 @@ def settle(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def only(rows: DataFrame, ids: DataFrame, key: str = "doc_id", most: int = 1_000_000) -> DataFrame:
-    """The rows whose key is among `ids`.  Up to `most` ids (8 MB) are broadcast, so the texts need not move; more are joined by shuffle."""
-    ids = ids.select(key)
+def only(rows: DataFrame, ids: DataFrame, key: str = "doc_id", most: int = 1_000_000, how: str = "left_semi") -> DataFrame:
+    """The rows whose key is among `ids` (`how` "left_anti": is not; "inner": with the other columns of `ids`).
+
+    Up to `most` ids are broadcast, so the texts need not move; more are joined by shuffle.
+    """
     few = ids.limit(most + 1).count() <= most
-    return rows.join(F.broadcast(ids) if few else ids.hint("merge"), key, "left_semi")
+    return rows.join(F.broadcast(ids) if few else ids.hint("merge"), key, how)
 
 
 def release(spark: SparkSession) -> None:

@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topgrove.llm.common import release, settle, table, texts
+from topgrove.llm.common import only, release, settle, table, texts
 from topgrove.llm.packed import pack, schema, unpack
 from topgrove.llm.textkit import gram_hashes, grams_inside, mix, word_chunks
 
@@ -292,7 +292,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     # an id all of whose texts are copies has nothing to compare
     several = live.groupBy("doc_id").agg(F.countDistinct("k1").alias("texts"))
     done = copies.groupBy("doc_id").agg(F.countDistinct("k1").alias("copied")).join(several, "doc_id").where("texts = copied").select("doc_id")
-    active = _active(rows, done)
+    active = only(rows.where(F.col("doc_id").isNotNull()), settle(done), how="left_anti")
     stretches = settle(shared_stretches(anchor_runs(active, window, buckets), buckets))
     release(spark)
     marked = settle(repeated_windows(shared_windows(active, stretches, window, buckets), buckets))
@@ -323,13 +323,6 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     return rows.join(per_doc.hint("merge"), "doc_id", "left").select("doc_id", "text", "m").mapInArrow(run, "doc_id long, text string, n_words long, n_removed long")
 
 
-def _active(rows: DataFrame, done: DataFrame, most: int = 1_000_000) -> DataFrame:
-    """The rows that take part; ids of whole copies are broadcast up to `most` (8 MB), else joined by shuffle."""
-    done = settle(done)
-    few = done.limit(most + 1).count() <= most
-    return rows.where(F.col("doc_id").isNotNull()).join(F.broadcast(done) if few else done.hint("merge"), "doc_id", "left_anti")
-
-
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = remove_repeats(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_words", "n_removed", F.sha2("text", 256).alias("kept_sha256"))
