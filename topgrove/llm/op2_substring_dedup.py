@@ -278,8 +278,11 @@ def kept_words(raw: bytes, starts: np.ndarray | None, whole: bool, window: int)
     return b" ".join(words).decode("utf-8", "replace"), n, removed
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """doc_id, text (the kept words), n_words, n_removed of every row of `docs`."""
+def remove_repeats(docs: DataFrame, window: int = WINDOW, keep_layout: bool = False) -> DataFrame:
+    """doc_id, text (the kept words), n_words, n_removed of every row of `docs`, then its other columns as a struct `rest`.
+
+    `keep_layout` leaves the white space of texts that lose nothing as it is.
+    """
     if window < 2 * MARGIN + 4:
         raise ValueError(f"a window must have {2 * MARGIN + 4} words at least")
     spark = docs.sparkSession
@@ -318,11 +321,18 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
                 starts = np.unique(np.frombuffer(b"".join(m["starts"] for m in mine if m["starts"]), np.int32)) if mine and not whole else None
                 out.append(kept_words(text or b"", starts, whole, window))
             text, n, removed = zip(*out, strict=True) if out else ((), (), ())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(text, pa.string()), pa.array(n, pa.int64()), pa.array(removed, pa.int64())], names=["doc_id", "text", "n_words", "n_removed"])
+            if keep_layout:
+                text = [raw[i].decode("utf-8", "replace") if not removed[i] and raw[i] is not None else x for i, x in enumerate(text)]
+            found = [batch.column(0), pa.array(text, pa.string()), pa.array(n, pa.int64()), pa.array(removed, pa.int64())]
+            yield pa.RecordBatch.from_arrays([*found, batch.column(3)], names=["doc_id", "text", "n_words", "n_removed", "rest"])
 
-    return rows.join(per_doc.hint("merge"), "doc_id", "left").select("doc_id", "text", "m").mapInArrow(run, "doc_id long, text string, n_words long, n_removed long")
+    others = [F.col(f"`{c}`") for c in docs.columns if c.lower() not in ("doc_id", "text")]
+    whole = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.struct(*others, F.lit(True).alias("_")).alias("rest"))
+    kind = whole.schema["rest"].dataType.simpleString()
+    joined = whole.join(per_doc.hint("merge"), "doc_id", "left").select("doc_id", "text", "m", "rest")
+    return joined.mapInArrow(run, f"doc_id long, text string, n_words long, n_removed long, rest {kind}")
 
 
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = remove_repeats(table(spark, sf_dir, "documents"))
+    found = remove_repeats(table(spark, sf_dir, "documents").select("doc_id", "text"))
     return found.select("doc_id", "n_words", "n_removed", F.sha2("text", 256).alias("kept_sha256"))

@@ -184,6 +184,19 @@ def score_quality(docs: DataFrame, model: QualityModel) -> DataFrame:
     return texts(docs).mapInArrow(run, "doc_id long, score double")
 
 
+def keep_good(docs: DataFrame, model: QualityModel, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of `docs`, all columns, that score `threshold` or more; one narrow pass."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    place = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            x = all_features(shared.value.vectors, batch.column(place))
+            yield batch.filter(pa.array(shared.value.probability(x) >= threshold))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     found = held_out(score_quality(docs, train_quality(docs, table(spark, sf_dir, "labels"))))
