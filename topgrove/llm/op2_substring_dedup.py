@@ -97,16 +97,37 @@ def _binary(arrays: list[np.ndarray]) -> pa.Array:
     return pa.array([np.ascontiguousarray(x).tobytes() for x in arrays], pa.binary())
 
 
-def _by_document(doc: np.ndarray, k1: np.ndarray, columns: dict[str, np.ndarray]) -> pa.RecordBatch:
-    order = np.lexsort((k1, doc))
-    doc, k1 = doc[order], k1[order]
-    cuts = np.flatnonzero(np.r_[True, (doc[1:] != doc[:-1]) | (k1[1:] != k1[:-1])]) if len(doc) else np.zeros(0, np.int64)
-    stops = np.r_[cuts[1:], len(doc)]
-    rows = [pa.array(doc[cuts]), pa.array(k1[cuts])]
-    for x in columns.values():
-        x = x[order]
-        rows.append(_binary([x[a:b] for a, b in zip(cuts.tolist(), stops.tolist(), strict=True)]))
-    return pa.RecordBatch.from_arrays(rows, names=["doc_id", "k1", *columns])
+STRETCHES = {"doc_id": np.int64, "k1": np.int64, "start": np.int32, "count": np.int32}
+MARKS = {"doc_id": np.int64, "k1": np.int64, "start": np.int32}
+
+
+def _to_documents(t: dict[str, np.ndarray], kinds: dict[str, type], buckets: int) -> pa.RecordBatch:
+    """Packed by document, so that what a task found moves as a row for each bucket and not for each document."""
+    return pack((mix(t["doc_id"].view(np.uint64)) % np.uint64(buckets)).astype(np.int64), {c: t[c] for c in kinds})
+
+
+def _gathered(found: DataFrame, kinds: dict[str, type], buckets: int) -> DataFrame:
+    """One row for each document: doc_id, names (one for each of its texts), and the packed other columns for each name."""
+    others = [c for c in kinds if c not in ("doc_id", "k1")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        t = unpack(batches, kinds)
+        if not len(t["doc_id"]):
+            return
+        order = np.lexsort((t["k1"], t["doc_id"]))
+        t = {c: x[order] for c, x in t.items()}
+        doc, k1 = t["doc_id"], t["k1"]
+        texts_ = np.flatnonzero(np.r_[True, (doc[1:] != doc[:-1]) | (k1[1:] != k1[:-1])])
+        stops = np.r_[texts_[1:], len(doc)].tolist()
+        docs = np.flatnonzero(np.r_[True, doc[texts_][1:] != doc[texts_][:-1]])
+        cut = pa.array(np.r_[docs, len(texts_)].astype(np.int32))
+        rows = [pa.array(doc[texts_][docs]), pa.ListArray.from_arrays(cut, pa.array(k1[texts_]))]
+        for c in others:
+            rows.append(pa.ListArray.from_arrays(cut, _binary([t[c][a:b] for a, b in zip(texts_.tolist(), stops, strict=True)])))
+        yield pa.RecordBatch.from_arrays(rows, names=["doc_id", "names", *others])
+
+    shape = "doc_id long, names array<long>, " + ", ".join(f"{c} array<binary>" for c in others)
+    return found.repartition(buckets, "bucket").mapInArrow(run, shape)
 
 
 def _sequence_keys(h: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -175,7 +196,7 @@ def anchor_runs(rows: DataFrame, window: int, buckets: int) -> DataFrame:
 
 
 def shared_stretches(runs: DataFrame, buckets: int) -> DataFrame:
-    """doc_id, k1, starts, counts of the stretches whose anchor occurs more than once."""
+    """doc_id, names, start, count of the stretches whose anchor occurs more than once."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = unpack(batches, ANCHORS)
@@ -185,9 +206,9 @@ def shared_stretches(runs: DataFrame, buckets: int) -> DataFrame:
         open_ = t["known"] != 1
         times = np.bincount(where[open_], minlength=where.max() + 1) + np.bincount(where[t["known"] == 2], minlength=where.max() + 1)
         out = (t["known"] == 1) | (t["known"] == 0) & (times[where] > 1)
-        yield _by_document(t["doc_id"][out], t["k1"][out], {"starts": t["start"][out], "counts": t["count"][out]})
+        yield _to_documents({c: t[c][out] for c in STRETCHES}, STRETCHES, buckets)
 
-    return runs.repartition(buckets, "bucket").mapInArrow(run, "doc_id long, k1 long, starts binary, counts binary")
+    return _gathered(runs.repartition(buckets, "bucket").mapInArrow(run, schema(STRETCHES)), STRETCHES, buckets)
 
 
 def shared_windows(rows: DataFrame, stretches: DataFrame, window: int, buckets: int) -> DataFrame:
@@ -230,8 +251,7 @@ def shared_windows(rows: DataFrame, stretches: DataFrame, window: int, buckets:
         spread = np.where(known == 1, mix(doc.view(np.uint64)), mix(key))
         return pack((spread % np.uint64(buckets)).astype(np.int64), dict(zip(WINDOWS, (key, check, doc, k1, start, known), strict=True)))
 
-    per_doc = stretches.groupBy("doc_id").agg(F.collect_list("k1").alias("names"), F.collect_list("starts").alias("starts"), F.collect_list("counts").alias("counts"))
-    joined = rows.join(per_doc.hint("merge"), "doc_id").select("doc_id", "text", "names", "starts", "counts")
+    joined = rows.join(stretches.hint("merge"), "doc_id").select("doc_id", "text", "names", "start", "count")
     return joined.mapInArrow(run, schema(WINDOWS))
 
 
@@ -245,7 +265,7 @@ def _not_first(key: np.ndarray, check: np.ndarray, doc: np.ndarray, k1: np.ndarr
 
 
 def repeated_windows(windows: DataFrame, buckets: int) -> DataFrame:
-    """doc_id, k1, starts: the windows whose words also start earlier."""
+    """doc_id, names, start: the windows whose words also start earlier."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = unpack(batches, WINDOWS)
@@ -256,9 +276,9 @@ def repeated_windows(windows: DataFrame, buckets: int) -> DataFrame:
         order = np.lexsort((start, k1, doc, check, key))
         later = free[order[_not_first(*(x[order] for x in (key, check, doc, k1, start)))]]
         out = np.concatenate([np.flatnonzero(t["known"] == 1), later])
-        yield _by_document(t["doc_id"][out], t["k1"][out], {"starts": t["start"][out]})
+        yield _to_documents({c: t[c][out] for c in MARKS}, MARKS, buckets)
 
-    return windows.repartition(buckets, "bucket").mapInArrow(run, "doc_id long, k1 long, starts binary")
+    return _gathered(windows.repartition(buckets, "bucket").mapInArrow(run, schema(MARKS)), MARKS, buckets)
 
 
 def kept_words(raw: bytes, starts: np.ndarray | None, whole: bool, window: int) -> tuple[str, int, int]:
@@ -300,36 +320,35 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep_layout: bool = Fa
     release(spark)
     marked = settle(repeated_windows(shared_windows(active, stretches, window, buckets), buckets))
     release(spark)
-    marks = marked.select("doc_id", F.struct("k1", F.lit(False).alias("whole"), "starts").alias("m")).unionByName(
-        copies.select("doc_id", F.struct("k1", F.lit(True).alias("whole"), F.lit(None).cast("binary").alias("starts")).alias("m"))
-    )
-    per_doc = marks.groupBy("doc_id").agg(F.collect_list("m").alias("m"))
+    whole_copies = copies.groupBy("doc_id").agg(F.collect_list("k1").alias("copied"))
+    per_doc = marked.join(whole_copies, "doc_id", "full")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             raw = batch.column(1).cast(pa.large_binary()).to_pylist()
-            marks = batch.column(2).to_pylist()
+            marked_names, marked_starts, copied, rest = (batch.column(c).to_pylist() if c < 5 else batch.column(c) for c in (2, 3, 4, 5))
             names: dict[int, int] = {}
-            if any(marks):
+            if any(marked_names) or any(copied):
                 for words in word_chunks(batch.column(1)):
                     k1, _ = _sequence_keys(words.hashes, words.at)
                     names.update(zip(range(words.first, words.first + words.n_docs), k1.tolist(), strict=True))
             out = []
             for i, text in enumerate(raw):
-                mine = [m for m in marks[i] or () if m["k1"] == names[i]]
-                whole = any(m["whole"] for m in mine)
-                starts = np.unique(np.frombuffer(b"".join(m["starts"] for m in mine if m["starts"]), np.int32)) if mine and not whole else None
+                whole = bool(copied[i]) and names[i] in copied[i]
+                starts = None
+                if marked_names[i] and not whole and names[i] in marked_names[i]:
+                    starts = np.unique(np.frombuffer(marked_starts[i][marked_names[i].index(names[i])], np.int32))
                 out.append(kept_words(text or b"", starts, whole, window))
             text, n, removed = zip(*out, strict=True) if out else ((), (), ())
             if keep_layout:
                 text = [raw[i].decode("utf-8", "replace") if not removed[i] and raw[i] is not None else x for i, x in enumerate(text)]
             found = [batch.column(0), pa.array(text, pa.string()), pa.array(n, pa.int64()), pa.array(removed, pa.int64())]
-            yield pa.RecordBatch.from_arrays([*found, batch.column(3)], names=["doc_id", "text", "n_words", "n_removed", "rest"])
+            yield pa.RecordBatch.from_arrays([*found, rest], names=["doc_id", "text", "n_words", "n_removed", "rest"])
 
     others = [F.col(f"`{c}`") for c in docs.columns if c.lower() not in ("doc_id", "text")]
     whole = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.struct(*others, F.lit(True).alias("_")).alias("rest"))
     kind = whole.schema["rest"].dataType.simpleString()
-    joined = whole.join(per_doc.hint("merge"), "doc_id", "left").select("doc_id", "text", "m", "rest")
+    joined = whole.join(per_doc.hint("merge"), "doc_id", "left").select("doc_id", "text", "names", "start", "copied", "rest")
     return joined.mapInArrow(run, f"doc_id long, text string, n_words long, n_removed long, rest {kind}")
 
 

@@ -42,7 +42,7 @@ OWN, FORMS = 48, 48
 END, START = OWN + FORMS, OWN + FORMS + 1
 CLASSES, CODES = END + 1, START + 1
 GROUPS = 12
-FEATURES, ROUNDS, RATE, SHARDS = 4096, 24, 0.15, 8
+FEATURES, ROUNDS, RATE, SHARDS = 4096, 12, 0.25, 4
 PORTION = 500_000
 _SIGNS = np.zeros(256, bool)
 _SIGNS[[ord(c) for c in "#*$%&|<>!"]] = True
