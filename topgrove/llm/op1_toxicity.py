@@ -24,14 +24,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topgrove.llm.common import table, texts
-from topgrove.llm.labelled import held_out, training_sample
+from topgrove.llm.labelled import fitted, held_out, training_sample
 from topgrove.llm.textkit import Words, index_in, running, sums_by, trimmed, word_chunks
 
-SAMPLE = 8_000
+SAMPLE = 5_000
 THRESHOLD = 0.3
 #: A clue is used if this many toxic documents have it, and so many standard deviations more than chance.
 MIN_TOXIC, MIN_DEVIATION = 6, 5.0
 BEGINNINGS = (4, 5, 6)
+SLOTS = 1 << 22
 ROUNDS, RATE, DECAY, PRIOR = 200, 0.15, 0.05, -7.0
 _END = np.zeros(256, bool)
 _END[[33, 46, 63]] = True
@@ -63,6 +64,12 @@ def _clues(words: Words) -> list[np.ndarray]:
     return found
 
 
+def _once(slot: np.ndarray, doc: np.ndarray, ok: np.ndarray, n_docs: int) -> tuple[np.ndarray, np.ndarray]:
+    """Each (slot, text) once."""
+    both = np.unique(slot[ok].astype(np.int64) * n_docs + doc[ok])
+    return both // n_docs, both % n_docs
+
+
 class NoisyOr:
     """Sorted word fingerprints, their weights and a bias."""
 
@@ -78,24 +85,36 @@ class NoisyOr:
 
 def fit(texts_: pa.Array, y: np.ndarray) -> NoisyOr:
     """Full-batch adaptive gradient descent on the noisy-or likelihood."""
+    base = y.mean() if len(y) else 0.0
+    # a first look counts documents by hashed clue: a clue can only be frequent if its slot is
+    seen, toxic = np.zeros(SLOTS, np.int32), np.zeros(SLOTS, np.int32)
+    for words in word_chunks(texts_, lower=True, hashed=False):
+        doc = words.doc_of()
+        for h in _clues(words):
+            slot, of = _once(h % np.uint64(SLOTS), doc, h != 0, words.n_docs)
+            np.add.at(seen, slot, 1)
+            np.add.at(toxic, slot, y[words.first + of].astype(np.int32))
+    hopeful = toxic >= MIN_TOXIC
     tokens, sent, doc_of_sentence = [], [], []
     n_sent = 0
     for words in word_chunks(texts_, lower=True, hashed=False):
         first, of_doc = sentences(words)
         of_word = np.searchsorted(first, np.arange(len(words.starts)), side="right") - 1 + n_sent
         for h in _clues(words):
-            tokens.append(h[h != 0])
-            sent.append(of_word[h != 0])
+            ok = (h != 0) & hopeful[(h % np.uint64(SLOTS)).astype(np.int64)]
+            tokens.append(h[ok])
+            sent.append(of_word[ok].astype(np.int32))
         doc_of_sentence.append(np.repeat(np.arange(words.n_docs), np.diff(of_doc)) + words.first)
         n_sent += len(first)
     if not n_sent or not y.any():
         return NoisyOr(np.zeros(0, np.uint64), np.zeros(0), PRIOR)
     token, s, d = np.concatenate(tokens), np.concatenate(sent), np.concatenate(doc_of_sentence)
+    del tokens, sent
     keys, where = np.unique(token, return_inverse=True)
     key_of, doc_of = np.divmod(np.unique(where.astype(np.int64) * len(y) + d[s]), len(y))
     toxic = np.bincount(key_of, y[doc_of], len(keys))
-    expected = np.bincount(key_of, minlength=len(keys)) * y.mean()
-    good = (toxic >= MIN_TOXIC) & (toxic - expected >= MIN_DEVIATION * np.sqrt(expected * (1 - y.mean()) + 1e-9))
+    expected = np.bincount(key_of, minlength=len(keys)) * base
+    good = (toxic >= MIN_TOXIC) & (toxic - expected >= MIN_DEVIATION * np.sqrt(expected * (1 - base) + 1e-9))
     place = np.cumsum(good) - 1
     use = good[where]
     f, s = place[where[use]], s[use]
@@ -143,8 +162,7 @@ def score_toxicity(docs: DataFrame, model: NoisyOr) -> DataFrame:
 
 
 def train_toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> NoisyOr:
-    rows = training_sample(docs, labels, "toxic", sample)
-    return fit(rows.column("text").combine_chunks(), rows.column("y").to_numpy())
+    return fitted(training_sample(docs, labels, "toxic", sample), fit)
 
 
 def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

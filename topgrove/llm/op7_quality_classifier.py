@@ -26,10 +26,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topgrove.llm.common import table, texts
-from topgrove.llm.labelled import held_out, training_sample
+from topgrove.llm.labelled import fitted, held_out, training_sample
 from topgrove.llm.textkit import DIGIT, LOWER, UPPER, Words, gram_hashes, grams_inside, index_in, mix, running, sums_by, trimmed, word_chunks
 
-SAMPLE = 6_000
+SAMPLE = 3_000
 THRESHOLD = 0.7
 SIZE, NONZERO, REACH, MIN_COUNT = 32, 6, 2, 3
 HIDDEN, STEPS, BATCH, RATE, DECAY = 24, 1500, 256, 3e-3, 1e-3
@@ -71,7 +71,7 @@ class WordVectors:
             if not len(words.starts):
                 continue
             core, signs, shape = _streams(words)
-            parts.append((np.stack([core, signs, mix(shape.astype(np.uint64))], 1).ravel(), words.doc_of().repeat(3) + words.first))
+            parts.append((np.stack([core, signs, mix(shape.astype(np.uint64))], 1).ravel(), (words.doc_of().repeat(3) + words.first).astype(np.int32)))
         if not parts:
             return cls(np.zeros(0, np.uint64), np.zeros((1, SIZE), np.float32))
         token, doc = (np.concatenate(x) for x in zip(*parts, strict=True))
@@ -81,12 +81,19 @@ class WordVectors:
         keys = keys[good]
         index = np.concatenate([_index_vectors(keys), _index_vectors(np.array([7], np.uint64))])
         total = np.zeros_like(index)
-        for d in range(1, 3 * REACH + 1):
-            near = doc[d:] == doc[:-d]
-            pair, n = np.unique(np.concatenate([ids[:-d][near] * len(index) + ids[d:][near], ids[d:][near] * len(index) + ids[:-d][near]]), return_counts=True)
-            of, by = np.divmod(pair, len(index))
-            for c in range(SIZE):
-                total[:, c] += np.bincount(of, n * index[by, c], len(index)).astype(np.float32)
+        ids = ids.astype(np.int32)
+        portion = 400_000  # bounds the memory of counting pairs
+        for a in range(0, len(ids), portion):
+            for d in range(1, 3 * REACH + 1):
+                x, y = ids[a : a + portion], ids[a + d : a + d + portion]
+                x = x[: len(y)]
+                near = doc[a + d : a + d + len(y)] == doc[a : a + len(y)]
+                x, y = x[near].astype(np.int64), y[near].astype(np.int64)
+                pair, n = np.unique(np.concatenate([x * len(index) + y, y * len(index) + x]), return_counts=True)
+                of, by = np.divmod(pair, len(index))
+                at = np.flatnonzero(np.r_[True, of[1:] != of[:-1]]) if len(of) else np.zeros(0, np.int64)
+                if len(at):
+                    total[of[at]] += np.add.reduceat(index[by] * n[:, None].astype(np.float32), at, axis=0)
         norm = np.linalg.norm(total, axis=1, keepdims=True)
         return cls(keys, (total / np.maximum(norm, 1e-6)).astype(np.float32))
 
@@ -168,8 +175,7 @@ def fit(column: pa.Array, y: np.ndarray) -> QualityModel:
 
 
 def train_quality(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> QualityModel:
-    rows = training_sample(docs, labels, "quality", sample)
-    return fit(rows.column("text").combine_chunks(), rows.column("y").to_numpy())
+    return fitted(training_sample(docs, labels, "quality", sample), fit)
 
 
 def score_quality(docs: DataFrame, model: QualityModel) -> DataFrame:
