@@ -33,7 +33,7 @@ THRESHOLD = 0.3
 MIN_TOXIC, MIN_DEVIATION = 6, 5.0
 BEGINNINGS = (4, 5, 6)
 SLOTS = 1 << 22
-ROUNDS, RATE, DECAY, PRIOR = 200, 0.15, 0.05, -7.0
+ROUNDS, RATE, DECAY, PRIOR, UNTRAINED = 200, 0.15, 0.05, -7.0, -30.0
 _END = np.zeros(256, bool)
 _END[[33, 46, 63]] = True
 
@@ -107,7 +107,7 @@ def fit(texts_: pa.Array, y: np.ndarray) -> NoisyOr:
         doc_of_sentence.append(np.repeat(np.arange(words.n_docs), np.diff(of_doc)) + words.first)
         n_sent += len(first)
     if not n_sent or not y.any():
-        return NoisyOr(np.zeros(0, np.uint64), np.zeros(0), PRIOR)
+        return NoisyOr(np.zeros(0, np.uint64), np.zeros(0), UNTRAINED)
     token, s, d = np.concatenate(tokens), np.concatenate(sent), np.concatenate(doc_of_sentence)
     del tokens, sent
     keys, where = np.unique(token, return_inverse=True)
