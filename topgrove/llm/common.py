@@ -5,7 +5,8 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -66,6 +67,18 @@ def only(rows: DataFrame, ids: DataFrame, key: str = "doc_id", most: int = 1_000
     return rows.join(F.broadcast(ids) if few else ids.hint("merge"), key, how)
 
 
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 400) -> Iterator[None]:
+    """Fewer rows an Arrow batch while a result with wide rows (pairs of whole sets) is written."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def release(spark: SparkSession) -> None:
     """Let Spark's cleaner delete shuffle files of finished phases now rather than at the next driver collection."""
     gc.collect()
