@@ -24,9 +24,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    found = {}
-    for name, module in MODULES.items():
-        sql = getattr(importlib.import_module(f"topgrove.llm.{module}"), "ORACLE_SQL", None)
-        if sql:
-            found[name] = sql
-    return found
+    return dict(importlib.import_module("topgrove.llm.oracles").SQL)
