@@ -73,14 +73,16 @@ def components_of(rows, width, percent):
     return {i: (len(sets[i]), find(i)) for i in sets}
 
 
-@pytest.mark.parametrize("width,percent,many", [(3, 85, 24), (5, 80, 24), (3, 85, 1)])
-def test_near_duplicates(docs, monkeypatch, width, percent, many):
-    monkeypatch.setattr(op5, "MANY_CLASSES", many)
+@pytest.mark.parametrize("width,percent,many,long", [(3, 85, 24, 48), (5, 80, 24, 48), (3, 85, 1, 48), (3, 85, 24, 1)])
+def test_near_duplicates(docs, monkeypatch, width, percent, many, long):
+    monkeypatch.setattr(op5, "MANY_CLASSES", many)  # 1: lists are set aside and sketches refilled
+    monkeypatch.setattr(op5, "LONG", long)  # 1: lists are compared in blocks
+    monkeypatch.setattr(op5, "BLOCK", 3)
     want = components_of(corpus(), width, percent)
     found = op5.near_duplicates(docs, width, percent).collect()
     assert len(found) == len(corpus())
     assert all((r["n_shingles"], r["component_id"]) == want[r["doc_id"]] and r["kept"] == (r["doc_id"] == r["component_id"]) for r in found)
-    if many == 24:
+    if long == 48 and width == 5:
         assert op5.near_duplicates(docs.limit(0), width, percent).count() == 0
 
 
