@@ -91,12 +91,14 @@ def word_chunks(texts: pa.Array, lower: bool = False, hashed: bool = True, chunk
     """Cut a string array into runs of whole texts of about `chunk` bytes each; null reads as empty."""
     if isinstance(texts, pa.ChunkedArray):
         texts = texts.combine_chunks()
-    texts = pc.fill_null(texts.cast(pa.large_string()), "")
+    if texts.null_count:
+        texts = pc.fill_null(texts, "")
     n = len(texts)
     if not n:
         return
     _, offs, data = texts.buffers()
-    offsets = np.frombuffer(offs, np.int64)[texts.offset : texts.offset + n + 1]
+    wide = pa.types.is_large_string(texts.type) or pa.types.is_large_binary(texts.type)
+    offsets = np.frombuffer(offs, np.int64 if wide else np.int32)[texts.offset : texts.offset + n + 1].astype(np.int64)
     data = np.frombuffer(data, np.uint8) if data is not None and data.size else np.zeros(0, np.uint8)
     i = 0
     while i < n:
