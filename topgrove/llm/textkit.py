@@ -10,6 +10,7 @@ size, or by the longest single text.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -49,6 +50,22 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+def _find_trim():
+    try:
+        return ctypes.CDLL("libc.so.6").malloc_trim
+    except (OSError, AttributeError):  # another C library: it keeps what it has freed
+        return lambda _: 0
+
+
+_TRIM = _find_trim()
+
+
+def give_back() -> None:
+    """Return freed memory to the system: Python workers stay alive between stages, and so would their freed pages."""
+    pa.default_memory_pool().release_unused()
+    _TRIM(0)
+
+
 class Words:
     """The words of a few consecutive texts: byte spans, fingerprints, and where each text's words begin."""
 
@@ -106,6 +123,7 @@ def word_chunks(texts: pa.Array, lower: bool = False, hashed: bool = True, chunk
         j = min(j, n)
         yield Words(i, data[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i], LOWER if lower else SAME, hashed)
         i = j
+    give_back()
 
 
 def gram_hashes(hashes: np.ndarray, k: int) -> np.ndarray:
