@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topgrove.llm.common import only, settle, table
+from topgrove.llm.common import only, settle, small_batches, table
 from topgrove.llm.op2_substring_dedup import remove_repeats
 from topgrove.llm.op3_benchmark_decontamination import leaks
 from topgrove.llm.op5_minhash_near_dedup import near_duplicates
@@ -26,7 +26,8 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without words that a 20-word window repeats from an earlier place; a text that loses all its words goes."""
-    found = remove_repeats(docs, keep_layout=True).where("n_removed = 0 or n_removed < n_words")
+    with small_batches(spark, 1_000):
+        found = remove_repeats(docs, keep_layout=True).where("n_removed = 0 or n_removed < n_words")
     columns = [F.col("doc_id") if c == "doc_id" else F.col("text") if c == "text" else F.length("text").cast("long").alias(c) if c == "n_chars" else F.col(f"rest.`{c}`").alias(c) for c in docs.columns]
     return found.select(*columns)
 
