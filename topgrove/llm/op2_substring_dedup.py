@@ -6,7 +6,7 @@ the name space and the right in the other.  Names are fingerprints of what they
 stand for, so they agree everywhere without a dictionary, and whether two
 neighbours join depends on these two alone: equal substrings get equal symbols
 except near their ends.  After `ROUNDS` rounds, what is certain inside a window
-is cut off by at most MARGIN words at either end.
+is cut off by at most MARGIN runs at either end, however long a run is.
 
 1. Documents with equal word sequences: all but the first are removed whole.
 2. Every window gets a high-level anchor: the lowest name among the symbol
@@ -41,16 +41,21 @@ from topgrove.llm.packed import pack, schema, unpack
 from topgrove.llm.textkit import gram_hashes, grams_inside, mix, word_chunks
 
 WINDOW, ROUNDS = 20, 2
-#: Words at either end of a window whose symbols may differ: a symbol of round r spans up to 2^r words.
+#: Runs at either end of a window whose symbols may differ: a symbol of round r spans up to 2^r runs of equal words.
 MARGIN = 2**ROUNDS - 1
 #: Rows that a worker gathers before it packs and hands them on.
 HELD = 200_000
 TOP = np.iinfo(np.uint64).max
 
 
+def run_starts(h: np.ndarray, heads: np.ndarray) -> np.ndarray:
+    """Where each run of one word begins; `heads` marks first words of texts."""
+    return np.flatnonzero(np.r_[True, (h[1:] != h[:-1]) | heads[1:]])
+
+
 def recompress(h: np.ndarray, heads: np.ndarray, rounds: int = ROUNDS) -> tuple[np.ndarray, np.ndarray]:
     """(names, where each begins) after collapsing runs and `rounds` rounds of joining pairs; `heads` marks first words of texts."""
-    begin = np.flatnonzero(np.r_[True, (h[1:] != h[:-1]) | heads[1:]])
+    begin = run_starts(h, heads)
     names = h[begin]
     for r in range(rounds):
         side = (mix(names ^ np.uint64(0x51 + r)) >> np.uint64(63)).astype(bool)
@@ -77,11 +82,16 @@ def window_anchors(h: np.ndarray, at: np.ndarray, window: int) -> tuple[np.ndarr
     lo, hi = begin[:-1], end[1:]
     inside = ~heads[begin[1:]]  # both symbols in one text
     twins, lo, hi = twins[inside], lo[inside], hi[inside]
+    runs = run_starts(h, heads[:n])
+    of = np.searchsorted(runs, np.r_[lo, hi - 1], side="right") - 1
+    left, right = of[: len(lo)] - MARGIN, of[len(lo) :] + MARGIN  # the outermost runs that a window has to touch
+    fits = (left >= 0) & (right < len(runs))
+    twins, lo, left, right = twins[fits], lo[fits], left[fits], right[fits]
     best, place = np.full(n, TOP, np.uint64), np.arange(n)
-    low_end = hi - window + MARGIN
+    low_end, high_end = runs[right] - window + 1, runs[left + 1] - 1
     for d in range(window - 2 * MARGIN - 2, -1, -1):  # for one window, earlier places come first
         w = low_end + d
-        ok = (w >= 0) & (w <= lo - MARGIN)
+        ok = (w >= 0) & (w <= high_end)
         w, t, p = w[ok], twins[ok], lo[ok]
         less = t < best[w]
         best[w[less]], place[w[less]] = t[less], p[less]
