@@ -11,7 +11,7 @@ words.  All factors are normalised, so scores are log probabilities.
 All counts cover all training texts.  What the softmax learns from is the exact
 table of (context, class) counts of the whole corpus, a table of fixed size, on
 which rounds of distributed gradient updates run: every task sends the gradient
-of its contexts, the weights go out again.  Scoring works in numpy batches: the
+of the features its contexts have, the weights go out again.  Scoring works in numpy batches: the
 probabilities of all contexts form one table of fixed size.  Counts of the most
 frequent words (HEAD of them) are broadcast; all other tokens meet their counts
 in a shuffle, so the vocabulary may grow without bound.
@@ -42,7 +42,7 @@ OWN, FORMS = 48, 48
 END, START = OWN + FORMS, OWN + FORMS + 1
 CLASSES, CODES = END + 1, START + 1
 GROUPS = 12
-FEATURES, ROUNDS, RATE, SHARDS = 4096, 12, 0.25, 4
+FEATURES, ROUNDS, RATE, SHARDS = 4096, 24, 0.15, 8
 PORTION = 500_000
 _SIGNS = np.zeros(256, bool)
 _SIGNS[[ord(c) for c in "#*$%&|<>!"]] = True
@@ -280,11 +280,15 @@ def train_classes(stats: DataFrame, pairs: np.ndarray) -> np.ndarray:
                         miss = np.exp(log_classes(shared.value, c)) * seen.sum(1, keepdims=True) - seen
                         for f in feature_rows(c).T:
                             np.add.at(g, f, miss)
-                    yield pa.RecordBatch.from_arrays([pa.array([g.tobytes()], pa.binary())], names=["g"])
+                    touched = np.unique(feature_rows(context)).astype(np.int32)
+                    yield pa.RecordBatch.from_arrays([pa.array([touched.tobytes()], pa.binary()), pa.array([g[touched].tobytes()], pa.binary())], names=["feature", "g"])
 
-        parts = stats.mapInArrow(gradient, "g binary").toArrow().column("g").to_pylist()  # SHARDS rows of fixed size
+        parts = stats.mapInArrow(gradient, "feature binary, g binary").toArrow()  # SHARDS rows of bounded size
         shared.destroy()
-        g = sum((np.frombuffer(x, np.float32).reshape(FEATURES, CLASSES).astype(np.float64) for x in parts), np.zeros_like(w)) / total
+        g = np.zeros_like(w)
+        for feature, x in zip(*(parts.column(c).to_pylist() for c in ("feature", "g")), strict=True):
+            g[np.frombuffer(feature, np.int32)] += np.frombuffer(x, np.float32).reshape(-1, CLASSES)
+        g /= total
         m = 0.8 * m + 0.2 * g
         v = 0.95 * v + 0.05 * g**2
         w -= RATE * step**-0.5 * (m / (1 - 0.8**step)) / (np.sqrt(v / (1 - 0.95**step)) + 1e-7)
