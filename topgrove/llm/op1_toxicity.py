@@ -27,7 +27,7 @@ from topgrove.llm.common import table, texts
 from topgrove.llm.labelled import fitted, held_out, training_sample
 from topgrove.llm.textkit import Words, index_in, running, sums_by, trimmed, word_chunks
 
-SAMPLE = 5_000
+SAMPLE = 8_000
 THRESHOLD = 0.3
 #: A clue is used if this many toxic documents have it, and so many standard deviations more than chance.
 MIN_TOXIC, MIN_DEVIATION = 6, 5.0

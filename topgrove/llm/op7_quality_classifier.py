@@ -29,7 +29,7 @@ from topgrove.llm.common import table, texts
 from topgrove.llm.labelled import fitted, held_out, training_sample
 from topgrove.llm.textkit import DIGIT, LOWER, UPPER, Words, gram_hashes, grams_inside, index_in, mix, running, sums_by, trimmed, word_chunks
 
-SAMPLE = 3_000
+SAMPLE = 6_000
 THRESHOLD = 0.7
 SIZE, NONZERO, REACH, MIN_COUNT = 32, 6, 2, 3
 HIDDEN, STEPS, BATCH, RATE, DECAY = 24, 1500, 256, 3e-3, 1e-3
