@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
-from topgrove.model import SEPARATOR
+from topgrove.model import SEPARATOR, items_of, pattern_of
 from topgrove.operators.mining import boundfirst_topn
 from topgrove.sources.baskets import transactions
 
@@ -19,14 +19,6 @@ def contains_all(basket: Column, pattern: Column) -> Column:
     return F.size(F.array_except(pattern, basket)) == 0
 
 
-def items_of(pattern: Column) -> Column:
-    return F.split(pattern, r"\|")
-
-
-def pattern_of(items: Column) -> Column:
-    return F.array_join(F.array_sort(F.array_distinct(items)), SEPARATOR)
-
-
 class SubsetsOf:
     """All non-empty subsets of a pattern; a pattern of more than 20 items is refused."""
 
@@ -39,6 +31,9 @@ class SubsetsOf:
                 yield SEPARATOR.join(some), k
 
 
+__all__ = ["SubsetsOf", "contains_all", "items_of", "pattern_of", "patterns_with_items", "register", "topn_view"]
+
+
 def register(spark: SparkSession) -> None:
     """Makes subsets_of(pattern) callable from SQL."""
     spark.udtf.register("subsets_of", udtf(SubsetsOf, returnType="subset string, subset_len int"))

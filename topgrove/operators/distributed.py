@@ -3,56 +3,55 @@
 from __future__ import annotations
 
 from decimal import Decimal
-from typing import Any
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from topgrove.model import ceil_share_column, check_mining, over_fetch, settle
-from topgrove.operators.mining import boundfirst_topn, mine_parts
+from topgrove.model import ceil_share_column, check_mining, hinted, over_fetch, scoped, settle, settle_counted
+from topgrove.operators.mining import Encoded, boundfirst_topn, decode, encode, mine_coded
 from topgrove.operators.premine import DepthLimit
 from topgrove.operators.ranking import ranked, thresholds, topn_with_ties
-from topgrove.operators.recount import length_of, support_of
+from topgrove.operators.recount import PLANS, check_plan
 
-MINERS = ("boundfirst", "dfs", "best", "apriori", "fpgrowth")
+#: "sql" is the level-wise miner, which is joins and aggregates only.
+MINERS = ("boundfirst", "dfs", "best", "apriori", "sql", "fpgrowth")
 
 
 def partition_sizes(tx: DataFrame) -> DataFrame:
     return tx.groupBy("part_id").agg(F.countDistinct("tid").alias("size"))
 
 
-def local_topn(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1, min_rows: int = 0, miner: str = "boundfirst") -> DataFrame:
-    """part_id, pattern, pattern_len, support: each part's own tie-inclusive top n, none below `floor`; parts of fewer
-    than `min_rows` transactions return nothing."""
-    check_mining(n, min_len, floor=floor)
+def local_patterns(coded: Encoded, n: int, min_len: int = 2, floor: int = 1, min_rows: int = 0, miner: str = "boundfirst") -> DataFrame:
+    """part_id, ids, pattern_len, support: each part's own tie-inclusive top n, none below `floor`; parts of fewer than
+    `min_rows` transactions return nothing."""
+    if miner not in MINERS:
+        raise ValueError(f"miner must be one of {MINERS}")
     if min_rows:
-        tx = tx.join(F.broadcast(partition_sizes(tx).where(F.col("size") >= min_rows).select("part_id")), "part_id", "left_semi")
+        coded = coded.only(coded.sizes.where(F.col("size") >= min_rows))
     if miner in ("boundfirst", "dfs", "best"):
-        return mine_parts(tx, n, min_len, floor, premine=DepthLimit(2) if miner == "boundfirst" else None, order="best" if miner == "best" else "depth")
-    if miner == "apriori":
-        from topgrove.operators.levelwise import frequent_levels
+        return mine_coded(coded, n, min_len, coded.starts(floor), DepthLimit(2) if miner == "boundfirst" else None, "best" if miner == "best" else "depth")
+    from topgrove.operators.levelwise import fp_patterns, levels
+
+    every = fp_patterns(coded, floor) if miner == "fpgrowth" else levels(coded, floor)
+    return topn_with_ties(settle(every), n, min_len, ["part_id"], groups=coded.parts)
 
-        return topn_with_ties(settle(frequent_levels(tx, floor)), n, min_len, ["part_id"])
-    if miner == "fpgrowth":
-        from topgrove.operators.levelwise import fpgrowth
 
-        parts = [r["part_id"] for r in tx.select("part_id").distinct().collect()]  # semantic parts: few
-        every = None
-        for p in parts:
-            found = fpgrowth(tx.where(F.col("part_id") == p), floor).withColumn("part_id", F.lit(p))
-            every = found if every is None else every.unionByName(found)
-        return topn_with_ties(every, n, min_len, ["part_id"]).select("part_id", "pattern", "pattern_len", "support")
-    raise ValueError(f"miner must be one of {MINERS}")
+@scoped
+def local_topn(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1, min_rows: int = 0, miner: str = "boundfirst") -> DataFrame:
+    """`local_patterns` with names: part_id, pattern, pattern_len, support."""
+    check_mining(n, min_len, floor=floor)
+    coded = encode(tx)
+    return decode(local_patterns(coded, n, min_len, floor, min_rows, miner), coded)
 
 
-def effective_thresholds(tx: DataFrame, local: DataFrame, n: int, min_len: int, floor: int, min_rows: int) -> DataFrame:
+def effective_thresholds(coded: Encoded, local: DataFrame, n: int, min_len: int, floor: int, min_rows: int) -> DataFrame:
     """part_id, size, edge: every pattern of local support `edge` or more is in the local result.
 
     A part that found n counted patterns has its n-th support as edge, one that did not has the floor; a skipped part can
     hide a pattern in all its transactions.
     """
     nth = thresholds(local, n, min_len, ["part_id"])
-    rows = partition_sizes(tx).join(nth, "part_id", "left")
+    rows = coded.sizes.join(coded.per_part(nth), "part_id", "left")
     edge = F.when(F.col("size") < min_rows, F.col("size") + 1).otherwise(F.greatest(F.coalesce("nth", F.lit(floor)), F.lit(floor)))
     return rows.select("part_id", "size", edge.cast("long").alias("edge"))
 
@@ -62,40 +61,45 @@ def miss_bound(edges: DataFrame) -> DataFrame:
     return edges.agg(F.coalesce(F.sum(F.col("edge") - 1), F.lit(0)).cast("long").alias("miss_bound"))
 
 
-def resolve(tx: DataFrame, local: DataFrame, plan: str = "rarest") -> DataFrame:
-    """pattern, pattern_len, support, parts_seen: exact global supports of all local patterns; only supports that are not
+def resolve(coded: Encoded, local: DataFrame, plan: str = "rarest") -> DataFrame:
+    """ids, pattern_len, support, parts_seen: exact global supports of all local patterns; only supports that are not
     known yet are counted."""
-    candidates = settle(local.select("pattern").distinct())
-    parts = tx.select("part_id").distinct()  # semantic parts: few
-    missing = candidates.crossJoin(F.broadcast(parts)).join(local.select("part_id", "pattern"), ["part_id", "pattern"], "left_anti")
-    filled = support_of(tx, settle(missing), plan)
-    every = local.select("part_id", "pattern", "support", F.lit(1).alias("seen")).unionByName(filled.withColumn("seen", F.lit(0)))
-    sums = every.groupBy("pattern").agg(F.sum("support").alias("support"), F.sum("seen").cast("int").alias("parts_seen"))
-    return sums.select("pattern", length_of().alias("pattern_len"), "support", "parts_seen")
+    check_plan(plan)
+    sums = local.groupBy("ids").agg(F.sum("support").alias("support"), F.collect_list("part_id").alias("seen"))
+    known, figures = settle_counted(sums)
+    asked = known.where(F.size("seen") < coded.parts).select("ids", "seen")
+    filled = PLANS[plan](coded, asked, figures["rows"]).select("ids", "support", F.lit(0).alias("seen"))
+    every = known.select("ids", "support", F.size("seen").alias("seen")).unionByName(filled)
+    sums = every.groupBy("ids").agg(F.sum("support").alias("support"), F.sum("seen").cast("int").alias("parts_seen"))
+    return sums.select("ids", F.size("ids").cast("int").alias("pattern_len"), "support", "parts_seen")
 
 
+@scoped
 def naive_local_merge(tx: DataFrame, n: int, min_len: int = 2) -> DataFrame:
     """Baseline: adds up local results as they are; supports may be too low and patterns missing."""
-    local = local_topn(tx, n, min_len)
-    sums = local.groupBy("pattern", "pattern_len").agg(F.sum("support").alias("support"))
-    return topn_with_ties(settle(sums), n, min_len)
+    check_mining(n, min_len)
+    coded = encode(tx)
+    sums = local_patterns(coded, n, min_len).groupBy("ids", "pattern_len").agg(F.sum("support").alias("support"))
+    return decode(topn_with_ties(settle(sums), n, min_len), coded)
 
 
+@scoped
 def partition_minsup(tx: DataFrame, share: Decimal | str, floor: int = 1, min_rows: int = 0, plan: str = "rarest") -> DataFrame:
     """All patterns that reach a share of the transactions: locally frequent ones, recounted globally, then filtered.
 
     Local thresholds are the ceiling of the share of each part, raised to `floor`; a floor or skipped small parts can lose
     patterns that are frequent in no other part.
     """
-    sizes = settle(partition_sizes(tx))
-    wanted = sizes.where(F.col("size") >= min_rows).select("part_id", F.greatest(ceil_share_column(share, F.col("size")), F.lit(floor)).alias("start"))
-    kept = tx.join(F.broadcast(wanted.select("part_id")), "part_id", "left_semi")
-    local = settle(mine_parts(kept, None, 1, starts=wanted))
-    found = resolve(tx, local, plan)
-    least = sizes.agg(ceil_share_column(share, F.sum("size")).alias("least"))
-    return found.crossJoin(F.broadcast(least)).where("support >= least").select("pattern", "pattern_len", "support")
+    coded = encode(tx)
+    kept = coded.sizes.where(F.col("size") >= min_rows)
+    starts = settle(kept.select("part_id", F.greatest(ceil_share_column(share, F.col("size")), F.lit(floor)).cast("long").alias("start")))
+    local = mine_coded(coded.only(kept), None, 1, starts)
+    found = resolve(coded, local, plan)
+    least = coded.sizes.agg(ceil_share_column(share, F.sum("size")).alias("least"))
+    return decode(found.crossJoin(F.broadcast(least)).where("support >= least").select("ids", "support"), coded)
 
 
+@scoped
 def guarded_merge(tx: DataFrame, n: int, alpha: Decimal | str | float = 1, min_len: int = 2, floor: int = 1, min_rows: int = 0, miner: str = "boundfirst", plan: str = "rarest") -> DataFrame:
     """pattern, pattern_len, support, rank, guaranteed, miss_bound, parts_seen.
 
@@ -104,13 +108,14 @@ def guarded_merge(tx: DataFrame, n: int, alpha: Decimal | str | float = 1, min_l
     """
     check_mining(n, min_len, alpha=alpha, floor=floor)
     wanted = over_fetch(n, alpha)
-    local = settle(local_topn(tx, wanted, min_len, floor, min_rows, miner))
-    edges = effective_thresholds(tx, local, wanted, min_len, floor, min_rows)
-    return _guard(topn_with_ties(settle(resolve(tx, local, plan)), n, min_len), miss_bound(edges))
+    coded = encode(tx)
+    local = settle(local_patterns(coded, wanted, min_len, floor, min_rows, miner))
+    edges = effective_thresholds(coded, local, wanted, min_len, floor, min_rows)
+    return guard(coded, topn_with_ties(settle(resolve(coded, local, plan)), n, min_len), miss_bound(edges))
 
 
-def _guard(found: DataFrame, bound: DataFrame) -> DataFrame:
-    out = ranked(found).crossJoin(F.broadcast(bound))  # one row
+def guard(coded: Encoded, found: DataFrame, bound: DataFrame) -> DataFrame:
+    out = decode(ranked(settle(found)), coded).crossJoin(F.broadcast(bound))  # one row
     return out.select("pattern", "pattern_len", "support", F.col("rank").cast("int").alias("rank"), (F.col("support") > F.col("miss_bound")).alias("guaranteed"), "miss_bound", "parts_seen")
 
 
@@ -144,7 +149,13 @@ def round_two_thresholds(sizes: list[tuple[str, int]], bound: int, how: str = "s
     return out
 
 
-def exact_two_round(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1, threshold: str = "slack", adaptive: bool = True, reuse: bool = True, miner: str = "boundfirst") -> DataFrame:
+def _nth_support(found: DataFrame, n: int, min_len: int) -> int:
+    nth = thresholds(found, n, min_len, []).first()
+    return int(nth["nth"]) if nth is not None and nth["nth"] is not None else 1
+
+
+@scoped
+def exact_two_round(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1, threshold: str = "slack", adaptive: bool = True, reuse: bool = True, miner: str = "boundfirst", plan: str = "rarest") -> DataFrame:
     """pattern, pattern_len, support: the exact top n.
 
     Round one is a guarded merge; its n-th support bounds the final one.  If that already exceeds miss_bound the result is
@@ -152,29 +163,37 @@ def exact_two_round(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1, thr
     from what round one left certain (`reuse`), and recounts.
     """
     check_mining(n, min_len, floor=floor)
-    local = settle(local_topn(tx, n, min_len, floor, 0, miner))
-    edges = settle(effective_thresholds(tx, local, n, min_len, floor, 0))
-    first = settle(topn_with_ties(settle(resolve(tx, local)), n, min_len))
-    nth = thresholds(first, n, min_len, []).first()
-    bound = int(nth["nth"]) if nth is not None and nth["nth"] is not None else 1
-    missed = miss_bound(edges).first()["miss_bound"]
-    if adaptive and bound > missed:
-        return first.select("pattern", "pattern_len", "support")
+    coded = encode(tx)
+    local = settle(local_patterns(coded, n, min_len, floor, 0, miner))
+    edges = settle(effective_thresholds(coded, local, n, min_len, floor, 0))
+    first = settle(topn_with_ties(settle(resolve(coded, local, plan)), n, min_len).select("ids", "pattern_len", "support"))
+    bound = _nth_support(first, n, min_len)
     rows = edges.collect()  # a row a semantic part
+    if adaptive and bound > sum(r["edge"] - 1 for r in rows):
+        return decode(first, coded)
     wanted = round_two_thresholds([(r["part_id"], r["size"]) for r in rows], bound, threshold, floor)
     todo = {r["part_id"]: wanted[r["part_id"]] for r in rows if not reuse or wanted[r["part_id"]] < r["edge"]}
-    known = local
-    if reuse:  # a part whose edge is low enough already lists all it has to
-        keep = [p for p in wanted if p not in todo]
-        known = local.where(F.col("part_id").isin(keep))
-    else:
-        known = local.limit(0)
+    known = local.limit(0)
+    if reuse and len(todo) < len(wanted):  # a part whose edge is low enough already lists all it has to
+        keep = tx.sparkSession.createDataFrame([(p,) for p in wanted if p not in todo], "part_id string")
+        known = local.join(hinted(keep, coded.parts), "part_id", "left_semi")
     if todo:
         starts = tx.sparkSession.createDataFrame(list(todo.items()), "part_id string, start long")
-        part = tx.join(F.broadcast(starts.select("part_id")), "part_id", "left_semi")
-        known = known.unionByName(settle(mine_parts(part, None, 1, starts=starts)))
-    found = resolve(tx, settle(known)).where(F.col("support") >= bound)
-    return topn_with_ties(settle(found), n, min_len).select("pattern", "pattern_len", "support")
+        known = known.unionByName(mine_coded(coded.only(starts), None, 1, starts))
+    found = resolve(coded, known, plan).where(F.col("support") >= bound).select("ids", "pattern_len", "support")
+    return decode(topn_with_ties(settle(found), n, min_len), coded)
+
+
+@scoped
+def round_two_minimum(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1, threshold: str = "relative") -> DataFrame:
+    """part_id, size, round1_lb, least: the minimum support that each part would be mined with in a second round."""
+    check_mining(n, min_len, floor=floor)
+    coded = encode(tx)
+    local = settle(local_patterns(coded, n, min_len, floor))
+    bound = _nth_support(settle(resolve(coded, local)), n, min_len)
+    sizes = [(r["part_id"], r["size"]) for r in coded.sizes.collect()]  # a row a semantic part
+    wanted = round_two_thresholds(sizes, bound, threshold, floor)
+    return tx.sparkSession.createDataFrame([(p, s, bound, wanted[p]) for p, s in sizes], "part_id string, size long, round1_lb long, least long")
 
 
 def naive_two_round(tx: DataFrame, n: int, min_len: int = 2) -> DataFrame:
@@ -187,6 +206,7 @@ def centralise(tx: DataFrame, n: int, min_len: int = 2) -> DataFrame:
     return boundfirst_topn(tx, n, min_len)
 
 
+@scoped
 def threephase_topn_sums(rows: DataFrame, key: str, value: str, part: str, n: int) -> DataFrame:
     """key, total: the n greatest sums (ties included) of non-negative values spread over parts.
 
@@ -195,15 +215,17 @@ def threephase_topn_sums(rows: DataFrame, key: str, value: str, part: str, n: in
     """
     sums = settle(rows.groupBy(F.col(part).alias("part"), F.col(key).alias("key")).agg(F.sum(value).alias("value")))
     parts = sums.select("part").distinct().count()
-    top = topn_with_ties(sums.select("part", "key", F.col("value").alias("support"), F.lit(1).alias("pattern_len")), n, 1, ["part"])
+    top = topn_with_ties(sums.select("part", "key", F.col("value").alias("support"), F.lit(1).alias("pattern_len")), n, 1, ["part"], groups=parts)
     merged = sums.join(top.select("key").distinct(), "key", "left_semi").groupBy("key").agg(F.sum("value").alias("support")).withColumn("pattern_len", F.lit(1))
-    bound = thresholds(settle(merged), n, 1, []).select(F.coalesce("nth", F.lit(0)).alias("bound"))
+    bound = thresholds(merged, n, 1, []).select(F.coalesce("nth", F.lit(0)).alias("bound"))
     hopeful = sums.crossJoin(F.broadcast(bound)).where(F.col("value") * parts >= F.col("bound")).select("key").distinct()
     totals = sums.join(hopeful, "key", "left_semi").groupBy("key").agg(F.sum("value").alias("support")).withColumn("pattern_len", F.lit(1))
     return topn_with_ties(settle(totals), n, 1).select("key", F.col("support").alias("total"))
 
 
-def local_bounds(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1, rule: Any = None) -> DataFrame:
+@scoped
+def local_bounds(tx: DataFrame, n: int, min_len: int = 2, floor: int = 1) -> DataFrame:
     """part_id, size, edge, miss_bound share (edge - 1) of each part."""
-    local = settle(local_topn(tx, n, min_len, floor))
-    return effective_thresholds(tx, local, n, min_len, floor, 0).withColumn("share", F.col("edge") - 1)
+    coded = encode(tx)
+    local = settle(local_patterns(coded, n, min_len, floor))
+    return effective_thresholds(coded, local, n, min_len, floor, 0).withColumn("share", F.col("edge") - 1)

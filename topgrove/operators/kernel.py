@@ -1,20 +1,25 @@
-"""The mining kernel: depth-first or best-first search of one prefix class over integer bit sets.
+"""The mining kernel: depth-first or best-first search of prefix classes over integer bit sets.
 
 Items are numbers in the order of falling support.  A class holds the transactions of its head item, each with the more
 frequent items it has; patterns of the class are the head with any of those.  Transactions are renumbered inside the class,
-so a bit set is only as long as the class.
+so a bit set is only as long as the class.  Searches are generators: found patterns are handed on in chunks, so a search with
+any number of results holds a chunk of them at a time.
 """
 
 from __future__ import annotations
 
 import heapq
-from bisect import insort
-from collections.abc import Callable
+from bisect import bisect_left, insort
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
+import numpy as np
 
-class TooManyPatterns(RuntimeError):
-    pass
+Pattern = tuple[tuple[int, ...], int]
+#: Patterns that a search holds before it prunes them by the risen threshold, and hands them on if that is not enough.
+CHUNK = 50_000
+#: Classes of fewer transactions are turned into bit sets by plain loops.
+SMALL = 256
 
 
 @dataclass
@@ -24,10 +29,10 @@ class Board:
     n: int | None
     min_len: int
     threshold: int
-    limit: int
-    stored: list[tuple[tuple[int, ...], int]] = field(default_factory=list)
+    stored: list[Pattern] = field(default_factory=list)
     counted: list[int] = field(default_factory=list)
     evaluated: int = 0
+    accepted: int = 0
     open_bytes: int = 0
     ranks: list[int] | None = None
     trace: list[int] | None = None
@@ -37,8 +42,7 @@ class Board:
         if support < self.threshold:
             return False
         self.stored.append((pattern, support))
-        if len(self.stored) > self.limit:
-            raise TooManyPatterns(f"more than {self.limit} patterns reach a support of {self.threshold} in one class; raise the support floor")
+        self.accepted += 1
         if self.ranks is not None:
             insort(self.ranks, -support)
         if self.n is not None and len(pattern) >= self.min_len:
@@ -52,9 +56,20 @@ class Board:
             self.trace.append(self.threshold)
         return True
 
-    def kept(self) -> list[tuple[tuple[int, ...], int]]:
+    def kept(self) -> list[Pattern]:
         return [x for x in self.stored if x[1] >= self.threshold]
 
+    def full_chunk(self) -> list[Pattern] | None:
+        """What to hand on before the search goes on: nothing, unless a chunk is left after pruning."""
+        if len(self.stored) < CHUNK:
+            return None
+        self.stored = self.kept()
+        return self.drain() if 2 * len(self.stored) > CHUNK else None
+
+    def drain(self) -> list[Pattern]:
+        out, self.stored = self.kept(), []
+        return out
+
 
 Stop = Callable[[tuple[int, ...], int, Board], bool]
 
@@ -63,54 +78,105 @@ def depth_limit(length: int) -> Stop:
     return lambda pattern, support, board: len(pattern) >= length
 
 
-def support_ratio(share: float, supports: list[int]) -> Stop:
+def support_ratio(share: float, supports: dict[int, int] | list[int]) -> Stop:
     """Leave a branch whose support has fallen to a share of the next head's support."""
-
-    def stop(pattern: tuple[int, ...], support: int, board: Board) -> bool:
-        following = pattern[0] + 1
-        return len(pattern) >= 2 and following < len(supports) and support <= share * supports[following]
-
-    return stop
+    known = supports if isinstance(supports, dict) else dict(enumerate(supports))
+    return lambda pattern, support, board: len(pattern) >= 2 and support <= share * known.get(pattern[0] + 1, 0)
 
 
 def rank_fraction(share: float) -> Stop:
     """Leave a branch whose pattern enters below a share of n in the ranking so far."""
-    from bisect import bisect_left
-
-    def stop(pattern: tuple[int, ...], support: int, board: Board) -> bool:
-        return len(pattern) >= 2 and bisect_left(board.ranks, -support) + 1 > board.n * share
-
-    return stop
+    return lambda pattern, support, board: len(pattern) >= 2 and bisect_left(board.ranks, -support) + 1 > board.n * share
 
 
 def bit_sets(rows: list[list[int]]) -> dict[int, int]:
-    """item -> set of the class's transactions that have it."""
-    columns: dict[int, bytearray] = {}
-    size = len(rows) // 8 + 1
-    for t, items in enumerate(rows):
-        for i in items:
-            column = columns.get(i)
-            if column is None:
-                column = columns[i] = bytearray(size)
-            column[t >> 3] |= 1 << (t & 7)
-    return {i: int.from_bytes(c, "little") for i, c in columns.items()}
-
-
-def mine_depth_first(root: tuple[int, ...], tids: int, columns: dict[int, int], board: Board, stop: Stop | None = None, everything: bool = False) -> None:
-    """Children add a more frequent item, the nearest first; `everything` also evaluates items that never occur."""
-    last = root[-1]
-    items = range(last - 1, -1, -1) if everything else sorted((i for i in columns if i < last), reverse=True)
-    for item in items:
-        both = tids & columns.get(item, 0)
-        support = both.bit_count()
-        child = (*root, item)
-        if not board.offer(child, support):
-            continue
-        if stop is None or not stop(child, support, board):
-            mine_depth_first(child, both, columns, board, stop, everything)
-
-
-def mine_best_first(root: tuple[int, ...], tids: int, columns: dict[int, int], board: Board) -> None:
+    """item -> set of the transactions that have it."""
+    flat = np.fromiter((i for r in rows for i in r), np.int64)
+    return _bit_sets(flat, np.repeat(np.arange(len(rows)), [len(r) for r in rows]), len(rows), 1)
+
+
+def _bit_sets(items: np.ndarray, rows: np.ndarray, many: int, least: int) -> dict[int, int]:
+    """Bit sets of the items in `least` rows or more."""
+    order = np.argsort(items, kind="stable")
+    items, rows = items[order], rows[order]
+    at = np.flatnonzero(np.r_[True, items[1:] != items[:-1]]) if len(items) else np.zeros(0, np.int64)
+    out = {}
+    for a, z in zip(at.tolist(), np.r_[at, len(items)][1:].tolist(), strict=True):
+        if z - a >= least:
+            bits = np.zeros(many, bool)
+            bits[rows[a:z]] = True
+            out[int(items[a])] = int.from_bytes(np.packbits(bits, bitorder="little").tobytes(), "little")
+    return out
+
+
+class Baskets:
+    """Transactions as one flat array of ascending item numbers."""
+
+    def __init__(self, flat: np.ndarray, at: np.ndarray):
+        self.flat, self.at = flat, at
+        self.listed = flat.tolist()
+
+    def classes(self, low: int, high: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        """(head, where its transactions begin, where the head stands) of all heads from `low` to `high`, most frequent first."""
+        place = np.flatnonzero((self.flat >= low) & (self.flat <= high))
+        place = place[np.argsort(self.flat[place], kind="stable")]
+        heads = self.flat[place]
+        begin = self.at[np.searchsorted(self.at, place, side="right") - 1]
+        cut = np.flatnonzero(np.r_[True, heads[1:] != heads[:-1]]) if len(heads) else np.zeros(0, np.int64)
+        for a, z in zip(cut.tolist(), np.r_[cut, len(heads)][1:].tolist(), strict=True):
+            yield int(heads[a]), begin[a:z], place[a:z]
+
+    def columns(self, begin: np.ndarray, end: np.ndarray, least: int) -> dict[int, int]:
+        """Bit sets of a class's items that can reach `least`."""
+        many = len(begin)
+        if many < SMALL:
+            sets: dict[int, int] = {}
+            for k, (a, z) in enumerate(zip(begin.tolist(), end.tolist(), strict=True)):
+                bit = 1 << k
+                for i in self.listed[a:z]:
+                    sets[i] = sets.get(i, 0) | bit
+            return {i: s for i, s in sets.items() if s.bit_count() >= least}
+        size = end - begin
+        inside = np.repeat(begin - (np.cumsum(size) - size), size) + np.arange(size.sum())
+        return _bit_sets(self.flat[inside], np.repeat(np.arange(many), size), many, least)
+
+
+def mine_heads(baskets: Baskets, low: int, high: int, board: Board, order: str = "depth", stop: Stop | None = None) -> Iterator[list[Pattern]]:
+    """All classes of the heads from `low` to `high` under one rising threshold; single items are not offered."""
+    for head, begin, end in baskets.classes(low, high):
+        if len(begin) >= board.threshold:
+            yield from mine_class((head,), baskets, begin, end, board, order, stop)
+
+
+def mine_class(root: tuple[int, ...], baskets: Baskets, begin: np.ndarray, end: np.ndarray, board: Board, order: str = "depth", stop: Stop | None = None) -> Iterator[list[Pattern]]:
+    columns = baskets.columns(begin, end, board.threshold)
+    if columns:
+        search = mine_best_first if order == "best" else mine_depth_first
+        yield from search(root, (1 << len(begin)) - 1, columns, board, stop)
+
+
+def mine_depth_first(root: tuple[int, ...], tids: int, columns: dict[int, int], board: Board, stop: Stop | None = None) -> Iterator[list[Pattern]]:
+    """Evaluates all children of a node, the nearest item first, then goes down; only frequent siblings are tried below."""
+    open_nodes = [(root, tids, sorted(((i, c) for i, c in columns.items() if i < root[-1]), reverse=True))]
+    while open_nodes:
+        node, own, wider = open_nodes.pop()
+        children = []
+        for item, column in wider:
+            both = own & column
+            if board.offer((*node, item), both.bit_count()):
+                children.append((item, both))
+        chunk = board.full_chunk()
+        if chunk:
+            yield chunk
+        for k in range(len(children) - 2, -1, -1):  # the last has no sibling to be joined with; the nearest is taken next
+            item, both = children[k]
+            child = (*node, item)
+            support = both.bit_count()
+            if support >= board.threshold and (stop is None or not stop(child, support, board)):
+                open_nodes.append((child, both, children[k + 1 :]))
+
+
+def mine_best_first(root: tuple[int, ...], tids: int, columns: dict[int, int], board: Board, stop: Stop | None = None) -> Iterator[list[Pattern]]:
     """Always expands the most frequent open node; ends when no open node reaches the threshold.  Open nodes keep their transactions."""
     tie = 0
     open_nodes = [(-tids.bit_count(), tie, root, tids)]
@@ -123,19 +189,35 @@ def mine_best_first(root: tuple[int, ...], tids: int, columns: dict[int, int], b
         for item in sorted((i for i in columns if i < node[-1]), reverse=True):
             both = own & columns[item]
             n = both.bit_count()
-            if board.offer((*node, item), n):
+            if board.offer((*node, item), n) and not (stop is not None and stop((*node, item), n, board)):
                 tie += 1
                 heapq.heappush(open_nodes, (-n, tie, (*node, item), both))
                 held += both.bit_length() // 8
         board.open_bytes = max(board.open_bytes, held)
+        chunk = board.full_chunk()
+        if chunk:
+            yield chunk
 
 
-def mine_whole(baskets: list[list[int]], supports: list[int], n: int | None, min_len: int, start: int, stop: Stop | None = None, trace: bool = False, limit: int = 10**7) -> Board:
-    """All classes one after the other under one threshold: the order and counts of the plain sequential run."""
-    board = Board(n, min_len, start, limit, ranks=[], trace=[] if trace else None)
+def mine_whole(baskets: list[list[int]], supports: list[int], n: int | None, min_len: int, start: int, stop: Stop | None = None, trace: bool = False) -> Board:
+    """All classes one after the other under one threshold: the order and counts of the plain sequential run, which evaluates
+    items that never occur and goes down before it tries the next sibling."""
+    board = Board(n, min_len, start, ranks=[], trace=[] if trace else None)
     columns = bit_sets(baskets)
     for head in range(len(supports)):
         tids = columns.get(head, 0)
-        if board.offer((head,), tids.bit_count()) and not (stop is not None and stop((head,), supports[head], board)):
-            mine_depth_first((head,), tids, columns, board, stop, everything=True)
+        if not board.offer((head,), tids.bit_count()) or stop is not None and stop((head,), supports[head], board):
+            continue
+        path = [((head,), tids, iter(range(head - 1, -1, -1)))]
+        while path:
+            node, own, rest = path[-1]
+            for item in rest:
+                both = own & columns.get(item, 0)
+                support = both.bit_count()
+                child = (*node, item)
+                if board.offer(child, support) and not (stop is not None and stop(child, support, board)):
+                    path.append((child, both, iter(range(item - 1, -1, -1))))
+                    break
+            else:
+                path.pop()
     return board

@@ -7,9 +7,9 @@ import math
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from topgrove.model import SEPARATOR, check_mining, settle
-from topgrove.operators.mining import Encoded, _central, boundfirst_topn, decode, encode
-from topgrove.operators.ranking import topn_with_ties
+from topgrove.model import check_mining, items_of, pattern_of, scoped, settle, settle_counted
+from topgrove.operators.mining import Encoded, boundfirst_topn, central, decode, encode
+from topgrove.operators.ranking import thresholds, topn_with_ties
 
 
 def _level_one(coded: Encoded) -> DataFrame:
@@ -40,54 +40,63 @@ def count_candidates(baskets: DataFrame, candidates: DataFrame) -> DataFrame:
     return hits.groupBy("part_id", F.col("wanted").alias("ids")).agg(F.count("*").alias("support"))
 
 
-def frequent_levels(tx: DataFrame, min_abs: int) -> DataFrame:
-    """Level by level: candidates from the level before, one count each (part_id kept)."""
-    check_mining(start=min_abs)
-    coded = encode(tx, min_abs)
-    level = settle(_level_one(coded))
+def levels(coded: Encoded, min_abs: int) -> DataFrame:
+    """part_id, ids, pattern_len, support, level by level: candidates from the level before, one count each."""
+    level = settle(_level_one(coded).where(F.col("support") >= min_abs))
     every = level
     while not level.isEmpty():
         level = settle(count_candidates(coded.baskets, next_candidates(level)).where(F.col("support") >= min_abs))
         every = every.unionByName(level)
-    return decode(every, coded.items)
+    return every.select("part_id", "ids", F.size("ids").cast("int").alias("pattern_len"), "support")
 
 
+@scoped
 def apriori(tx: DataFrame, min_abs: int) -> DataFrame:
-    return frequent_levels(_central(tx), min_abs).drop("part_id")
+    check_mining(start=min_abs)
+    coded = encode(central(tx))
+    return decode(levels(coded, min_abs), coded).drop("part_id")
 
 
-def fpgrowth(tx: DataFrame, min_abs: int) -> DataFrame:
-    """Spark's own FP-growth; the relative support is set half a count low so that its ceiling is `min_abs`."""
+def fp_patterns(coded: Encoded, min_abs: int) -> DataFrame:
+    """part_id, ids, pattern_len, support by Spark's own FP-growth, one fit a part; the relative support is set half a count
+    low so that its ceiling is `min_abs`."""
     from pyspark.ml.fpm import FPGrowth
 
-    baskets = _central(tx).groupBy("tid").agg(F.collect_set("item").alias("items"))
-    rows = baskets.count()
-    if not rows:
-        return tx.sparkSession.createDataFrame([], "pattern string, pattern_len int, support long")
-    model = FPGrowth(itemsCol="items", minSupport=max(0.0, (min_abs - 0.5) / rows), minConfidence=1.0).fit(baskets)
-    found = model.freqItemsets.where(F.col("freq") >= min_abs)
-    return found.select(F.array_join(F.array_sort("items"), SEPARATOR).alias("pattern"), F.size("items").cast("int").alias("pattern_len"), F.col("freq").alias("support"))
+    every = coded.items.select("part_id", F.array("id").alias("ids"), F.lit(1).cast("int").alias("pattern_len"), "support").limit(0)
+    for r in coded.sizes.collect():  # a row a semantic part
+        part = coded.baskets.where(F.col("part_id") == r["part_id"]).select("ids")
+        model = FPGrowth(itemsCol="ids", minSupport=max(0.0, (min_abs - 0.5) / r["size"]), minConfidence=1.0).fit(part)
+        found = model.freqItemsets.where(F.col("freq") >= min_abs)
+        every = every.unionByName(found.select(F.lit(r["part_id"]).alias("part_id"), F.sort_array("items").alias("ids"), F.size("items").cast("int").alias("pattern_len"), F.col("freq").alias("support")))
+    return every
+
+
+@scoped
+def fpgrowth(tx: DataFrame, min_abs: int) -> DataFrame:
+    check_mining(start=min_abs)
+    coded = encode(central(tx))
+    return decode(fp_patterns(coded, min_abs), coded).drop("part_id")
 
 
+@scoped
 def budgeted_topn(tx: DataFrame, n: int, max_candidates: int, min_len: int = 2) -> DataFrame:
     """Level-wise top n under a memory budget: a level's candidates are counted in scans of at most `max_candidates`,
     and the threshold rises after each scan, which thins the candidates still to come."""
     check_mining(n, min_len)
     if max_candidates < 1:
         raise ValueError("max_candidates must be 1 or more")
-    coded = encode(_central(tx))
+    coded = encode(central(tx))
     level = settle(_level_one(coded))
     every, threshold = level, 1
 
     def raised(found: DataFrame, now: int) -> int:
-        best = found.where(F.size("ids") >= min_len).orderBy(F.desc("support")).limit(n)
-        row = best.agg(F.count("*").alias("n"), F.min("support").alias("low")).first()
-        return max(now, row["low"]) if row["n"] == n else now
+        nth = thresholds(found.withColumn("pattern_len", F.size("ids")), n, min_len, []).first()["nth"]
+        return max(now, nth or now)
 
     threshold = raised(every, threshold)
     while not level.isEmpty():
-        candidates = settle(next_candidates(level.where(F.col("support") >= threshold)))
-        scans = max(1, math.ceil(candidates.count() / max_candidates))
+        candidates, seen = settle_counted(next_candidates(level.where(F.col("support") >= threshold)))
+        scans = max(1, math.ceil(seen["rows"] / max_candidates))
         parts = []
         for scan in range(scans):
             chunk = candidates.where(F.pmod(F.xxhash64("ids"), F.lit(scans)) == scan)
@@ -100,13 +109,13 @@ def budgeted_topn(tx: DataFrame, n: int, max_candidates: int, min_len: int = 2)
             level = level.unionByName(p)
         level = level.where(F.col("support") >= threshold)
     counted = every.where(F.col("support") >= threshold).withColumn("pattern_len", F.size("ids"))
-    return decode(topn_with_ties(counted, n, min_len), coded.items).drop("part_id")
+    return decode(topn_with_ties(counted, n, min_len), coded).drop("part_id")
 
 
 def _smaller(patterns: DataFrame) -> DataFrame:
     """(pattern without one item, support of the longer one)."""
-    items = patterns.where("pattern_len > 1").withColumn("ids", F.split("pattern", r"\|"))
-    return items.select(F.explode(_subsets("ids")).alias("sub"), "support").select(F.array_join("sub", SEPARATOR).alias("pattern"), F.col("support").alias("longer"))
+    items = patterns.where("pattern_len > 1").withColumn("ids", items_of("pattern"))
+    return items.select(F.explode(_subsets("ids")).alias("sub"), "support").select(pattern_of(F.col("sub")).alias("pattern"), F.col("support").alias("longer"))
 
 
 def closed(patterns: DataFrame) -> DataFrame:
@@ -121,12 +130,14 @@ def maximal(patterns: DataFrame) -> DataFrame:
 
 
 def containing(patterns: DataFrame, item: str) -> DataFrame:
-    return patterns.where(F.array_contains(F.split("pattern", r"\|"), item))
+    return patterns.where(F.array_contains(items_of("pattern"), item))
 
 
 def sampled_topn(tx: DataFrame, n: int, one_in: int, min_len: int = 2) -> DataFrame:
-    """Supports estimated from every `one_in`-th transaction id, scaled up: the alternative to exact counts."""
-    found = boundfirst_topn(tx.where(F.col("tid") % one_in == 0), n, min_len)
+    """Supports estimated from every `one_in`-th transaction id (by a fingerprint of ids that are no numbers), scaled up: the
+    alternative to exact counts."""
+    number = F.col("tid") if tx.schema["tid"].dataType.simpleString() in ("bigint", "int") else F.xxhash64("tid")
+    found = boundfirst_topn(tx.where(F.pmod(number, F.lit(one_in)) == 0), n, min_len)
     return found.withColumn("support", F.col("support") * one_in)
 
 

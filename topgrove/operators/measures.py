@@ -6,12 +6,12 @@ import time
 from collections.abc import Callable
 from decimal import Decimal
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from topgrove.model import over_fetch, settle
-from topgrove.operators.distributed import effective_thresholds, exact_two_round, local_topn, miss_bound, partition_sizes, resolve
-from topgrove.operators.mining import sequential_counts
+from topgrove.model import over_fetch, scoped, settle
+from topgrove.operators.distributed import effective_thresholds, exact_two_round, local_patterns, miss_bound, partition_sizes, resolve
+from topgrove.operators.mining import decode, encode, mine_coded, sequential_counts
 from topgrove.operators.premine import DepthLimit, RankFraction, SupportRatio
 from topgrove.operators.ranking import thresholds, topn_with_ties
 
@@ -26,54 +26,65 @@ def recursion_counts(tx: DataFrame, n: int, min_len: int = 2) -> DataFrame:
     return out.select("method", "premine_lb", "nth", F.round(F.col("premine_lb") / F.col("nth"), 6).alias("bound_ratio"), "evaluated", "premine_evaluated", (F.col("basic") - F.col("evaluated")).alias("saved"), "stored", (F.col("stored") - F.col("final")).alias("rejected"))
 
 
-def quality(tx: DataFrame, exact: DataFrame, n: int, min_len: int = 2, alpha: Decimal | str = 1, floor: int = 1) -> DataFrame:
-    """One row: miss_bound, nth_support, uncertain, overall, wrong, missed, candidates, local_rows of a guarded merge."""
+@scoped
+def quality(tx: DataFrame, exact: DataFrame | None, n: int, min_len: int = 2, alpha: Decimal | str = 1, floor: int = 1) -> DataFrame:
+    """One row: miss_bound, nth_support, uncertain, overall, wrong, missed, candidates, local_rows, missing (supports of
+    candidates that no part had told) of a guarded merge.  `exact`: the true top n, mined centrally if not given."""
     wanted = over_fetch(n, alpha)
-    local = settle(local_topn(tx, wanted, min_len, floor))
-    bound = miss_bound(effective_thresholds(tx, local, wanted, min_len, floor, 0))
-    merged = settle(resolve(tx, local))
+    coded = encode(tx)
+    local = settle(local_patterns(coded, wanted, min_len, floor))
+    bound = miss_bound(effective_thresholds(coded, local, wanted, min_len, floor, 0))
+    merged = settle(resolve(coded, local))
     top = settle(topn_with_ties(merged, n, min_len))
     nth = thresholds(top, n, min_len, []).select(F.col("nth").cast("long").alias("nth_support"))
-    names, right = top.select("pattern"), exact.select("pattern")
+    if exact is None:
+        whole = coded.merged()
+        key, names, right = "ids", top.select("ids"), settle(mine_coded(whole, n, min_len, whole.starts(1), DepthLimit(2)).select("ids"))
+    else:
+        key, names, right = "pattern", decode(top.select("ids", "support"), coded).select("pattern"), exact.select("pattern")
     figures = [
         bound, nth,
         top.crossJoin(F.broadcast(bound)).agg(F.sum((F.col("support") <= F.col("miss_bound")).cast("long")).alias("uncertain"), F.count("*").alias("overall")),
-        names.join(right, "pattern", "left_anti").agg(F.count("*").alias("wrong")),
-        right.join(names, "pattern", "left_anti").agg(F.count("*").alias("missed")),
-        merged.agg(F.count("*").alias("candidates")), local.agg(F.count("*").alias("local_rows")),
+        names.join(right, key, "left_anti").agg(F.count("*").alias("wrong")),
+        right.join(names, key, "left_anti").agg(F.count("*").alias("missed")),
+        merged.agg(F.count("*").alias("candidates"), F.sum(F.lit(coded.parts) - F.col("parts_seen")).cast("long").alias("missing")), local.agg(F.count("*").alias("local_rows")),
     ]
     out = figures[0]
     for f in figures[1:]:
         out = out.crossJoin(F.broadcast(f))  # one row each
-    return out
+    return out.select("miss_bound", "nth_support", "uncertain", "overall", "wrong", "missed", "candidates", "local_rows", "missing")
 
 
-def alpha_for_safe(tx: DataFrame, n: int, min_len: int = 2, most: str = "1.20", step: str = "0.01", floor: int = 1) -> Decimal | None:
-    """The least over-fetch factor with no uncertain pattern among the top n; None if even `most` leaves some.
+@scoped
+def safe_factors(tx: DataFrame, n: int, min_len: int = 2, most: str = "1.20", step: str = "0.01", floor: int = 1) -> DataFrame:
+    """alpha, wanted, miss_bound, nth_support, safe: for each over-fetch factor, whether no pattern of the top n is uncertain.
 
-    Parts are mined once at `most`; smaller factors read the ranked local table.
+    Parts are mined once, at `most`; the bounds of smaller factors are read off the local supports.  With a bound under the
+    true n-th support, the whole true top n is among the candidates; with any other, some returned pattern stays uncertain.
+    So a factor is safe if its bound is below the n-th support found at `most`.
     """
     grid, a = [], Decimal(1)
     while a <= Decimal(most):
-        grid.append(a)
+        grid.append((str(a), over_fetch(n, a)))
         a += Decimal(step)
-    local = settle(local_topn(tx, over_fetch(n, grid[-1]), min_len, floor))
-    merged = settle(resolve(tx, local))
-
-    def safe(factor: Decimal) -> bool:
-        wanted = over_fetch(n, factor)
-        part = topn_with_ties(local, wanted, min_len, ["part_id"])
-        bound = miss_bound(effective_thresholds(tx, part, wanted, min_len, floor, 0)).first()["miss_bound"]
-        top = topn_with_ties(merged.join(part.select("pattern").distinct(), "pattern", "left_semi"), n, min_len)
-        return top.where(F.col("support") <= bound).isEmpty()
-
-    low, high = 0, len(grid) - 1
-    if not safe(grid[high]):
-        return None
-    while low < high:  # the bound falls as the factor rises
-        mid = (low + high) // 2
-        low, high = (low, mid) if safe(grid[mid]) else (mid + 1, high)
-    return grid[low]
+    coded = encode(tx)
+    local = settle(local_patterns(coded, grid[-1][1], min_len, floor))
+    top = resolve(coded, local)
+    nth = settle(thresholds(top, n, min_len, []).select(F.coalesce("nth", F.lit(0)).cast("long").alias("nth_support")))
+    factors = tx.sparkSession.createDataFrame(grid, "alpha string, wanted int")  # a few steps
+    hist = local.where(F.col("pattern_len") >= min_len).groupBy("part_id", "support").agg(F.count("*").alias("many"))
+    upto = hist.withColumn("upto", F.sum("many").over(Window.partitionBy("part_id").orderBy(F.desc("support"))))
+    reached = upto.join(F.broadcast(factors), F.col("upto") >= F.col("wanted")).groupBy("alpha", "wanted", "part_id").agg(F.max("support").alias("nth"))
+    edges = coded.sizes.crossJoin(F.broadcast(factors)).join(reached, ["alpha", "wanted", "part_id"], "left")
+    share = F.greatest(F.coalesce("nth", F.lit(floor)), F.lit(floor)) - 1
+    bounds = edges.groupBy("alpha", "wanted").agg(F.sum(share).cast("long").alias("miss_bound"))
+    return bounds.crossJoin(F.broadcast(nth)).select("alpha", "wanted", "miss_bound", "nth_support", (F.col("nth_support") > F.col("miss_bound")).alias("safe"))
+
+
+def alpha_for_safe(tx: DataFrame, n: int, min_len: int = 2, most: str = "1.20", step: str = "0.01", floor: int = 1) -> Decimal | None:
+    """The least over-fetch factor with no uncertain pattern among the top n; None if even `most` leaves some."""
+    rows = safe_factors(tx, n, min_len, most, step, floor).where("safe").select(F.min(F.col("alpha").cast("decimal(10,4)")).alias("alpha")).first()
+    return None if rows["alpha"] is None else Decimal(rows["alpha"]).normalize()
 
 
 def speed_up(tx: DataFrame, n: int, runs: int = 3, slow: Callable[[DataFrame, int], DataFrame] = exact_two_round, quick: Callable[[DataFrame, int], DataFrame] | None = None) -> dict[str, float]:

@@ -1,197 +1,341 @@
 """Mining inside semantic partitions, distributed by prefix class.
 
-Everything is keyed by part_id; a central run is one part.  The plan up to the kernel is declarative: item supports, the
-number of each item in its part's order of falling support, baskets as sorted number arrays, and for each basket position
-one row for the class of that item with the more frequent items before it.  Classes of frequent heads are split further by
-their second item, so no group grows with the whole table.
+Everything is keyed by part_id; a central run is one part.  The source is read once, into a settled table of baskets; items are
+numbered by falling support, and all later steps work on ascending number arrays.  The heads of a part are dealt into bundles
+of neighbouring numbers with a bounded number of transactions; a bundle is mined by one kernel call under one rising threshold.
+The class of a head with more transactions than the bound is opened in SQL, item by item, until every class is below it: its
+patterns so far are counted by aggregation, and only classes under the bound reach a kernel.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from typing import Any
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from topgrove.model import SEPARATOR, check_mining, check_transactions, combinations_upto, settle
+from topgrove.model import BROADCAST_ROWS, check_mining, check_transactions, combinations_upto, hinted, items_of, pattern_of, scoped, settle, settle_counted
 from topgrove.operators import kernel
 from topgrove.operators.ranking import thresholds, topn_with_ties
 
-#: Classes of more transactions are split by their second item.
+#: Classes of more transactions are opened by their next item; bundles of classes hold about this many at most.
 SPLIT_ROWS = 200_000
-MAX_LOCAL_PATTERNS = 5_000_000
-#: Item tables up to this many rows are broadcast; larger ones are joined by shuffle.
-BROADCAST_ITEMS = 500_000
+#: Dictionaries of more bytes are joined by shuffle, whatever their number of items.
+BROADCAST_BYTES = 64 << 20
+#: Cells that an encoding task looks up at a time.
+CELLS = 1 << 20
 
 
-@dataclass
+@dataclass(frozen=True)
 class Encoded:
-    """items: part_id, item, id, support (id 0 is the most frequent); baskets: part_id, tid, ids (ascending)."""
+    """dictionary: item, id (0 is the most frequent of all parts); items: part_id, id, support; baskets: part_id, row, ids
+    (ascending); sizes: part_id, size.  rows, cells, most: rows of `items`, the sum and the maximum of their supports."""
 
+    spark: SparkSession
+    dictionary: DataFrame
     items: DataFrame
     baskets: DataFrame
-
-
-def item_supports(tx: DataFrame) -> DataFrame:
-    return tx.groupBy("part_id", "item").agg(F.count("*").alias("support"))
-
-
-def encode(tx: DataFrame, start: DataFrame | int = 1) -> Encoded:
-    """Number the items of each part by falling support (ties by label), dropping those below `start` (a number, or
-    part_id -> start): no pattern with such an item can reach it."""
+    sizes: DataFrame
+    parts: int
+    names: int
+    rows: int
+    cells: int
+    most: int
+
+    def starts(self, start: int) -> DataFrame:
+        return self.sizes.select("part_id", F.lit(start).cast("long").alias("start"))
+
+    def only(self, parts: DataFrame) -> Encoded:
+        """The same numbers, with some of the parts."""
+        kept = hinted(parts.select("part_id"), self.parts)
+        return replace(self, **{c: getattr(self, c).join(kept, "part_id", "left_semi") for c in ("items", "baskets", "sizes")})
+
+    def merged(self) -> Encoded:
+        """All parts as one, under the same numbers."""
+        one = F.lit("").alias("part_id")
+        items = self.items.groupBy("id").agg(F.sum("support").alias("support")).select(one, "id", "support")
+        sizes = self.sizes.groupBy().agg(F.sum("size").alias("size")).where("size is not null").select(one, "size")
+        return replace(self, items=items, baskets=self.baskets.withColumn("part_id", one), sizes=sizes, parts=1, rows=self.names, most=min(self.cells, self.parts * self.most))
+
+    def per_part(self, df: DataFrame) -> DataFrame:
+        """Marks a table of one row a part for broadcast, if parts are few."""
+        return hinted(df, self.parts)
+
+
+def encode(tx: DataFrame) -> Encoded:
+    """Baskets and numbered items of a transaction table, which is read once."""
     check_transactions(tx)
-    supports = item_supports(tx)
-    if isinstance(start, DataFrame):
-        supports = supports.join(F.broadcast(start), "part_id").where("support >= start").drop("start")
-    elif start > 1:
-        supports = supports.where(F.col("support") >= start)
-    order = Window.partitionBy("part_id").orderBy(F.desc("support"), "item")
-    items = settle(supports.withColumn("id", (F.row_number().over(order) - 1).cast("int")))
-    few = items.limit(BROADCAST_ITEMS + 1).count() <= BROADCAST_ITEMS
-    numbers = items.select("part_id", "item", "id")
-    coded = tx.join(F.broadcast(numbers) if few else numbers, ["part_id", "item"])
-    baskets = coded.groupBy("part_id", "tid").agg(F.sort_array(F.collect_set("id")).alias("ids"))
-    return Encoded(items, settle(baskets))
-
-
-def decode(found: DataFrame, items: DataFrame) -> DataFrame:
-    """(part_id, ids, support) -> (part_id, pattern, pattern_len, support)."""
-    rows = found.select("part_id", "ids", "support", F.explode("ids").alias("id")).join(items.select("part_id", "id", "item"), ["part_id", "id"])
-    named = rows.groupBy("part_id", "ids", "support").agg(F.sort_array(F.collect_list("item")).alias("names"))
-    return named.select("part_id", F.array_join("names", SEPARATOR).alias("pattern"), F.size("names").cast("int").alias("pattern_len"), "support")
-
-
-def singles(items: DataFrame) -> DataFrame:
-    return items.select("part_id", F.col("item").alias("pattern"), F.lit(1).cast("int").alias("pattern_len"), "support")
-
-
-def project_classes(coded: Encoded, start: DataFrame, split_rows: int) -> DataFrame:
-    """part_id, head, second (-1: not split), prefix: a row for each class a transaction belongs to."""
-    heavy = coded.items.where(F.col("support") > split_rows).groupBy("part_id").agg(F.max("id").alias("heavy"))
-    rows = coded.baskets.where(F.size("ids") > 1).select("part_id", "ids", F.posexplode("ids").alias("place", "head")).where("place > 0")
-    rows = rows.select("part_id", "head", F.expr("slice(ids, 1, place)").alias("prefix")).join(F.broadcast(heavy), "part_id", "left")
-    # ids fall in support, so heads up to `heavy` are the ones to split
-    whole = rows.where("heavy is null or head > heavy").select("part_id", "head", F.lit(-1).alias("second"), "prefix")
-    cut = rows.where("head <= heavy").select("part_id", "head", F.posexplode("prefix").alias("place", "second"), "prefix")
-    return whole.unionByName(cut.select("part_id", "head", "second", F.expr("slice(prefix, 1, place)").alias("prefix")))
+    spark = tx.sparkSession
+    base = settle(tx.groupBy("part_id", "tid").agg(F.collect_set("item").alias("items")).select("part_id", F.monotonically_increasing_id().alias("row"), "items"))
+    # one more, nameless item a basket: its support is the part's size
+    at = base.select("part_id", F.explode(F.array_append("items", F.lit(None).cast("string"))).alias("item"))
+    supports, seen = settle_counted(at.groupBy("part_id", "item").agg(F.count("*").alias("support")), bytes=F.sum(F.coalesce(F.octet_length("item"), F.lit(0))))
+    sizes = supports.where("item is null").select("part_id", F.col("support").alias("size"))
+    if seen["rows"] <= BROADCAST_ROWS and seen["bytes"] <= BROADCAST_BYTES:
+        return _encode_few(spark, base, supports.toArrow(), sizes)
+    named = supports.where("item is not null")
+    total = named.groupBy("item").agg(F.sum("support").alias("support")).orderBy(F.desc("support"), "item")
+    placed = settle(total.select("item", F.spark_partition_id().alias("task"), F.monotonically_increasing_id().alias("place")))
+    tasks = sorted((r["task"], r["many"]) for r in placed.groupBy("task").agg(F.count("*").alias("many")).collect())  # one a task
+    offsets, names = [], 0
+    for task, many in tasks:
+        offsets.append((task, names))
+        names += many
+    first = spark.createDataFrame(offsets, "task int, first int")
+    dictionary = settle(placed.join(F.broadcast(first), "task").select("item", (F.col("first") + F.expr("place & 8589934591")).cast("int").alias("id")))
+    items, figures = settle_counted(named.join(dictionary, "item").select("part_id", "id", "support"), cells=F.sum("support"), most=F.max("support"))
+    long = base.select("part_id", "row", F.explode("items").alias("item")).join(dictionary, "item")
+    baskets = settle(long.groupBy("part_id", "row").agg(F.sort_array(F.collect_list("id")).alias("ids")))
+    return Encoded(spark, dictionary, items, baskets, sizes, sizes.count(), names, **figures)
+
+
+def _encode_few(spark: SparkSession, base: DataFrame, supports: pa.Table, sizes: DataFrame) -> Encoded:
+    parts = pc.sum(pc.is_null(supports.column("item"))).as_py() or 0
+    named = supports.filter(pc.is_valid(supports.column("item"))).combine_chunks()
+    total = named.group_by("item").aggregate([("support", "sum")]).sort_by([("support_sum", "descending"), ("item", "ascending")])
+    names = total.column("item").combine_chunks()
+    dictionary = spark.createDataFrame(pa.table({"item": names, "id": pa.array(np.arange(len(names), dtype=np.int32))})) if len(names) else spark.createDataFrame([], "item string, id int")
+    support = named.column("support").to_numpy()
+    ids = pc.index_in(named.column("item"), value_set=names)
+    items = spark.createDataFrame(pa.table({"part_id": named.column("part_id"), "id": ids, "support": named.column("support")})) if len(names) else spark.createDataFrame([], "part_id string, id int, support long")
+    shared = spark.sparkContext.broadcast(names)
+
+    def numbered(batches: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = pa.Table.from_batches(batches).combine_chunks()
+        if not held.num_rows:
+            return
+        lists = held.column("items").chunk(0)
+        flat = pc.index_in(lists.flatten(), value_set=shared.value).to_numpy(zero_copy_only=False).astype(np.int32)
+        at = lists.offsets.to_numpy() - lists.offsets[0].as_py()
+        order = np.lexsort((flat, np.repeat(np.arange(len(lists)), np.diff(at))))
+        sorted_ = pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), pa.array(flat[order]))
+        yield from pa.table({"part_id": held.column("part_id"), "row": held.column("row"), "ids": sorted_}).to_batches()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, cells = [], 0
+        for b in batches:
+            held.append(b)
+            cells += len(b.column(2).flatten())
+            if cells > CELLS:
+                yield from numbered(held)
+                held, cells = [], 0
+        if held:
+            yield from numbered(held)
+
+    baskets = settle(base.mapInArrow(run, "part_id string, row long, ids array<int>"))
+    return Encoded(spark, dictionary, items, baskets, sizes, parts, len(names), len(support), int(support.sum()), int(support.max()) if len(support) else 0)
+
+
+def decode(found: DataFrame, coded: Encoded) -> DataFrame:
+    """Replaces the number array `ids` by pattern and pattern_len."""
+    others = [c for c in found.columns if c not in ("ids", "pattern_len")]
+    rows = found.select(*others, "ids", F.explode("ids").alias("id")).join(hinted(coded.dictionary, coded.names), "id")
+    named = rows.groupBy(*others, "ids").agg(F.collect_list("item").alias("names"))
+    columns = {c: F.col(c) for c in others} | {"pattern": pattern_of(F.col("names")).alias("pattern"), "pattern_len": F.size("names").cast("int").alias("pattern_len")}
+    order = [c for c in ("part_id", "pattern", "pattern_len", "support") if c in columns]
+    return named.select(*(columns[c] for c in order), *(columns[c] for c in others if c not in order))
+
+
+def encode_patterns(patterns: DataFrame, coded: Encoded) -> DataFrame:
+    """Replaces `pattern` by the number array `ids`; null where an item never occurs."""
+    others = [c for c in patterns.columns if c not in ("pattern", "pattern_len")]
+    rows = patterns.select(*others, "pattern", F.explode(items_of("pattern")).alias("item")).join(hinted(coded.dictionary, coded.names), "item", "left")
+    found = rows.groupBy(*others, "pattern").agg(F.sort_array(F.collect_list("id")).alias("ids"), F.count("*").alias("items"))
+    return found.select(*others, "pattern", F.when(F.size("ids") == F.col("items"), F.col("ids")).alias("ids"))
+
+
+def _open_ends(coded: Encoded) -> DataFrame:
+    """part_id, ids, place, id: each item of a basket that has more frequent ones before it."""
+    return coded.baskets.where(F.size("ids") > 1).select("part_id", "ids", F.posexplode("ids").alias("place", "id")).where("place > 0")
+
+
+def bundles(coded: Encoded, starts: DataFrame, split_rows: int, heads: tuple[int, int] | None = None) -> DataFrame:
+    """part_id, id, low, high: the bundle of each head that is not heavy, up to the last one that reaches its part's start."""
+    target = max(1_000, min(split_rows, coded.cells // (2 * coded.spark.sparkContext.defaultParallelism)))
+    reach = F.max(F.when(F.col("support") >= F.col("start"), F.col("id"))).alias("last")
+    edges = coded.items.join(coded.per_part(starts), "part_id").groupBy("part_id").agg(reach, F.max(F.when(F.col("support") > split_rows, F.col("id"))).alias("heavy"))
+    light = coded.items.join(coded.per_part(edges), "part_id").where("id <= last and id > coalesce(heavy, -1)")
+    if heads is not None:
+        light = light.where((F.col("id") >= heads[0]) & (F.col("id") < heads[1]))
+    before = F.sum("support").over(Window.partitionBy("part_id").orderBy("id")) - F.col("support")
+    dealt = light.select("part_id", "id", F.floor(before / target).alias("bundle"))
+    own = Window.partitionBy("part_id", "bundle")
+    return dealt.select("part_id", "id", F.min("id").over(own).alias("low"), F.max("id").over(own).alias("high"))
+
+
+GROUP = ("part_id", "low", "high", "root", "start")
+
+
+def class_rows(coded: Encoded, starts: DataFrame, split_rows: int, heads: tuple[int, int] | None = None) -> tuple[DataFrame, list[DataFrame]]:
+    """(rows for the kernels: GROUP and ids, no group beyond the bound; part_id, ids, support of what was counted on the way)."""
+    at = _open_ends(coded)
+    dealt = at.join(hinted(bundles(coded, starts, split_rows, heads), coded.rows), ["part_id", "id"])
+    # a basket goes to a bundle once, with all its items up to the bundle's last
+    dealt = dealt.where(F.coalesce(F.get("ids", F.col("place") + 1), F.lit(2**31 - 1)) > F.col("high"))
+    rows = dealt.select("part_id", "low", "high", F.expr("cast(array() as array<int>)").alias("root"), F.slice("ids", F.lit(1), F.col("place") + 1).alias("ids"))
+    counted: list[DataFrame] = []
+    if coded.most > split_rows:
+        heavy = coded.items.where(F.col("support") > split_rows).groupBy("part_id").agg(F.max("id").alias("heavy"))
+        known = coded.items.join(coded.per_part(heavy), "part_id").where("id <= heavy").join(coded.per_part(starts), "part_id").where("support >= start")
+        if heads is not None:
+            known = known.where((F.col("id") >= heads[0]) & (F.col("id") < heads[1]))
+        known = known.select("part_id", F.array("id").alias("root"), "support")
+        level = at.join(coded.per_part(heavy), "part_id").where("id <= heavy").select("part_id", F.array("id").alias("root"), F.expr("slice(ids, 1, place)").alias("ids"))
+        while True:
+            known, seen = settle_counted(known, most=F.max("support"))
+            if not seen["rows"]:
+                break
+            small = hinted(known.where(F.col("support") <= split_rows).select("part_id", "root"), seen["rows"])
+            rows = rows.unionByName(level.join(small, ["part_id", "root"]).where(F.size("ids") > 0).select("part_id", F.lit(-1).alias("low"), F.lit(-1).alias("high"), "root", "ids"))
+            if seen["most"] <= split_rows:
+                break
+            large = hinted(known.where(F.col("support") > split_rows).select("part_id", "root"), seen["rows"])
+            level = level.join(large, ["part_id", "root"]).select("part_id", "root", "ids", F.posexplode("ids").alias("place", "id"))
+            level = level.select("part_id", F.concat(F.array("id"), "root").alias("root"), F.expr("slice(ids, 1, place)").alias("ids"))
+            known = level.groupBy("part_id", "root").agg(F.count("*").alias("support")).join(coded.per_part(starts), "part_id").where("support >= start").drop("start")
+            counted.append(known.select("part_id", F.col("root").alias("ids"), "support"))
+    return rows.join(coded.per_part(starts), "part_id"), counted
 
 
 FOUND = "part_id string, ids array<int>, support long, evaluated long, stored long, open_bytes long"
 
 
-def mine_classes(coded: Encoded, n: int | None, min_len: int, start: DataFrame, order: str = "depth", longest: int | None = None, split_rows: int = SPLIT_ROWS, limit: int = MAX_LOCAL_PATTERNS, heads: tuple[int, int] | None = None) -> DataFrame:
-    """Patterns of two items or more, and a row of counters (ids null) for each class.
+def mine_classes(coded: Encoded, n: int | None, min_len: int, starts: DataFrame, order: str = "depth", split_rows: int = SPLIT_ROWS, heads: tuple[int, int] | None = None, rule: Any = None) -> DataFrame:
+    """Patterns of two items or more, and a row of counters (ids null) for each kernel call.
 
-    start: part_id, start.  A class keeps its own rising threshold; the union of the classes' top n holds each part's.
+    starts: part_id, start.  A kernel call keeps its own rising threshold; the union of their top n holds each part's.
+    `rule` cuts branches short, for premining.
     """
+    ratio = type(rule).__name__ == "SupportRatio"
 
     def mine(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, head, second, at_least = (k.as_py() for k in key)
-        rows = [x for b in batches for x in b.column(b.schema.get_field_index("prefix")).to_pylist()]
-        board = kernel.Board(n, min_len, at_least, limit)
-        root = (head,) if second < 0 else (head, second)
-        if len(rows) >= at_least:
-            tids, columns = (1 << len(rows)) - 1, kernel.bit_sets(rows)
-            if len(root) == 1 or board.offer(root, len(rows)):
-                if longest is None or len(root) < longest:
-                    if order == "best":
-                        kernel.mine_best_first(root, tids, columns, board)
-                    else:
-                        kernel.mine_depth_first(root, tids, columns, board, kernel.depth_limit(longest) if longest else None)
-        kept = board.kept()
-        counters = pa.RecordBatch.from_arrays([pa.array([part], pa.string()), pa.array([None], pa.list_(pa.int32())), pa.array([None], pa.int64()), pa.array([board.evaluated]), pa.array([len(board.stored)]), pa.array([board.open_bytes])], names=["part_id", "ids", "support", "evaluated", "stored", "open_bytes"])
-        yield counters
-        for a in range(0, len(kept), 50_000):
-            some = kept[a : a + 50_000]
-            none = pa.nulls(len(some), pa.int64())
-            yield pa.RecordBatch.from_arrays([pa.array([part] * len(some), pa.string()), pa.array([p for p, _ in some], pa.list_(pa.int32())), pa.array([s for _, s in some], pa.int64()), none, none, none], names=counters.schema.names)
-
-    rows = project_classes(coded, start, split_rows)
-    if heads is not None:
-        rows = rows.where((F.col("head") >= heads[0]) & (F.col("head") < heads[1]))
-    keyed = rows.join(F.broadcast(start), "part_id")
-    return keyed.groupBy("part_id", "head", "second", "start").applyInArrow(mine, FOUND)
-
-
-def start_of(tx_items: DataFrame, start: int) -> DataFrame:
-    return tx_items.select("part_id").distinct().withColumn("start", F.lit(start).cast("long"))
-
-
-def mine_parts(tx: DataFrame, n: int | None, min_len: int = 2, start: int = 1, starts: DataFrame | None = None, premine: Any = None, order: str = "depth", waves: int = 1, split_rows: int = SPLIT_ROWS) -> DataFrame:
-    """part_id, pattern, pattern_len, support: each part's tie-inclusive top n (n None: all patterns from `start`).
-
-    `starts` gives a start for each part; `premine` raises them by a cheap first run.  `waves` > 1 mines classes in that
-    many rounds of falling head support, each starting from the n-th support found so far.
+        part, low, high, root, at_least = (k.as_py() for k in key)
+        lists = [b.column(b.schema.get_field_index("ids")) for b in batches]
+        size = np.concatenate([pc.list_value_length(x).to_numpy() for x in lists])
+        flat = np.concatenate([x.flatten().to_numpy() for x in lists])
+        at = np.concatenate([[0], np.cumsum(size)])
+        baskets = kernel.Baskets(flat, at[:-1])
+        board = kernel.Board(n, min_len, at_least, ranks=[] if rule is not None else None)
+        stop = None
+        if rule is not None:
+            stop = rule.stop({int(i): int(c) for i, c in zip(*np.unique(flat, return_counts=True), strict=True)} if ratio else None)
+        if root:
+            # ids ascend, so the root's first item is its most frequent
+            found = kernel.mine_class(tuple(reversed(root)), baskets, at[:-1], at[1:], board, order, stop) if len(size) >= at_least else ()
+        else:
+            found = kernel.mine_heads(baskets, low, high, board, order, stop)
+        for chunk in found:
+            yield batch_of(part, chunk)
+        last = board.drain()
+        if last:
+            yield batch_of(part, last)
+        none = pa.nulls(1, pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array([part], pa.string()), pa.nulls(1, pa.list_(pa.int32())), none, pa.array([board.evaluated]), pa.array([board.accepted]), pa.array([board.open_bytes])], names=["part_id", "ids", "support", "evaluated", "stored", "open_bytes"])
+
+    def batch_of(part: str, some: list[kernel.Pattern]) -> pa.RecordBatch:
+        none = pa.nulls(len(some), pa.int64())
+        ids = pa.array([p[::-1] for p, _ in some], pa.list_(pa.int32()))
+        return pa.RecordBatch.from_arrays([pa.array([part] * len(some), pa.string()), ids, pa.array([s for _, s in some], pa.int64()), none, none, none], names=["part_id", "ids", "support", "evaluated", "stored", "open_bytes"])
+
+    rows, counted = class_rows(coded, starts, split_rows, heads)
+    out = rows.groupBy(*GROUP).applyInArrow(mine, FOUND)
+    for c in counted:
+        out = out.unionByName(c, allowMissingColumns=True)
+    return out
+
+
+def mine_coded(coded: Encoded, n: int | None, min_len: int, starts: DataFrame, premine: Any = None, order: str = "depth", waves: int = 1, split_rows: int = SPLIT_ROWS, strict_singles: bool = False) -> DataFrame:
+    """part_id, ids, pattern_len, support: each part's tie-inclusive top n (n None: all patterns from `starts`).
+
+    `premine` raises the starts by a cheap first run.  `waves` > 1 mines classes in that many rounds of falling head support,
+    each starting from the n-th support found so far.
     """
     from topgrove.operators import premine as p
 
-    check_mining(n, min_len, start)
-    if starts is None:
-        starts = tx.select("part_id").distinct().withColumn("start", F.lit(start).cast("long"))
-    starts = settle(starts)
-    coded = encode(tx, starts)
     if premine is not None and n is not None:
         starts = settle(p.lower_bounds(coded, n, min_len, starts, premine))
     if waves > 1 and n is not None:
         found = _waves(coded, n, min_len, starts, order, waves, split_rows)
     else:
-        found = mine_classes(coded, n, min_len, starts, order, split_rows=split_rows)
+        found = mine_classes(coded, n, min_len, starts, order, split_rows)
     patterns = found.where("ids is not null").select("part_id", "ids", "support")
-    alone = coded.items.select("part_id", F.array("id").alias("ids"), "support").join(F.broadcast(starts), "part_id").where("support >= start").drop("start")
-    every = settle(patterns.unionByName(alone)).withColumn("pattern_len", F.size("ids"))
-    if n is not None:
-        every = topn_with_ties(every, n, min_len, ["part_id"])
-    return decode(every, coded.items)
+    alone = coded.items.select("part_id", F.array("id").alias("ids"), "support").join(coded.per_part(starts), "part_id").where("support >= start").drop("start")
+    every = patterns.unionByName(alone).select("part_id", "ids", F.size("ids").cast("int").alias("pattern_len"), "support")
+    return every if n is None else topn_with_ties(settle(every), n, min_len, ["part_id"], strict_singles, coded.parts)
 
 
 def _waves(coded: Encoded, n: int, min_len: int, starts: DataFrame, order: str, waves: int, split_rows: int) -> DataFrame:
-    last = coded.items.agg(F.max("id")).first()[0] or 0
-    cuts = sorted({0, *(round((last + 1) * (k / waves) ** 2) for k in range(1, waves)), last + 1})
+    cuts = sorted({0, *(round(coded.names * (k / waves) ** 2) for k in range(1, waves)), coded.names})
     found = None
     for a, b in zip(cuts, cuts[1:], strict=False):
-        fresh = settle(mine_classes(coded, n, min_len, starts, order, split_rows=split_rows, heads=(a, b)))
+        fresh = settle(mine_classes(coded, n, min_len, starts, order, split_rows, heads=(a, b)))
         found = fresh if found is None else found.unionByName(fresh)
         nth = thresholds(found.where("ids is not null").withColumn("pattern_len", F.size("ids")), n, min_len, ["part_id"])
-        starts = settle(starts.join(nth, "part_id", "left").select("part_id", F.greatest("start", F.coalesce("nth", "start")).alias("start")))
-    return found
+        starts = settle(starts.join(coded.per_part(nth), "part_id", "left").select("part_id", F.greatest("start", F.coalesce("nth", "start")).alias("start")))
+    return found if found is not None else mine_classes(coded, n, min_len, starts, order, split_rows)
 
 
 # -- central miners -------------------------------------------------------------------------------------------------
 
 
-def _central(tx: DataFrame) -> DataFrame:
-    return tx.withColumn("part_id", F.lit("")).distinct()
+def central(tx: DataFrame) -> DataFrame:
+    """The union of all parts."""
+    check_transactions(tx)
+    return tx.withColumn("part_id", F.lit(""))
 
 
-def _plain(found: DataFrame) -> DataFrame:
-    return found.select("pattern", "pattern_len", "support")
+def _central_run(tx: DataFrame, n: int | None, min_len: int, start: int = 1, **options: Any) -> DataFrame:
+    check_mining(n, min_len, start)
+    coded = encode(central(tx))
+    found = mine_coded(coded, n, min_len, coded.starts(start), **options)
+    return decode(found, coded).select("pattern", "pattern_len", "support")
 
 
-def dfs_topn(tx: DataFrame, n: int, min_len: int = 2, start: int = 1, waves: int = 1, split_rows: int = SPLIT_ROWS) -> DataFrame:
-    """Top-n depth-first mining with a threshold that rises inside each class."""
-    return _plain(mine_parts(_central(tx), n, min_len, start, waves=waves, split_rows=split_rows))
+@scoped
+def dfs_topn(tx: DataFrame, n: int, min_len: int = 2, start: int = 1, waves: int = 1, split_rows: int = SPLIT_ROWS, strict_singles: bool = False) -> DataFrame:
+    """Top-n depth-first mining with a threshold that rises inside each bundle of classes."""
+    return _central_run(tx, n, min_len, start, waves=waves, split_rows=split_rows, strict_singles=strict_singles)
 
 
+@scoped
 def boundfirst_topn(tx: DataFrame, n: int, min_len: int = 2, premine: Any = None) -> DataFrame:
     """A cheap premining run gives a lower bound of the n-th support, from which the exact run starts."""
     from topgrove.operators.premine import DepthLimit
 
-    return _plain(mine_parts(_central(tx), n, min_len, premine=premine or DepthLimit(2)))
+    return _central_run(tx, n, min_len, premine=premine or DepthLimit(2))
 
 
+@scoped
 def bestfirst_topn(tx: DataFrame, n: int, min_len: int = 2) -> DataFrame:
     """Expands the most frequent open node first, within each class."""
-    return _plain(mine_parts(_central(tx), n, min_len, order="best"))
+    return _central_run(tx, n, min_len, order="best")
 
 
+@scoped
 def eclat(tx: DataFrame, min_abs: int) -> DataFrame:
     """All patterns with a support of `min_abs` or more."""
-    return _plain(mine_parts(_central(tx), None, 1, min_abs))
+    return _central_run(tx, None, 1, min_abs)
+
+
+@scoped
+def search_effort(tx: DataFrame, n: int, min_len: int = 2) -> DataFrame:
+    """order, evaluated, stored, open_bytes: what depth-first and best-first runs evaluate and hold (bytes of transactions
+    that open nodes keep, of the kernel call that holds most)."""
+    coded = encode(central(tx))
+    out = None
+    for order in ("depth", "best"):
+        found = mine_classes(coded, n, min_len, coded.starts(1), order).where("ids is null")
+        row = found.agg(F.sum("evaluated").alias("evaluated"), F.sum("stored").alias("stored"), F.max("open_bytes").alias("open_bytes")).select(F.lit(order).alias("order"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
+@scoped
 def sequential_counts(tx: DataFrame, n: int, min_len: int = 2, rules: dict[str, Any] | None = None, max_rows: int = 5_000_000) -> DataFrame:
     """method, premine_lb, nth, evaluated, stored, final: the node counts of one-threshold sequential runs, in one task.
 
@@ -199,8 +343,8 @@ def sequential_counts(tx: DataFrame, n: int, min_len: int = 2, rules: dict[str,
     """
     from topgrove.operators.premine import sequential_bound
 
-    coded = encode(_central(tx))
-    if coded.baskets.agg(F.sum(F.size("ids"))).first()[0] > max_rows:
+    coded = encode(central(tx))
+    if coded.cells > max_rows:
         raise ValueError(f"a sequential run takes {max_rows} rows at most")
     rules = rules if rules is not None else {"basic": None}
     sizes = [r["support"] for r in coded.items.orderBy("id").select("support").collect()]  # bounded by max_rows
@@ -212,7 +356,7 @@ def sequential_counts(tx: DataFrame, n: int, min_len: int = 2, rules: dict[str,
             lb, spent = (1, 0) if rule is None else sequential_bound(baskets, sizes, n, min_len, rule)
             board = kernel.mine_whole(baskets, sizes, n, min_len, lb)
             nth = min(board.counted) if len(board.counted) == n else None
-            out.append((name, lb, nth, board.evaluated + spent, spent, len(board.stored), len(board.kept())))
+            out.append((name, lb, nth, board.evaluated + spent, spent, board.accepted, len(board.kept())))
         kinds = (pa.string(), *[pa.int64()] * 6)
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=["method", "premine_lb", "nth", "evaluated", "premine_evaluated", "stored", "final"])
 

@@ -6,52 +6,71 @@ below.  A run that finds fewer than n patterns leaves the start as it was.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from dataclasses import dataclass
 
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from topgrove.model import scoped, settle
 from topgrove.operators import kernel
 from topgrove.operators.ranking import thresholds
 
 
 @dataclass(frozen=True)
 class DepthLimit:
-    """Patterns of at most `length` items ("auto": the least length that can hold n patterns, 3 at most)."""
+    """Patterns of at most `length` items ("auto": the least length that can hold n patterns, 3 at most).
+
+    A repetition at the same depth counts the same patterns, so each of the `rounds` looks one item deeper than the one
+    before, from the bound that this one gave.
+    """
 
     length: int | str = 2
     rounds: int = 1
 
+    def stop(self, supports: dict[int, int] | None) -> kernel.Stop:
+        return kernel.depth_limit(self.length)
+
 
 @dataclass(frozen=True)
 class SupportRatio:
     share: float = 0.20
     rounds: int = 1
 
+    def stop(self, supports: dict[int, int]) -> kernel.Stop:
+        return kernel.support_ratio(self.share, supports)
+
 
 @dataclass(frozen=True)
 class RankFraction:
     share: float = 0.40
     rounds: int = 1
 
+    def stop(self, supports: dict[int, int] | None) -> kernel.Stop:
+        return kernel.rank_fraction(self.share)
 
-def _raised(starts: DataFrame, counted: DataFrame, n: int, min_len: int) -> DataFrame:
+
+def _raised(coded, starts: DataFrame, counted: DataFrame, n: int, min_len: int) -> DataFrame:
     nth = thresholds(counted, n, min_len, ["part_id"])
-    return starts.join(nth, "part_id", "left").select("part_id", F.greatest("start", F.coalesce("nth", "start")).cast("long").alias("start"))
+    return starts.join(coded.per_part(nth), "part_id", "left").select("part_id", F.greatest("start", F.coalesce("nth", "start")).cast("long").alias("start"))
+
 
+def _within_reach(coded, starts: DataFrame) -> DataFrame:
+    """part_id, ids: baskets without the items that stand behind the last one to reach its part's start."""
+    last = coded.items.join(coded.per_part(starts), "part_id").where("support >= start").groupBy("part_id").agg(F.max("id").alias("last"))
+    rows = coded.baskets.join(coded.per_part(last), "part_id")
+    return rows.select("part_id", F.expr("if(element_at(ids, -1) > last, filter(ids, x -> x <= last), ids)").alias("ids"))
 
-def pair_supports(coded) -> DataFrame:
+
+def pair_supports(coded, starts: DataFrame) -> DataFrame:
     """Exact supports of all pairs, by array slices of sorted baskets: one shuffle, combined on the map side."""
-    at = coded.baskets.where(F.size("ids") > 1).select("part_id", "ids", F.posexplode("ids").alias("place", "b")).where("place > 0")
+    at = _within_reach(coded, starts).where(F.size("ids") > 1).select("part_id", "ids", F.posexplode("ids").alias("place", "b")).where("place > 0")
     pairs = at.select("part_id", "b", F.explode(F.expr("slice(ids, 1, place)")).alias("a"))
     return pairs.groupBy("part_id", "a", "b").agg(F.count("*").alias("support"))
 
 
-def triple_supports(coded, pairs: DataFrame) -> DataFrame:
+def triple_supports(coded, pairs: DataFrame, starts: DataFrame) -> DataFrame:
     """Supports of triples all of whose pairs survived; baskets are joined to surviving pairs by their less frequent two."""
-    at = coded.baskets.where(F.size("ids") > 2).select("part_id", "ids", F.posexplode("ids").alias("place", "c")).where("place > 1")
+    at = _within_reach(coded, starts).where(F.size("ids") > 2).select("part_id", "ids", F.posexplode("ids").alias("place", "c")).where("place > 1")
     at = at.select("part_id", "c", F.expr("slice(ids, 1, place)").alias("rest"))
     two = at.select("part_id", "c", "rest", F.posexplode("rest").alias("place", "b")).where("place > 0")
     good = pairs.select("part_id", F.col("a").alias("b"), F.col("b").alias("c"))
@@ -65,61 +84,48 @@ def lower_bounds(coded, n: int, min_len: int, starts: DataFrame, rule) -> DataFr
     from topgrove.operators.mining import mine_classes, smallest_depth
 
     if isinstance(rule, DepthLimit):
-        length = rule.length
-        if length == "auto":
-            length = smallest_depth(coded.items.groupBy("part_id").count().agg(F.max("count")).first()[0] or 0, n)
-        counted = coded.items.select("part_id", F.lit(1).alias("pattern_len"), "support")
-        if length >= 2:
-            pairs = pair_supports(coded)
-            counted = counted.unionByName(pairs.select("part_id", F.lit(2).alias("pattern_len"), "support"))
-            if length >= 3:
-                starts = _raised(starts, counted, n, min_len)  # pairs first: their bound thins out the triples
-                kept = pairs.join(F.broadcast(starts), "part_id").where("support >= start")
-                counted = counted.unionByName(triple_supports(coded, kept).select("part_id", F.lit(3).alias("pattern_len"), "support"))
-            if length >= 4:
-                deep = mine_classes(coded, n, min_len, starts, longest=length).where("ids is not null")
-                counted = deep.select("part_id", F.size("ids").alias("pattern_len"), "support")
-        return _raised(starts, counted, n, min_len)
-    for _ in range(rule.rounds):  # the two dynamic rules cut classes on their own
-        counted = _rule_classes(coded, n, min_len, starts, rule)
-        starts = _raised(starts, counted, n, min_len)
+        length = rule.length if rule.length != "auto" else smallest_depth(coded.names, n)
+        for depth in range(length, length + rule.rounds):
+            if depth > length:
+                starts = settle(starts)
+            starts = _depth_bound(coded, n, min_len, starts, depth)
+        return starts
+    alone = coded.items.select("part_id", F.lit(1).alias("pattern_len"), "support")
+    for turn in range(rule.rounds):  # the two dynamic rules cut classes on their own
+        if turn:
+            starts = settle(starts)
+        found = mine_classes(coded, n, min_len, starts, rule=rule).where("ids is not null")
+        starts = _raised(coded, starts, found.select("part_id", F.size("ids").alias("pattern_len"), "support").unionByName(alone), n, min_len)
     return starts
 
 
-def _rule_classes(coded, n: int, min_len: int, starts: DataFrame, rule) -> DataFrame:
-    from topgrove.operators.mining import SPLIT_ROWS, project_classes
-
-    following = coded.items.select("part_id", (F.col("id") - 1).alias("head"), F.col("support").alias("next_support"))
-
-    def mine(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        part, head, second, start, following_support = (k.as_py() for k in key)
-        rows = [x for b in batches for x in b.column(b.schema.get_field_index("prefix")).to_pylist()]
-        board = kernel.Board(n, min_len, start, 10**7, ranks=[])
-        root = (head,) if second < 0 else (head, second)
-        if isinstance(rule, SupportRatio):
-            stop = lambda pattern, support, board: len(pattern) >= 2 and support <= rule.share * (following_support or 0)
-        else:
-            stop = kernel.rank_fraction(rule.share)
-        if len(rows) >= start and (len(root) == 1 or board.offer(root, len(rows)) and not stop(root, len(rows), board)):
-            kernel.mine_depth_first(root, (1 << len(rows)) - 1, kernel.bit_sets(rows), board, stop)
-        kept = board.kept()
-        yield pa.RecordBatch.from_arrays([pa.array([part] * len(kept), pa.string()), pa.array([len(p) for p, _ in kept], pa.int32()), pa.array([s for _, s in kept], pa.int64())], names=["part_id", "pattern_len", "support"])
+def _depth_bound(coded, n: int, min_len: int, starts: DataFrame, length: int) -> DataFrame:
+    from topgrove.operators.mining import mine_classes
 
-    rows = project_classes(coded, starts, SPLIT_ROWS).join(F.broadcast(starts), "part_id").join(following, ["part_id", "head"], "left")
-    found = rows.groupBy("part_id", "head", "second", "start", "next_support").applyInArrow(mine, "part_id string, pattern_len int, support long")
-    return found.unionByName(coded.items.select("part_id", F.lit(1).alias("pattern_len"), "support"))
+    counted = coded.items.select("part_id", F.lit(1).alias("pattern_len"), "support")
+    if length >= 2:
+        pairs = pair_supports(coded, starts)
+        if length >= 3:
+            pairs = settle(pairs)  # read again for the triples
+        counted = counted.unionByName(pairs.select("part_id", F.lit(2).alias("pattern_len"), "support"))
+        if length >= 3:
+            starts = settle(_raised(coded, starts, counted, n, min_len))  # pairs first: their bound thins out the triples
+            kept = pairs.join(coded.per_part(starts), "part_id").where("support >= start")
+            counted = counted.unionByName(triple_supports(coded, kept, starts).select("part_id", F.lit(3).alias("pattern_len"), "support"))
+        if length >= 4:
+            deep = mine_classes(coded, n, min_len, starts, rule=DepthLimit(length)).where("ids is not null")
+            counted = deep.select("part_id", F.size("ids").alias("pattern_len"), "support")
+    return _raised(coded, starts, counted, n, min_len)
 
 
 def sequential_bound(baskets: list[list[int]], supports: list[int], n: int, min_len: int, rule) -> tuple[int, int]:
     """(lower bound, nodes evaluated) of a sequential premining run."""
     lb, spent = 1, 0
-    for _ in range(rule.rounds):
+    for turn in range(rule.rounds):
         if isinstance(rule, DepthLimit):
-            stop = kernel.depth_limit(rule.length)
-        elif isinstance(rule, SupportRatio):
-            stop = kernel.support_ratio(rule.share, supports)
+            stop = kernel.depth_limit(rule.length + turn)
         else:
-            stop = kernel.rank_fraction(rule.share)
+            stop = rule.stop(dict(enumerate(supports)))
         board = kernel.mine_whole(baskets, supports, n, min_len, lb, stop)
         spent += board.evaluated
         if len(board.counted) == n:
@@ -127,11 +133,10 @@ def sequential_bound(baskets: list[list[int]], supports: list[int], n: int, min_
     return lb, spent
 
 
+@scoped
 def premine_lb(tx: DataFrame, n: int, min_len: int = 2, rule=None) -> DataFrame:
     """part_id, start: what premining gives, for measuring."""
-    from topgrove.model import settle
     from topgrove.operators.mining import encode
 
     coded = encode(tx)
-    starts = settle(tx.select("part_id").distinct().withColumn("start", F.lit(1).cast("long")))
-    return lower_bounds(coded, n, min_len, starts, rule or DepthLimit(2))
+    return lower_bounds(coded, n, min_len, settle(coded.starts(1)), rule or DepthLimit(2))

@@ -1,6 +1,7 @@
-"""Exact supports of given patterns: three plans for the same counts.
+"""Exact supports of given patterns: three plans for the same counts, all over encoded baskets.
 
-candidates: part_id, pattern (items joined by SEPARATOR); the result adds support for those that occur.
+candidates: ids (ascending numbers; the last is the rarest item) and seen, the parts in which the support is known already and
+is not counted again; the result is ids, part_id, support of those that occur elsewhere.
 """
 
 from __future__ import annotations
@@ -8,68 +9,64 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from topgrove.model import SEPARATOR
-from topgrove.sources.baskets import to_baskets
+from topgrove.model import hinted, scoped, settle_counted
+from topgrove.operators.mining import Encoded, encode, encode_patterns
 
-#: Candidate tables up to this many rows are broadcast; larger ones are joined by shuffle.
+#: Candidates are broadcast in blocks of about this many.
 BROADCAST_CANDIDATES = 200_000
 
 
-def _items(candidates: DataFrame) -> DataFrame:
-    return candidates.select("part_id", "pattern", F.split("pattern", r"\|").alias("items"))
+def by_rarest_item(coded: Encoded, candidates: DataFrame, many: int) -> DataFrame:
+    """Each candidate looks only at the transactions of its rarest item; candidates go out in blocks, so no basket moves."""
+    probe = candidates.select(F.col("ids").alias("wanted"), "seen", F.element_at("ids", -1).alias("id"))
+    at = coded.baskets.select("part_id", "ids", F.explode("ids").alias("id"))
+    blocks = max(1, -(-many // BROADCAST_CANDIDATES))
+    out = None
+    for k in range(blocks):
+        some = probe if blocks == 1 else probe.where(F.pmod(F.xxhash64("wanted"), F.lit(blocks)) == k)
+        hits = at.join(F.broadcast(some), "id").where(~F.array_contains("seen", F.col("part_id")) & (F.size(F.array_except("wanted", "ids")) == 0))
+        found = hits.groupBy(F.col("wanted").alias("ids"), "part_id").agg(F.count("*").alias("support"))
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
-def by_rarest_item(tx: DataFrame, candidates: DataFrame) -> DataFrame:
-    """Each candidate looks only at the transactions of its rarest item in that part."""
-    supports = tx.groupBy("part_id", "item").agg(F.count("*").alias("n"))
-    known = _items(candidates)
-    places = known.select("part_id", "pattern", F.explode("items").alias("item")).join(supports, ["part_id", "item"], "left")
-    rarest = places.groupBy("part_id", "pattern").agg(F.min(F.struct(F.coalesce("n", F.lit(0)).alias("n"), "item")).alias("low"))
-    probe = rarest.where("low.n > 0").select("part_id", "pattern", F.col("low.item").alias("item"), F.split("pattern", r"\|").alias("wanted"))
-    few = probe.limit(BROADCAST_CANDIDATES + 1).count() <= BROADCAST_CANDIDATES
-    baskets = to_baskets(tx).select("part_id", "items", F.explode("items").alias("item"))
-    hits = baskets.join(F.broadcast(probe) if few else probe, ["part_id", "item"]).where(F.size(F.array_except("wanted", "items")) == 0)
-    return hits.groupBy("part_id", "pattern").agg(F.count("*").alias("support"))
-
-
-def by_division(tx: DataFrame, candidates: DataFrame) -> DataFrame:
+def by_division(coded: Encoded, candidates: DataFrame, many: int) -> DataFrame:
     """Relational division: transactions that have all items of a candidate."""
-    known = _items(candidates)
-    wanted = known.select("part_id", "pattern", F.size("items").alias("needed"), F.explode("items").alias("item"))
-    met = wanted.join(tx, ["part_id", "item"]).groupBy("part_id", "pattern", "needed", "tid").agg(F.count("*").alias("has"))
-    return met.where("has = needed").groupBy("part_id", "pattern").agg(F.count("*").alias("support"))
+    wanted = candidates.select(F.col("ids").alias("wanted"), "seen", F.explode("ids").alias("id"))
+    at = coded.baskets.select("part_id", "row", F.explode("ids").alias("id"))
+    met = at.join(hinted(wanted, many), "id").where(~F.array_contains("seen", F.col("part_id")))
+    whole = met.groupBy("wanted", "part_id", "row").agg(F.count("*").alias("has")).where("has = size(wanted)")
+    return whole.groupBy(F.col("wanted").alias("ids"), "part_id").agg(F.count("*").alias("support"))
 
 
-def by_bitmap(tx: DataFrame, candidates: DataFrame) -> DataFrame:
+def by_bitmap(coded: Encoded, candidates: DataFrame, many: int) -> DataFrame:
     """Bit maps of transactions per item and bucket, intersected per candidate."""
-    place = tx.withColumn("bucket", F.bitmap_bucket_number("tid")).withColumn("bit", F.bitmap_bit_position("tid"))
-    maps = place.groupBy("part_id", "item", "bucket").agg(F.bitmap_construct_agg("bit").alias("bits"))
-    known = _items(candidates)
-    wanted = known.select("part_id", "pattern", F.size("items").alias("needed"), F.explode("items").alias("item"))
-    met = wanted.join(maps, ["part_id", "item"]).groupBy("part_id", "pattern", "needed", "bucket")
-    both = met.agg(F.count("*").alias("has"), F.expr("bitmap_and_agg(bits)").alias("bits")).where("has = needed")
-    return both.groupBy("part_id", "pattern").agg(F.sum(F.bitmap_count("bits")).alias("support")).where("support > 0")
+    place = coded.baskets.select("part_id", F.bitmap_bucket_number("row").alias("bucket"), F.bitmap_bit_position("row").alias("bit"), F.explode("ids").alias("id"))
+    maps = place.groupBy("part_id", "id", "bucket").agg(F.bitmap_construct_agg("bit").alias("bits"))
+    wanted = candidates.select(F.col("ids").alias("wanted"), "seen", F.explode("ids").alias("id"))
+    met = maps.join(hinted(wanted, many), "id").where(~F.array_contains("seen", F.col("part_id"))).groupBy("wanted", "part_id", "bucket")
+    both = met.agg(F.count("*").alias("has"), F.expr("bitmap_and_agg(bits)").alias("bits")).where("has = size(wanted)")
+    return both.groupBy(F.col("wanted").alias("ids"), "part_id").agg(F.sum(F.bitmap_count("bits")).alias("support")).where("support > 0")
 
 
 PLANS = {"rarest": by_rarest_item, "division": by_division, "bitmap": by_bitmap}
 
 
-def support_of(tx: DataFrame, candidates: DataFrame, plan: str = "rarest", by_part: bool = True) -> DataFrame:
-    """Supports of `candidates` (pattern, or part_id and pattern) with 0 for those that never occur."""
+def check_plan(plan: str) -> None:
     if plan not in PLANS:
         raise ValueError(f"plan must be one of {sorted(PLANS)}")
-    if not by_part:
-        tx = tx.withColumn("part_id", F.lit("")).distinct()
-    if "part_id" not in candidates.columns or not by_part:
-        parts = tx.select("part_id").distinct()
-        candidates = candidates.select("pattern").distinct().crossJoin(F.broadcast(parts))
-    counted = PLANS[plan](tx, candidates)
-    out = candidates.select("part_id", "pattern").join(counted, ["part_id", "pattern"], "left").withColumn("support", F.coalesce("support", F.lit(0)).cast("long"))
-    return out if by_part else out.drop("part_id")
 
 
-def length_of() -> F.Column:
-    return F.size(F.split("pattern", r"\|")).cast("int")
-
-
-__all__ = ["PLANS", "SEPARATOR", "by_bitmap", "by_division", "by_rarest_item", "length_of", "support_of"]
+@scoped
+def support_of(tx: DataFrame, candidates: DataFrame, plan: str = "rarest", by_part: bool = True) -> DataFrame:
+    """Supports of `candidates` (pattern) in each part, or in all, with 0 for those that never occur."""
+    check_plan(plan)
+    coded = encode(tx)
+    known, seen = settle_counted(encode_patterns(candidates.select("pattern").distinct(), coded))
+    asked = known.where("ids is not null").select("ids", F.array().cast("array<string>").alias("seen"))
+    counted = PLANS[plan](coded, asked, seen["rows"])
+    if not by_part:
+        counted, wanted = counted.groupBy("ids").agg(F.sum("support").alias("support")), known
+        return wanted.join(counted, "ids", "left").select("pattern", F.coalesce("support", F.lit(0)).cast("long").alias("support"))
+    wanted = known.crossJoin(coded.per_part(coded.sizes.select("part_id")))  # the result has a row for each of these
+    return wanted.join(counted, ["ids", "part_id"], "left").select("part_id", "pattern", F.coalesce("support", F.lit(0)).cast("long").alias("support"))

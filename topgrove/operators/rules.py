@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from topgrove.model import SEPARATOR
+from topgrove.model import items_of, pattern_of
 
 
 def rules(patterns: DataFrame, transactions: int, min_confidence: float = 0.0, single: bool = True) -> DataFrame:
@@ -13,7 +13,7 @@ def rules(patterns: DataFrame, transactions: int, min_confidence: float = 0.0, s
 
     `patterns` must hold every subset of its patterns.  `single`: one item on the right; else any split.
     """
-    items = patterns.where("pattern_len > 1").withColumn("ids", F.split("pattern", r"\|"))
+    items = patterns.where("pattern_len > 1").withColumn("ids", items_of("pattern"))
     if single:
         sides = F.transform(F.sequence(F.lit(0), F.size("ids") - 1), lambda i: F.struct(F.filter("ids", lambda x, j: j != i).alias("left"), F.array(F.get("ids", i)).alias("right")))
         rows = items.select("support", F.explode(sides).alias("s"))
@@ -21,7 +21,7 @@ def rules(patterns: DataFrame, transactions: int, min_confidence: float = 0.0, s
         rows = items.select("ids", "support", F.explode(F.expr("sequence(1, shiftleft(1, size(ids)) - 2)")).alias("m"))
         side = lambda bit: F.expr(f"filter(ids, (x, j) -> (shiftright(m, j) & 1) = {bit})").alias("left" if bit else "right")
         rows = rows.select("support", F.struct(side(1), side(0)).alias("s"))
-    named = rows.select("support", F.array_join("s.left", SEPARATOR).alias("antecedent"), F.array_join("s.right", SEPARATOR).alias("consequent"))
+    named = rows.select("support", pattern_of(F.col("s.left")).alias("antecedent"), pattern_of(F.col("s.right")).alias("consequent"))
     left = patterns.select(F.col("pattern").alias("antecedent"), F.col("support").alias("a"))
     right = patterns.select(F.col("pattern").alias("consequent"), F.col("support").alias("c"))
     joined = named.join(left, "antecedent").join(right, "consequent")

@@ -11,7 +11,9 @@ VIEWS = {
     "order_brand": "select distinct l_orderkey as tid, p_brand as item from lineitem join part on l_partkey = p_partkey",
     "order_type": "select distinct l_orderkey as tid, p_type as item from lineitem join part on l_partkey = p_partkey",
     "cust_brand": "select distinct o_custkey as tid, p_brand as item from lineitem join part on l_partkey = p_partkey join orders on l_orderkey = o_orderkey",
-    "user_day": "select distinct user_id * 100 + day(ts) as tid, event_type as item from events where event_type is not null",
+    "user_day": "select distinct user_id || '/' || cast(ts as date) as tid, event_type as item from events where event_type is not null",
+    "line_attr": """select distinct tid, item from (select l_orderkey || '/' || l_linenumber as tid, unnest(['b=' || p_brand, 't=' || p_type, 'f=' || l_returnflag, 's=' || l_linestatus,
+      'q=' || cast(cast(floor(l_quantity) as integer) as varchar)]) as item from lineitem join part on l_partkey = p_partkey)""",
 }
 
 
@@ -66,24 +68,30 @@ def frequent(view: str, min_abs: int, max_len: int | None = None) -> str:
     return f"{enum(view, max_len=max_len)}, {COUNTS} select pattern, cast(pattern_len as integer) as pattern_len, cast(support as bigint) as support from counts where support >= {min_abs}"
 
 
+def strict_topn(view: str, n: int, min_len: int = 2) -> str:
+    return f"""{enum(view)}, {COUNTS}, nth as (select coalesce((select support from counts where pattern_len >= {min_len} order by support desc limit 1 offset {n - 1}), 0) as nth)
+    select pattern, cast(pattern_len as integer) as pattern_len, cast(support as bigint) as support from counts, nth where support > nth or (pattern_len >= {min_len} and support = nth)"""
+
+
 def premine_lb(view: str, n: int, length: int, min_len: int = 2) -> str:
     return f"""{enum(view, max_len=length)}, {COUNTS}
     select '' as part_id, cast(coalesce((select support from counts where pattern_len between {min_len} and {length} order by support desc limit 1 offset {n - 1}), 1) as bigint) as start"""
 
 
-def local_ctes(view: str, split: str, n: int, min_len: int = 2, floor: int = 1) -> str:
+def local_ctes(view: str, split: str, n: int, min_len: int = 2, floor: int = 1, max_len: int | None = None, min_rows: int = 0) -> str:
     """CTEs loc (all local supports from floor), edges (part_id, nth), local (local top n), sizes."""
-    return f"""{enum(view, split)}, {COUNTS},
+    skipped = f"case when s.size < {min_rows} then s.size + 1 else " if min_rows else ""
+    return f"""{enum(view, split, max_len)}, {COUNTS},
     loc as (select part_id, pattern, pattern_len, count(*) as support from subs group by 1, 2, 3 having count(*) >= {floor}),
     placed as (select *, row_number() over (partition by part_id order by support desc) as place from loc where pattern_len >= {min_len}),
     sizes as (select part_id, count(distinct tid) as size from tx group by 1),
-    edges as (select s.part_id, s.size, p.support as nth, greatest(coalesce(p.support, {floor}), {floor}) as edge from sizes s left join placed p on p.part_id = s.part_id and p.place = {n}),
-    local as (select l.* from loc l join edges e using (part_id) where l.support >= coalesce(e.nth, 0)),
+    edges as (select s.part_id, s.size, p.support as nth, {skipped}greatest(coalesce(p.support, {floor}), {floor}){" end" if min_rows else ""} as edge from sizes s left join placed p on p.part_id = s.part_id and p.place = {n}),
+    local as (select l.* from loc l join edges e using (part_id) where l.support >= coalesce(e.nth, 0) and e.size >= {min_rows}),
     bound as (select cast(sum(edge - 1) as bigint) as miss_bound from edges)"""
 
 
-def guarded(view: str, split: str, n: int, min_len: int = 2, floor: int = 1, fetch: int | None = None) -> str:
-    return f"""{local_ctes(view, split, fetch or n, min_len, floor)},
+def guarded(view: str, split: str, n: int, min_len: int = 2, floor: int = 1, fetch: int | None = None, max_len: int | None = None, min_rows: int = 0) -> str:
+    return f"""{local_ctes(view, split, fetch or n, min_len, floor, max_len, min_rows)},
     merged as (select c.pattern, c.pattern_len, c.support, count(distinct l.part_id) as parts_seen from counts c join local l on l.pattern = c.pattern group by 1, 2, 3),
     {top_of("merged", n, min_len, ", cast(rank() over (order by support desc) as integer) as rank, support > (select miss_bound from bound) as guaranteed, (select miss_bound from bound) as miss_bound, cast(parts_seen as integer) as parts_seen")}"""
 
@@ -98,8 +106,25 @@ def bounds(view: str, split: str, n: int, min_len: int = 2, floor: int = 1) -> s
     select part_id, cast(size as bigint) as size, cast(edge as bigint) as edge, cast(edge - 1 as bigint) as share from edges"""
 
 
-def quality(view: str, split: str, n: int, min_len: int = 2, floor: int = 1) -> str:
-    return f"""{local_ctes(view, split, n, min_len, floor)},
+def round_two(view: str, split: str, n: int, min_len: int = 2) -> str:
+    return f"""{local_ctes(view, split, n, min_len)},
+    merged as (select * from counts where pattern in (select pattern from local)),
+    lb as (select coalesce((select support from merged where pattern_len >= {min_len} order by support desc limit 1 offset {n - 1}), 1) as lb)
+    select part_id, cast(size as bigint) as size, cast(lb as bigint) as round1_lb, cast(greatest(1, (lb * size + (select sum(size) from sizes) - 1) // (select sum(size) from sizes)) as bigint) as least from sizes, lb"""
+
+
+def safe_factors(view: str, split: str, n: int, factors: list[tuple[str, int]], min_len: int = 2, floor: int = 1) -> str:
+    values = ", ".join(f"('{a}', {f})" for a, f in factors)
+    return f"""{local_ctes(view, split, factors[-1][1], min_len, floor)},
+    f as (select * from (values {values}) f(alpha, wanted)),
+    each as (select f.alpha, f.wanted, s.part_id, greatest(coalesce(p.support, {floor}), {floor}) as edge from f cross join sizes s left join placed p on p.part_id = s.part_id and p.place = f.wanted),
+    merged as (select * from counts where pattern in (select pattern from local)),
+    last as (select coalesce((select support from merged where pattern_len >= {min_len} order by support desc limit 1 offset {n - 1}), 0) as nth)
+    select alpha, cast(wanted as integer) as wanted, cast(sum(edge - 1) as bigint) as miss_bound, cast(any_value(nth) as bigint) as nth_support, any_value(nth) > sum(edge - 1) as safe from each, last group by alpha, wanted"""
+
+
+def quality(view: str, split: str, n: int, min_len: int = 2, floor: int = 1, max_len: int | None = None) -> str:
+    return f"""{local_ctes(view, split, n, min_len, floor, max_len)},
     merged as (select * from counts where pattern in (select pattern from local)),
     m_nth as (select coalesce((select support from merged where pattern_len >= {min_len} order by support desc limit 1 offset {n - 1}), 0) as nth),
     top as (select merged.* from merged, m_nth where support >= nth),
@@ -108,7 +133,8 @@ def quality(view: str, split: str, n: int, min_len: int = 2, floor: int = 1) ->
     select (select miss_bound from bound) as miss_bound, cast(nullif((select nth from m_nth), 0) as bigint) as nth_support,
       cast((select count(*) from top where support <= (select miss_bound from bound)) as bigint) as uncertain, (select count(*) from top) as overall,
       (select count(*) from top where pattern not in (select pattern from exact)) as wrong, (select count(*) from exact where pattern not in (select pattern from top)) as missed,
-      (select count(*) from merged) as candidates, (select count(*) from local) as local_rows"""
+      (select count(*) from merged) as candidates, (select count(*) from local) as local_rows,
+      cast((select count(*) from merged) * (select count(*) from sizes) - (select count(*) from local) as bigint) as missing"""
 
 
 def partition_minsup(view: str, split: str, share: str, floor: int = 1, min_rows: int = 0) -> str:

@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from decimal import Decimal
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topgrove.model import ceil_share
+from topgrove.model import ceil_share_column, over_fetch
 from topgrove.operators import distributed as D
 from topgrove.operators import levelwise as L
 from topgrove.operators import measures as M
@@ -48,21 +49,28 @@ for view, n in (("order_brand", 10), ("order_brand", 100), ("order_brand", 1000)
 register("topn_cust_brand_100", on("cust_brand", X.dfs_topn, n=100), O.topn("cust_brand", 100, max_len=3))
 register("topn_waves_order_supp_100", on("order_supp", X.dfs_topn, n=100, waves=3), O.topn("order_supp", 100))
 register("topn_split_classes_order_supp_100", on("order_supp", X.dfs_topn, n=100, split_rows=100), O.topn("order_supp", 100))
+register("topn_strict_singles_order_brand_100", on("order_brand", X.dfs_topn, n=100, strict_singles=True), O.strict_topn("order_brand", 100))
+register("topn_line_attr_100", on("line_attr", X.boundfirst_topn, n=100), O.topn("line_attr", 100))
+# long baskets: every subset of one is too much for SQL
+for view in ("conv_turn", "doc_line"):
+    register(f"topn_{view}_30", on(view, X.boundfirst_topn, n=30))
 register("topn_min_len1_order_brand_50", on("order_brand", X.dfs_topn, n=50, min_len=1), O.topn("order_brand", 50, 1))
 for suffix, view, n, rule in (
     ("order_supp_1000", "order_supp", 1000, P.DepthLimit(2)), ("order_part_1000", "order_part", 1000, P.DepthLimit(2)), ("order_brand_1000_m3", "order_brand", 1000, P.DepthLimit(3)),
     ("order_brand_1000_underfilled", "order_brand", 1000, P.DepthLimit(2)), ("order_brand_1000_auto", "order_brand", 1000, P.DepthLimit("auto")),
-    ("order_brand_1000_ratio", "order_brand", 1000, P.SupportRatio(0.20)), ("order_brand_1000_rank", "order_brand", 1000, P.RankFraction(0.40)), ("order_supp_100_iterated", "order_supp", 100, P.RankFraction(0.40, rounds=2)),
+    ("order_brand_1000_ratio", "order_brand", 1000, P.SupportRatio(0.20)), ("order_brand_1000_rank", "order_brand", 1000, P.RankFraction(0.40)), ("order_supp_100_iterated", "order_supp", 100, P.RankFraction(0.40, rounds=2)), ("order_brand_1000_deeper", "order_brand", 1000, P.DepthLimit(2, rounds=2)),
 ):
     register(f"boundfirst_{suffix}", on(view, X.boundfirst_topn, n=n, premine=rule), O.topn(view, n))
 for view, n, m in (("order_supp", 100, 2), ("order_supp", 1000, 2), ("order_brand", 1000, 2), ("order_brand", 1000, 3), ("order_brand", 100, 2)):
     register(f"premine_lb_{view}_{n}_m{m}", on(view, P.premine_lb, n=n, rule=P.DepthLimit(m)), O.premine_lb(view, n, m))
+register("premine_lb_order_brand_1000_deeper", on("order_brand", P.premine_lb, n=1000, rule=P.DepthLimit(2, rounds=2)), O.premine_lb("order_brand", 1000, 3))
+register("search_effort_order_brand_100", on("order_brand", X.search_effort, n=100))
 register("bestfirst_order_brand_100", on("order_brand", X.bestfirst_topn, n=100), O.topn("order_brand", 100))
 register("budgeted_order_supp_100", on("order_supp", L.budgeted_topn, n=100, max_candidates=2000), O.topn("order_supp", 100))
 register("frequent_eclat", on("order_supp", X.eclat, min_abs=20), O.frequent("order_supp", 20))
 register("frequent_apriori", on("order_supp", L.apriori, min_abs=20), O.frequent("order_supp", 20))
 register("frequent_fpgrowth", on("order_supp", L.fpgrowth, min_abs=20), O.frequent("order_supp", 20))
-register("closed_order_type", lambda s, d: L.closed(X.eclat(S.order_type(s, d), 5)), O.longer("order_type", 5, True))
+register("closed_line_attr", lambda s, d: L.closed(X.eclat(S.line_attr(s, d), 50)), O.longer("line_attr", 50, True))
 register("maximal_order_brand", lambda s, d: L.maximal(X.eclat(S.order_brand(s, d), 60)), O.longer("order_brand", 60, False))
 register("sampled_order_brand_100", on("order_brand", L.sampled_topn, n=100, one_in=10), O.topn("order_brand", 100, where="tid % 10 = 0", scale=10))
 
@@ -71,6 +79,11 @@ register("centralise_order_brand_100", on("order_brand", D.centralise, "year", n
 register("naive_merge_order_brand_year_10", on("order_brand", D.naive_local_merge, "year", n=10), O.naive("order_brand", "year", 10))
 register("partition_minsup_year_1pct", on("order_brand", D.partition_minsup, "year", share="0.01"), O.partition_minsup("order_brand", "year", "0.01"))
 register("partition_minsup_skew22_floor2", on("order_brand", D.partition_minsup, "skew22", share="0.02", floor=2), O.partition_minsup("order_brand", "skew22", "0.02", 2))
+for share in ("0.005", "0.05", "0.10"):
+    register(f"partition_minsup_skew22_{share[2:]}_f2", on("order_brand", D.partition_minsup, "skew22", share=share, floor=2), O.partition_minsup("order_brand", "skew22", share, 2))
+register("guarded_skip_small_skew22_100", on("order_brand", D.guarded_merge, "skew22", n=100, floor=2, min_rows=50), O.guarded("order_brand", "skew22", 100, floor=2, min_rows=50))
+register("guarded_cust_brand_mod4_100", on("cust_brand", D.guarded_merge, "mod4", n=100), O.guarded("cust_brand", "mod4", 100, max_len=3))
+register("round2_minimum_order_brand_mod4_100", on("order_brand", D.round_two_minimum, "mod4", n=100), O.round_two("order_brand", "mod4", 100))
 register("skip_small_skew22", on("order_brand", D.partition_minsup, "skew22", share="0.02", min_rows=50), O.partition_minsup("order_brand", "skew22", "0.02", 1, 50))
 for split in ("mod1", "mod4", "mod40", "year", "nation", "region", "segment", "len2", "skew22", "skew5"):
     for n in (10, 100):
@@ -80,7 +93,7 @@ register("guarded_order_supp_mod4_1000", on("order_supp", D.guarded_merge, "mod4
 register("guarded_alpha_order_brand_mod4_100", on("order_brand", D.guarded_merge, "mod4", n=100, alpha="1.10"), O.guarded("order_brand", "mod4", 100, fetch=110))
 register("guarded_order_part_mod2_1000_f2", on("order_part", D.guarded_merge, "mod2", n=1000, floor=2), O.guarded("order_part", "mod2", 1000, floor=2))
 register("guarded_order_brand_skew22_100_f2", on("order_brand", D.guarded_merge, "skew22", n=100, floor=2), O.guarded("order_brand", "skew22", 100, floor=2))
-for miner in ("dfs", "best", "apriori", "fpgrowth"):
+for miner in ("dfs", "best", "apriori", "sql", "fpgrowth"):
     register(f"guarded_miner_{miner}", on("order_type", D.guarded_merge, "mod4", n=20, miner=miner, floor=2), O.guarded("order_type", "mod4", 20, floor=2))
 for view, split, n, floor in (("order_supp", "mod2", 10, 2), ("order_brand", "skew22", 100, 2), ("order_supp", "mod4", 1000, 1), ("order_brand", "year", 10, 1)):
     register(f"exact_{view}_{split}_{n}", on(view, D.exact_two_round, split, n=n, floor=floor), O.topn(view, n))
@@ -121,40 +134,52 @@ for plan in R.PLANS:
 # measures
 
 
-def quality_of(s: SparkSession, d: str, view: str, split: str, n: int, floor: int = 1) -> DataFrame:
-    tx = S.split(s, d, S.VIEWS[view](s, d), split)
-    return M.quality(tx, X.boundfirst_topn(tx, n), n, floor=floor)
-
-
-for view, split, n, floor in (("order_brand", "mod2", 100, 1), ("order_brand", "mod8", 100, 1), ("order_brand", "mod10", 100, 1), ("order_brand", "mod40", 100, 1), ("order_brand", "mod4", 1000, 1), ("order_brand", "skew22", 100, 2), ("order_brand", "skew5", 1000, 2), ("order_supp", "mod2", 10, 2), ("order_supp", "mod4", 1000, 1), ("order_part", "mod2", 1000, 2)):
-    register(f"quality_{view}_{split}_{n}_f{floor}", partial(quality_of, view=view, split=split, n=n, floor=floor), O.quality(view, split, n, floor=floor))
+QUALITY = [
+    # even parts, no floor
+    *(("order_brand", f"mod{k}", 100, 1) for k in (2, 6, 8, 10, 40)), *(("order_brand", f"mod{k}", 1000, 1) for k in (2, 4, 10, 40)), *(("order_brand", f"mod{k}", 10000, 1) for k in (4, 40)), ("order_supp", "mod4", 1000, 1),
+    # even parts, floor 2
+    *(("order_supp", "mod2", n, 2) for n in (10, 100, 250, 1000, 5000, 10000)), *(("order_supp", "mod4", n, 2) for n in (250, 5000)), *(("order_supp", "mod10", n, 2) for n in (100, 1000, 10000)),
+    ("order_part", "mod2", 1000, 2), ("order_part", "mod40", 1000, 2),
+    # uneven parts, floor 2
+    *(("order_brand", k, n, 2) for k in ("skew22", "skew5") for n in (100, 250, 1000, 5000, 10000)),
+]
+for view, split, n, floor in QUALITY:
+    register(f"quality_{view}_{split}_{n}_f{floor}", on(view, M.quality, split, exact=None, n=n, floor=floor), O.quality(view, split, n, floor=floor))
+register("quality_cust_brand_mod2_100_f1", on("cust_brand", M.quality, "mod2", exact=None, n=100), O.quality("cust_brand", "mod2", 100, max_len=3))
 
 
 def uncertain_by_parts(s: SparkSession, d: str) -> DataFrame:
     every = None
     for k in (2, 4, 8, 40):
-        row = quality_of(s, d, "order_brand", f"mod{k}", 100).withColumn("parts", F.lit(k))
+        row = on("order_brand", M.quality, f"mod{k}", exact=None, n=100)(s, d).withColumn("parts", F.lit(k))
         every = row if every is None else every.unionByName(row)
     return every.select("parts", "miss_bound", "uncertain", "overall")
 
 
 register("uncertain_by_parts", uncertain_by_parts, " union all ".join(f"select {k} as parts, miss_bound, uncertain, overall from ({O.quality('order_brand', f'mod{k}', 100)})" for k in (2, 4, 8, 40)))
+for view, split, n, most, step in (("order_brand", "mod4", 10, "3.00", "0.10"), ("order_brand", "mod4", 100, "1.20", "0.01"), ("order_brand", "mod2", 1000, "1.20", "0.01")):
+    factors = [(str(Decimal(1) + i * Decimal(step)), over_fetch(n, Decimal(1) + i * Decimal(step))) for i in range(int((Decimal(most) - 1) / Decimal(step)) + 1)]
+    factors[0] = ("1", n)
+    register(f"alpha_safe_{view}_{split}_{n}", on(view, M.safe_factors, split, n=n, most=most, step=step), O.safe_factors(view, split, n, factors))
+for view, n in (("order_supp", 100), ("order_supp", 1000), ("order_brand", 100)):
+    register(f"recursion_counts_{view}_{n}", on(view, M.recursion_counts, n=n))
 
 
-def alpha_safe(s: SparkSession, d: str) -> DataFrame:
-    tx = S.split(s, d, S.order_brand(s, d), "mod4")
-    found = M.alpha_for_safe(tx, 10, most="3.00", step="0.10")
-    return s.createDataFrame([("order_brand", "mod4", 10, None if found is None else str(found))], "view string, split string, n int, alpha string")
+def abs_support(s: SparkSession, d: str) -> DataFrame:
+    sizes = D.partition_sizes(S.split(s, d, S.order_brand(s, d), "skew22"))
+    every = None
+    for share in ("0.10", "0.01", "0.005"):
+        least = ceil_share_column(share, F.col("size"))
+        row = sizes.select("part_id", F.lit(share).alias("share"), "size", least.alias("least"), F.greatest(F.lit(2), least).cast("long").alias("floored"))
+        every = row if every is None else every.unionByName(row)
+    return every
 
 
-register("alpha_safe_order_brand", alpha_safe)
-for view, n in (("order_supp", 100), ("order_supp", 1000), ("order_brand", 100)):
-    register(f"recursion_counts_{view}_{n}", on(view, M.recursion_counts, n=n))
 register(
-    "abs_support_table",
-    lambda s, d: s.createDataFrame([(r, n, ceil_share(r, n), max(2, ceil_share(r, n))) for r in ("0.10", "0.01", "0.005") for n in (50, 10000)], "share string, size int, least long, floored long"),
-    "select s.share, cast(n.size as integer) as size, cast(ceil(cast(s.share as decimal(18,6)) * n.size) as bigint) as least, greatest(2, cast(ceil(cast(s.share as decimal(18,6)) * n.size) as bigint)) as floored from (values ('0.10'), ('0.01'), ('0.005')) s(share), (values (50), (10000)) n(size)",
-)
+    "abs_support_skew22", abs_support,
+    f"""{O.enum('order_brand', 'skew22', 1)}, n as (select part_id, count(distinct tid) as size from tx group by 1)
+    select part_id, s.share, size, cast(ceil(cast(s.share as decimal(18,6)) * size) as bigint) as least, greatest(2, cast(ceil(cast(s.share as decimal(18,6)) * size) as bigint)) as floored from (values ('0.10'), ('0.01'), ('0.005')) s(share), n""",
+)
 for split in ("skew22", "year", "len2"):
     register(f"partition_profile_{split}", on("order_brand", M.partition_profile, split), f"{O.enum('order_brand', split, 1)} select part_id, count(distinct tid) as size, count(*) as items from tx group by 1")
 for view in ("order_part", "order_supp", "order_brand", "order_type", "cust_brand", "user_day"):

@@ -11,18 +11,22 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def transactions(rows: DataFrame, tid: Column | str, item: Column | str, part: Column | None = None) -> DataFrame:
-    """Distinct (part_id, tid, item); null or empty items and null ids drop out."""
+    """Distinct (part_id, tid, item); null or empty items and null ids drop out.  tid keeps its type; numbers become long."""
     as_column = lambda x: F.col(x) if isinstance(x, str) else x
     item_ = as_column(item).cast("string")
-    out = rows.select((F.lit("") if part is None else part.cast("string")).alias("part_id"), as_column(tid).cast("long").alias("tid"), item_.alias("item"))
+    tid_ = as_column(tid)
+    if rows.select(tid_).schema[0].dataType.simpleString() in ("tinyint", "smallint", "int"):
+        tid_ = tid_.cast("long")
+    out = rows.select((F.lit("") if part is None else part.cast("string")).alias("part_id"), tid_.alias("tid"), item_.alias("item"))
     return out.where("tid is not null and item is not null and item <> '' and part_id is not null").distinct()
 
 
-def read_baskets(spark: SparkSession, path: str, fmt: str = "parquet", tid: str = "tid", item: str | None = "item", items: str | None = None, sep: str | None = None, part: str | None = None, **options: str) -> DataFrame:
-    """Transactions from parquet, orc, csv or json: one item a row, or a list of items a row (an array, or a string cut at `sep`)."""
-    rows = spark.read.format(fmt).options(**options).load(path)
+def read_baskets(spark: SparkSession, path: str, fmt: str = "parquet", tid: str = "tid", item: str | None = "item", items: str | None = None, sep: str | None = None, part: str | None = None, tid_type: str = "long", **options: str) -> DataFrame:
+    """Transactions from parquet, orc, csv or json: one item a row, or a list of items a row (an array, or a string cut at `sep`).
+    Transaction ids are read as `tid_type`, files of text having no numbers."""
+    rows = spark.read.format(fmt).options(**options).load(path).withColumn(tid, F.col(tid).cast(tid_type))
     if items:
-        column = F.split(F.col(items), sep, -1) if sep else F.col(items)
+        column = F.split(F.col(items), "\\Q" + sep.replace("\\E", "\\E\\\\E\\Q") + "\\E", -1) if sep else F.col(items)
         rows = rows.withColumn("__item", F.explode(column))
         item = "__item"
     return transactions(rows, tid, item, F.col(part) if part else None)
@@ -81,6 +85,11 @@ def cust_brand(spark: SparkSession, d: str) -> DataFrame:
     return transactions(_with_part(spark, d).join(orders, "l_orderkey"), "o_custkey", "p_brand")
 
 
+def _both(first: str, second: str | Column) -> Column:
+    """One id for a pair: no two pairs share it, whatever their range."""
+    return F.concat(F.col(first).cast("string"), F.lit("/"), (F.col(second) if isinstance(second, str) else second).cast("string"))
+
+
 def line_attr(spark: SparkSession, d: str) -> DataFrame:
     rows = _with_part(spark, d)
     quantity = "l_quantity" if "l_quantity" in rows.columns else "quantity"
@@ -88,7 +97,7 @@ def line_attr(spark: SparkSession, d: str) -> DataFrame:
         F.concat(F.lit("b="), "p_brand"), F.concat(F.lit("t="), "p_type"), F.concat(F.lit("f="), "l_returnflag"),
         F.concat(F.lit("s="), "l_linestatus"), F.concat(F.lit("q="), F.col(quantity).cast("int").cast("string")),
     )
-    rows = rows.select((F.col("l_orderkey") * 10 + F.col("l_linenumber")).alias("tid"), F.explode(tags).alias("item"))
+    rows = rows.select(_both("l_orderkey", "l_linenumber").alias("tid"), F.explode(tags).alias("item"))
     return transactions(rows, "tid", "item")
 
 
@@ -99,16 +108,16 @@ def _tokens(rows: DataFrame, tid: Column) -> DataFrame:
 
 def doc_line(spark: SparkSession, d: str) -> DataFrame:
     lines = table(spark, d, "documents").select("doc_id", F.posexplode(F.split("text", "\n")).alias("place", "line"))
-    return _tokens(lines, F.col("doc_id") * 10000 + F.col("place"))
+    return _tokens(lines, _both("doc_id", "place"))
 
 
 def conv_turn(spark: SparkSession, d: str) -> DataFrame:
     turns = table(spark, d, "conversations").select("conv_id", "turn", F.col("text").alias("line"))
-    return _tokens(turns, F.col("conv_id") * 1000 + F.col("turn"))
+    return _tokens(turns, _both("conv_id", "turn"))
 
 
 def user_day(spark: SparkSession, d: str) -> DataFrame:
-    return transactions(table(spark, d, "events"), F.col("user_id") * 100 + F.dayofmonth("ts"), "event_type")
+    return transactions(table(spark, d, "events"), _both("user_id", F.to_date("ts")), "event_type")
 
 
 def page_tag(spark: SparkSession, d: str) -> DataFrame:
@@ -123,7 +132,8 @@ VIEWS = {f.__name__: f for f in (order_part, order_supp, order_brand, order_type
 
 
 def split_mod(tx: DataFrame, parts: int) -> DataFrame:
-    return tx.withColumn("part_id", (F.col("tid") % parts).cast("string"))
+    number = F.col("tid") if tx.schema["tid"].dataType.simpleString() == "bigint" else F.pmod(F.xxhash64("tid"), F.lit(2**31))
+    return tx.withColumn("part_id", (number % parts).cast("string"))
 
 
 def split_by_order(spark: SparkSession, d: str, tx: DataFrame, how: str) -> DataFrame:

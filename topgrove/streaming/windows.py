@@ -9,8 +9,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topgrove.model import settle
-from topgrove.operators.distributed import _guard, effective_thresholds, local_topn, miss_bound, resolve
+from topgrove.model import scoped, settle
+from topgrove.operators.distributed import effective_thresholds, guard, local_topn, miss_bound, resolve
+from topgrove.operators.mining import encode, encode_patterns
 from topgrove.operators.ranking import topn_with_ties
 
 
@@ -34,8 +35,8 @@ class WindowedMiner:
         self.spark, self.path, self.n, self.min_len, self.floor = spark, path, n, min_len, floor
 
     def take(self, batch: DataFrame, batch_id: int) -> None:
-        rows = settle(batch.distinct())
-        rows.write.mode("overwrite").parquet(f"{self.path}/rows/batch={batch_id}")
+        batch.distinct().write.mode("overwrite").parquet(f"{self.path}/rows/batch={batch_id}")
+        rows = self.spark.read.schema(batch.schema).parquet(f"{self.path}/rows/batch={batch_id}")
         if not rows.isEmpty():
             local_topn(rows, self.n, self.min_len, self.floor).write.mode("overwrite").parquet(f"{self.path}/local/batch={batch_id}")
 
@@ -48,7 +49,13 @@ class WindowedMiner:
 
     def result(self) -> DataFrame:
         """Guarded top n over all closed windows."""
-        tx = self.rows()
-        local = settle(self.spark.read.parquet(f"{self.path}/local").drop("batch"))
-        bound = miss_bound(effective_thresholds(tx, local, self.n, self.min_len, self.floor, 0))
-        return _guard(topn_with_ties(settle(resolve(tx, local)), self.n, self.min_len), bound)
+        return _closed_windows(self.rows(), self.spark.read.parquet(f"{self.path}/local").drop("batch"), self.n, self.min_len, self.floor)
+
+
+@scoped
+def _closed_windows(tx: DataFrame, local: DataFrame, n: int, min_len: int, floor: int) -> DataFrame:
+    coded = encode(tx)
+    known = encode_patterns(local, coded).select("part_id", "ids", F.size("ids").cast("int").alias("pattern_len"), "support")
+    known = settle(known)
+    bound = miss_bound(effective_thresholds(coded, known, n, min_len, floor, 0))
+    return guard(coded, topn_with_ties(settle(resolve(coded, known)), n, min_len), bound)
