@@ -15,12 +15,12 @@ def schema(kinds: dict[str, type], key: str = "bucket int") -> str:
 _CODEC = pa.Codec("zstd", compression_level=1)
 
 
-def _squeezed(x: np.ndarray) -> bytes:
+def squeezed(x: np.ndarray) -> bytes:
     raw = x.tobytes()
     return len(raw).to_bytes(8, "little") + _CODEC.compress(raw, asbytes=True)
 
 
-def _restored(x: bytes) -> bytes:
+def restored(x: bytes) -> bytes:
     return _CODEC.decompress(x[8:], int.from_bytes(x[:8], "little"), asbytes=True)
 
 
@@ -32,7 +32,7 @@ def pack(bucket: np.ndarray, columns: dict[str, np.ndarray], name: str = "bucket
     rows = [pa.array(bucket[cuts].astype(np.int32))]
     for x in columns.values():
         x = x[order]
-        rows.append(pa.array([_squeezed(x[a:b]) for a, b in zip(cuts.tolist(), stops, strict=True)], pa.binary()))
+        rows.append(pa.array([squeezed(x[a:b]) for a, b in zip(cuts.tolist(), stops, strict=True)], pa.binary()))
     return pa.RecordBatch.from_arrays(rows, names=[name, *columns])
 
 
@@ -41,4 +41,4 @@ def unpack(batches: Iterator[pa.RecordBatch] | list[pa.RecordBatch], kinds: dict
     if not kept:
         return {c: np.zeros(0, k) for c, k in kinds.items()}
     whole = pa.Table.from_batches(kept)
-    return {c: np.frombuffer(b"".join(map(_restored, whole.column(c).to_pylist())), k) for c, k in kinds.items()}
+    return {c: np.frombuffer(b"".join(map(restored, whole.column(c).to_pylist())), k) for c, k in kinds.items()}
