@@ -30,11 +30,13 @@ def fold_of(doc_id: Column, folds: int) -> Column:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one is set only where the session names none."""
+    """The folder that driver and executors share; a temporary one only for a local master whose session names none."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         had = spark.sparkContext._jsc.sc().getCheckpointDir()
         if had.isEmpty():
+            if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+                raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="topgrove-"))
             had = spark.sparkContext._jsc.sc().getCheckpointDir()
         base = had.get()
@@ -67,6 +69,17 @@ def only(rows: DataFrame, ids: DataFrame, key: str = "doc_id", most: int = 1_000
     return rows.join(F.broadcast(ids) if few else ids.hint("merge"), key, how)
 
 
+#: Input bytes that one task of a packed shuffle answers for.
+BUCKET_BYTES = 16 << 20
+
+
+def buckets_for(df: DataFrame) -> int:
+    """Tasks of a packed shuffle: the session's number, more if Spark's size of the input asks for more."""
+    least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return least if size > 1 << 60 else max(least, min(100_000, -(-size // BUCKET_BYTES)))  # a size that Spark doesn't know is huge
+
+
 @contextmanager
 def small_batches(spark: SparkSession, rows: int = 400) -> Iterator[None]:
     """Fewer rows an Arrow batch while a result with wide rows (pairs of whole sets) is written."""

@@ -1,26 +1,25 @@
-"""Language-model scoring: hashed maximum-entropy classes, counts inside a class.
-
-P(word | history) = P(class | history) * P(word | class).  The class factor is
-a maximum-entropy softmax over hashed n-gram and skip features of the three
-words before: the last word's class, the groups of the second and third last
-(skips), and the last class with either group.  A class is one very frequent
-word, a kind of word form, or the end of the text; inside a class, add-one
-counts over the training corpus give the word, one share being kept for unseen
-words.  All factors are normalised, so scores are log probabilities.
-
-All counts cover all training texts.  What the softmax learns from is the exact
-table of (context, class) counts of the whole corpus, a table of fixed size, on
-which rounds of distributed gradient updates run: every task sends the gradient
-of the features its contexts have, the weights go out again.  Scoring works in numpy batches: the
-probabilities of all contexts form one table of fixed size.  Counts of the most
-frequent words (HEAD of them) are broadcast; all other tokens meet their counts
-in a shuffle, so the vocabulary may grow without bound.
-
-Words are told apart by 64-bit fingerprints.  Edge cases: null or blank text is
-the end token alone; repeated rows are scored each and, when they train,
-counted each; a null id belongs to the training folds; with no training text
-every known-word count is 0; an empty table gives an empty result; other
-columns are ignored.
+"""Language-model scoring: a hashed maximum-entropy model with a class-factored softmax.
+
+P(word | history) = P(class | history) * P(word | class, word before).
+
+The class factor is a maximum-entropy softmax over hashed n-gram and skip features of the three words before: the last
+word's class, the groups of the second and third last (skips), and the last class with either group.  A class is one very
+frequent word, a kind of word form, or the end of the text.  What it learns from is the exact table of (context, class)
+counts of the whole corpus, a table of fixed size, on which rounds of distributed gradient updates run: every task sends the
+gradient of the features its contexts have, the weights go out again.
+
+The word factor (word_factor.py) has one hashed feature for each pair of neighbouring words in the training corpus, so it
+grows with the corpus; its gradient updates run where the features of a context and class lie.  Its base are add-one counts
+of the words in their class, one share being kept for unseen words.  Both factors are normalised, so scores are log
+probabilities.
+
+Scoring works in numpy batches of sparse index and value arrays.  Counts of the most frequent words and weights of the most
+frequent features (HEAD of each) are broadcast; all other tokens meet their counts and weights in a shuffle, so neither
+table is bounded.
+
+Words are told apart by 64-bit fingerprints.  Edge cases: null or blank text is the end token alone; repeated rows are
+scored each and, when they train, counted each; a null id belongs to the training folds; with no training text every
+known-word count is 0; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -32,8 +31,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topgrove.llm.common import fold_of, release, settle, table, texts
-from topgrove.llm.packed import pack, schema, unpack
+from topgrove.llm import word_factor
+from topgrove.llm.common import buckets_for, discard, fold_of, release, settle, table, texts
+from topgrove.llm.packed import pack, restored, schema, unpack
 from topgrove.llm.textkit import Words, index_in, mix, sums_by, word_chunks
 
 FOLDS, HELD_OUT = 7, 2
@@ -295,8 +295,11 @@ def train_classes(stats: DataFrame, pairs: np.ndarray) -> np.ndarray:
     return w.astype(np.float32)
 
 
-TAIL = {"key": np.uint64, "row": np.uint64, "n": np.int32}
-PARTS = {"row": np.uint64, "logs": np.float64, "known": np.int64}
+#: Kinds of rows that meet in a task, and what their packed columns hold.
+WORD_ASKS, FEATURE_ASKS, WORD_COUNTS, WEIGHTS = 0, 1, 2, 3
+MET = {WORD_ASKS: (np.uint64, np.uint64), FEATURE_ASKS: (np.uint64, np.uint64, np.uint64), WORD_COUNTS: (np.uint64, np.int64), WEIGHTS: (np.uint64, np.uint64, np.float32)}
+MEETING = "bucket int, kind int, a binary, b binary, c binary"
+PARTS = {"row": np.uint64, "logs": np.float64, "known": np.int64, "weights": np.float64}
 
 
 def _row_names(ids: np.ndarray, words: Words) -> np.ndarray:
@@ -309,10 +312,10 @@ def _ids(column: pa.Array) -> np.ndarray:
     return column.fill_null(np.iinfo(np.int64).min).to_numpy()
 
 
-def score_texts(docs: DataFrame) -> DataFrame:
+def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row."""
     spark = docs.sparkSession
-    buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    buckets = buckets_for(docs)
     rows = texts(docs).withColumn("held_out", fold_of(F.col("doc_id"), FOLDS) == HELD_OUT)
     train = rows.where(~F.col("held_out")).select("doc_id", "text")
     counts = settle(word_counts(train, buckets))
@@ -323,7 +326,14 @@ def score_texts(docs: DataFrame) -> DataFrame:
     groups = code_groups(pairs)
     weights = spark.sparkContext.broadcast(train_classes(settle(context_counts(train, vocab, groups)), pairs))
     release(spark)
-    inside = np.log10(model.class_n + model.class_v + 1.0)
+    sizes = model.class_n + model.class_v + 1.0
+    inside = np.log10(sizes)
+    found = settle(word_factor.feature_counts(train, vocab, OWN, buckets))
+    late = word_factor.with_word_counts(found.where("late").drop("late"), counts, COUNTS, buckets)
+    features = settle(word_factor.train_weights(found.where("not late").drop("late").union(late), sizes, buckets, prior))
+    release(spark)
+    discard(found)
+    head = spark.sparkContext.broadcast(word_factor.HeadFeatures(features, buckets))
 
     def main(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         k = GROUPS + 1
@@ -343,57 +353,70 @@ def score_texts(docs: DataFrame) -> DataFrame:
                 c = np.append(vocab.value.head_n, 0)[where]
                 known[at] = sums_by((c > 0).astype(np.int64), words.at)
                 logs_c[at] = sums_by(np.log10(c + 1.0), words.at)
-                token, one, two = histories(_classes(vocab.value, words), words.at)
+                classes = _classes(vocab.value, words)
+                token, one, two = histories(classes, words.at)
                 per = logs[contexts(one, two, groups), token] - inside[token]
                 logs_class[at] = sums_by(per, words.at + np.arange(words.n_docs + 1))
+                if len(classes):
+                    logs_class[at] += word_factor.ask(words, classes, OWN, name[at], head.value)[1] / np.log(10)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(name.view(np.int64)), pa.array(tokens), pa.array(known), pa.array(logs_c), pa.array(logs_class)], names=["doc_id", "held_out", "row", "n_tokens", "known", "logs", "class_logs"])
 
     def tail(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts, held = [], 0
+        parts, held = {WORD_ASKS: [], FEATURE_ASKS: []}, 0
         for batch in batches:
             ids = _ids(batch.column(0))
             for words in word_chunks(batch.column(1), lower=True):
-                rare = index_in(vocab.value.head, words.hashes) == len(vocab.value.head)
-                if not rare.any():
+                if not len(words.hashes):
                     continue
+                rare = index_in(vocab.value.head, words.hashes) == len(vocab.value.head)
                 names = _row_names(ids[words.first : words.first + words.n_docs], words)
-                parts.append((words.hashes[rare], np.repeat(names, words.counts())[rare]))
-                held += len(parts[-1][0])
+                parts[WORD_ASKS].append((words.hashes[rare], np.repeat(names, words.counts())[rare]))
+                parts[FEATURE_ASKS].append(word_factor.ask(words, vocab.value.classes(words), OWN, names, head.value)[0])
+                held += sum(len(x[-1][0]) for x in parts.values())
                 if held > PORTION:
-                    yield portion(parts)
-                    parts, held = [], 0
-        if parts:
-            yield portion(parts)
-
-    def portion(parts: list) -> pa.RecordBatch:
-        key, row = (np.concatenate(x) for x in zip(*parts, strict=True))
-        return pack((mix(key) % np.uint64(buckets)).astype(np.int64), {"key": key, "row": row, "n": np.full(len(key), -1, np.int32)})
-
-    def as_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            t = unpack([batch], COUNTS)
-            if len(t["key"]):
-                yield pack((mix(t["key"]) % np.uint64(buckets)).astype(np.int64), {"key": t["key"], "row": t["n"].view(np.uint64), "n": np.zeros(len(t["key"]), np.int32)})
+                    yield from portions(parts)
+                    parts, held = {WORD_ASKS: [], FEATURE_ASKS: []}, 0
+        yield from portions(parts)
+
+    def portions(parts: dict[int, list]) -> Iterator[pa.RecordBatch]:
+        for kind, some in parts.items():
+            if some:
+                columns = [np.concatenate(x) for x in zip(*some, strict=True)]
+                columns += [np.zeros(len(columns[0]), np.uint8)] * (3 - len(columns))
+                packed = pack(word_factor.bucket_of(columns[0], buckets), dict(zip("abc", columns, strict=True)))
+                yield packed.add_column(1, "kind", pa.array([kind] * packed.num_rows, pa.int32()))
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = unpack(batches, TAIL)
-        asks = np.flatnonzero(t["n"] < 0)
-        has = np.flatnonzero(t["n"] == 0)
-        order = np.argsort(t["key"][has])
-        where = index_in(t["key"][has][order], t["key"][asks])
-        c = np.append(t["row"][has][order].view(np.int64), 0)[where]
-        row, of = np.unique(t["row"][asks], return_inverse=True)
-        logs, known = np.bincount(of, np.log10(c + 1.0), len(row)), np.bincount(of, c > 0, len(row)).astype(np.int64)
+        raw: dict[int, list[list[bytes]]] = {k: [[] for _ in kinds] for k, kinds in MET.items()}
+        for batch in batches:
+            columns = [batch.column(c).to_pylist() for c in (2, 3, 4)]
+            for i, kind in enumerate(batch.column(1).to_pylist()):
+                for into, values in zip(raw[kind], columns, strict=False):
+                    into.append(restored(values[i]))
+        t = {k: [np.frombuffer(b"".join(raw[k][i]), kind) for i, kind in enumerate(kinds)] for k, kinds in MET.items()}
+        raw.clear()
+        order = np.argsort(t[WORD_COUNTS][0])
+        c = np.append(t[WORD_COUNTS][1][order], 0)[index_in(t[WORD_COUNTS][0][order], t[WORD_ASKS][0])]
+        context, feature, asking = t[FEATURE_ASKS]
+        weight = word_factor.answer(*t[WEIGHTS], context, feature) / np.log(10)
+        rows_ = np.concatenate([t[WORD_ASKS][1], asking])
+        row, of = np.unique(rows_, return_inverse=True)
+        none = np.zeros(len(asking))
+        base = np.bincount(of, np.r_[np.log10(c + 1.0), none], len(row))
+        known = np.bincount(of, np.r_[c > 0, none], len(row)).astype(np.int64)
+        weights_ = np.bincount(of, np.r_[np.zeros(len(c)), weight], len(row))
         if len(row):
-            yield pack((mix(row) % np.uint64(buckets)).astype(np.int64), {"row": row, "logs": logs, "known": known})
+            yield pack(word_factor.bucket_of(row, buckets), {"row": row, "logs": base, "known": known, "weights": weights_})
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = unpack(batches, PARTS)
         row, of = np.unique(t["row"], return_inverse=True)
-        yield pa.RecordBatch.from_arrays([pa.array(row.view(np.int64)), pa.array(np.bincount(of, t["logs"], len(row))), pa.array(np.bincount(of, t["known"], len(row)).astype(np.int64))], names=["row", "rare_logs", "rare_known"])
+        yield pa.RecordBatch.from_arrays([pa.array(row.view(np.int64)), pa.array(np.bincount(of, t["logs"], len(row))), pa.array(np.bincount(of, t["known"], len(row)).astype(np.int64)), pa.array(np.bincount(of, t["weights"], len(row)))], names=["row", "rare_logs", "rare_known", "rare_weights"])
 
-    asked = rows.select("doc_id", "text").mapInArrow(tail, schema(TAIL)).union(counts.mapInArrow(as_rows, schema(TAIL)))
-    sums = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket").mapInArrow(add, "row long, rare_logs double, rare_known long")
+    told = counts.select("bucket", F.lit(WORD_COUNTS).alias("kind"), F.col("key").alias("a"), F.col("n").alias("b"), F.lit(None).cast("binary").alias("c"))
+    weighed = features.select("bucket", F.lit(WEIGHTS).alias("kind"), F.col("context").alias("a"), F.col("feature").alias("b"), F.col("weight").alias("c"))
+    asked = rows.select("doc_id", "text").mapInArrow(tail, MEETING).union(told).union(weighed)
+    sums = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket").mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double")
     every = settle(rows.mapInArrow(main, "doc_id long, held_out boolean, row long, n_tokens long, known long, logs double, class_logs double"))
     times = every.groupBy("row").agg(F.count("*").alias("times"))  # equal rows have asked together
     joined = every.join(times, "row").join(sums, "row", "left")
@@ -403,7 +426,7 @@ def score_texts(docs: DataFrame) -> DataFrame:
     return joined.select(
         "doc_id", "held_out", "n_tokens", n_known.cast("long").alias("n_known"), F.lit(model.tokens).cast("long").alias("train_tokens"),
         (seen - F.col("n_tokens") * F.lit(float(np.log10(model.tokens + model.types + 1)))).alias("base_score"),
-        (seen + F.col("class_logs")).alias("score"),
+        (seen + F.col("class_logs") + F.coalesce("rare_weights", F.lit(0.0)) / F.col("times")).alias("score"),
     )
 
 
