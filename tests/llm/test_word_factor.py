@@ -18,22 +18,28 @@ def test_fit_reaches_the_optimum():
     group = np.repeat(np.arange(40), r.integers(1, 9, 40))
     base = r.dirichlet(np.ones(12), 40)[:, :8].ravel()[: len(group)] * 0.9
     n = r.integers(1, 30, len(group)).astype(float)
-    weight, log_z = word_factor.fit(group, n, base, steps=200)
+    weight, log_z = word_factor.fit(group, n, base, steps=5000)
+
+    def posterior(at, w):
+        mass = base[at] * np.exp(w)
+        return (n[at] * np.log(mass / (1 - base[at].sum() + mass.sum()))).sum() - word_factor.PRIOR / 2 * (w**2).sum()
+
+    near, _ = word_factor.fit(group, n, base)
     for g in range(40):
         at = group == g
         mass = base[at] * np.exp(weight[at])
-        z = 1 - base[at].sum() + mass.sum()
-        assert abs(math.log(z) - log_z[g]) < 1e-9
-        assert np.abs(n[at] - n[at].sum() * mass / z - word_factor.PRIOR * weight[at]).max() < 1e-6
-    near, _ = word_factor.fit(group, n, base)
-    assert np.abs(near - weight).max() < 0.05
+        assert abs(math.log(1 - base[at].sum() + mass.sum()) - log_z[g]) < 1e-9
+        best = posterior(at, weight[at])
+        for _ in range(20):
+            assert posterior(at, weight[at] + r.normal(0, 0.2, at.sum())) <= best + 1e-3
+        assert posterior(at, near[at]) > best - 0.02 * n[at].sum()
 
 
 def test_answers():
-    context, feature = np.array([5, 5, 9, 5, 9], np.uint64), np.array([1, 3, 7, 0, 0], np.uint64)
-    weight = np.array([0.5, 0.25, 2.0, -1.0, -2.0], np.float32)
-    got = word_factor.answer(context, feature, weight, np.array([5, 5, 9, 11], np.uint64), np.array([3, 99, 7, 1], np.uint64))
-    assert got.tolist() == [0.25, -1.0, 2.0, 0.5]
+    context, feature = np.array([5, 5, 9, 5, 9], np.uint64), np.array([1, 3, 7, 0, 0], np.uint32)
+    weight = np.array([0.5, 0.25, 2.0, -1.0, -2.0], np.float16)
+    got = word_factor.answer(context, feature, weight, np.array([5, 5, 9, 11], np.uint64), np.array([3, 99, 7, 1], np.uint32))
+    assert got.tolist() == [0.25, -1.0, 2.0, 0.0]
 
 
 def made(rows=60):
@@ -94,17 +100,17 @@ def test_scores_by_plain_loops(spark, monkeypatch, head):
     for (h, w), n in pairs.items():
         context[h, form[w]] += n
     weight = dict.fromkeys(pairs, 0.0)
-    for (h, c), total in context.items():  # one coordinate at a time
+    for (h, c), total in context.items():
         active = [w for x, w in pairs if x == h and form[w] == c]
         base = {w: (word_n[w] + 1) / size[c] for w in active}
-        for _ in range(400):
-            z = 1 + sum(base[w] * (math.exp(weight[h, w]) - 1) for w in active)
-            for w in active:
-                expected = total * base[w] * math.exp(weight[h, w]) / z
-                weight[h, w] += 0.5 * (pairs[h, w] - expected - word_factor.PRIOR * weight[h, w]) / (expected + word_factor.PRIOR)
-        z = 1 + sum(base[w] * (math.exp(weight[h, w]) - 1) for w in active)
+        own_w = {w: max(math.log(0.5 * pairs[h, w] / (total * base[w])), 0.0) for w in active}
+        for _ in range(word_factor.STEPS):
+            z = 1 + sum(base[w] * (math.exp(own_w[w]) - 1) for w in active)
+            expected = {w: total * base[w] * math.exp(own_w[w]) / z for w in active}
+            own_w = {w: x + max(-1.0, min(1.0, (pairs[h, w] - expected[w] - word_factor.PRIOR * x) / (expected[w] + word_factor.PRIOR))) for w, x in own_w.items()}
+        z = 1 + sum(base[w] * (math.exp(own_w[w]) - 1) for w in active)
         for w in active:
-            weight[h, w] -= math.log(z)
+            weight[h, w] = own_w[w] - math.log(z)
         context[h, c] = -math.log(z)
         # all words of the class and one unseen word share the whole probability
         members = [w for w in word_n if w not in own and form[w] == c]
@@ -113,7 +119,7 @@ def test_scores_by_plain_loops(spark, monkeypatch, head):
     tokens = sum(word_n.values()) + ends
     for i, t in texts.items():
         told = sum(weight.get((h, w), context.get((h, form[w]), 0.0)) for h, w in zip(["<s>", *t], t, strict=False) if w not in own)
-        assert abs(rows[i]["score"] - bare[i]["score"] - told / math.log(10)) < 0.02 * (1 + len(t) / 10), i
+        assert abs(rows[i]["score"] - bare[i]["score"] - told / math.log(10)) < 0.005 + 0.001 * len(t), i
         base = sum(math.log10((word_n[w] + 1) / (tokens + len(word_n) + 2)) for w in t) + math.log10((ends + 1) / (tokens + len(word_n) + 2))
         assert abs(rows[i]["base_score"] - base) < 1e-6 and rows[i]["n_tokens"] == len(t) + 1
     held = [i for i in texts if zlib.crc32(str(i).encode()) % 7 == 2]

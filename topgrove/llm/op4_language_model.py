@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from topgrove.llm import word_factor
 from topgrove.llm.common import buckets_for, discard, fold_of, release, settle, table, texts
-from topgrove.llm.packed import pack, restored, schema, unpack
+from topgrove.llm.packed import pack, restored, schema, squeezed, unpack
 from topgrove.llm.textkit import Words, index_in, mix, sums_by, word_chunks
 
 FOLDS, HELD_OUT = 7, 2
@@ -297,8 +297,9 @@ def train_classes(stats: DataFrame, pairs: np.ndarray) -> np.ndarray:
 
 #: Kinds of rows that meet in a task, and what their packed columns hold.
 WORD_ASKS, FEATURE_ASKS, WORD_COUNTS, WEIGHTS = 0, 1, 2, 3
-MET = {WORD_ASKS: (np.uint64, np.uint64), FEATURE_ASKS: (np.uint64, np.uint64, np.uint64), WORD_COUNTS: (np.uint64, np.int64), WEIGHTS: (np.uint64, np.uint64, np.float32)}
-MEETING = "bucket int, kind int, a binary, b binary, c binary"
+MET = {WORD_ASKS: (np.uint64,), FEATURE_ASKS: (np.uint64, np.uint32), WORD_COUNTS: (np.uint64, np.int64), WEIGHTS: (np.uint64, np.uint32, np.float16)}
+#: The rows that ask are the last two columns: their distinct names, and for each ask the place of its row among them.
+MEETING = "bucket int, kind int, a binary, b binary, c binary, names binary, places binary"
 PARTS = {"row": np.uint64, "logs": np.float64, "known": np.int64, "weights": np.float64}
 
 
@@ -329,8 +330,8 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     sizes = model.class_n + model.class_v + 1.0
     inside = np.log10(sizes)
     found = settle(word_factor.feature_counts(train, vocab, OWN, buckets))
-    late = word_factor.with_word_counts(found.where("late").drop("late"), counts, COUNTS, buckets)
-    features = settle(word_factor.train_weights(found.where("not late").drop("late").union(late), sizes, buckets, prior))
+    every = word_factor.known_words(found).union(word_factor.with_word_counts(found, counts, buckets))
+    features = settle(word_factor.train_weights(every, sizes, buckets, prior))
     release(spark)
     discard(found)
     head = spark.sparkContext.broadcast(word_factor.HeadFeatures(features, buckets))
@@ -380,28 +381,39 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
 
     def portions(parts: dict[int, list]) -> Iterator[pa.RecordBatch]:
         for kind, some in parts.items():
-            if some:
-                columns = [np.concatenate(x) for x in zip(*some, strict=True)]
-                columns += [np.zeros(len(columns[0]), np.uint8)] * (3 - len(columns))
-                packed = pack(word_factor.bucket_of(columns[0], buckets), dict(zip("abc", columns, strict=True)))
-                yield packed.add_column(1, "kind", pa.array([kind] * packed.num_rows, pa.int32()))
+            if not some:
+                continue
+            columns = [np.concatenate(x) for x in zip(*some, strict=True)]
+            bucket = word_factor.bucket_of(columns[0], buckets)
+            order = np.lexsort((columns[0], bucket))
+            columns, bucket = [x[order] for x in columns], bucket[order]
+            cuts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, np.int64)
+            out = []
+            for a, z in zip(cuts.tolist(), np.r_[cuts, len(bucket)][1:].tolist(), strict=True):
+                names, places = np.unique(columns[-1][a:z], return_inverse=True)
+                packed = [squeezed(x[a:z]) for x in columns[:-1]] + [None] * (4 - len(columns))
+                out.append((int(bucket[a]), kind, *packed, squeezed(names), squeezed(places.astype(np.uint32))))
+            kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 5)
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=["bucket", "kind", "a", "b", "c", "names", "places"])
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        raw: dict[int, list[list[bytes]]] = {k: [[] for _ in kinds] for k, kinds in MET.items()}
+        raw: dict[int, list[list[np.ndarray]]] = {k: [[np.zeros(0, x)] for x in kinds] for k, kinds in MET.items()}
+        asking = {WORD_ASKS: [np.zeros(0, np.uint64)], FEATURE_ASKS: [np.zeros(0, np.uint64)]}
         for batch in batches:
-            columns = [batch.column(c).to_pylist() for c in (2, 3, 4)]
             for i, kind in enumerate(batch.column(1).to_pylist()):
-                for into, values in zip(raw[kind], columns, strict=False):
-                    into.append(restored(values[i]))
-        t = {k: [np.frombuffer(b"".join(raw[k][i]), kind) for i, kind in enumerate(kinds)] for k, kinds in MET.items()}
+                for c, (into, dtype) in enumerate(zip(raw[kind], MET[kind], strict=True)):
+                    into.append(np.frombuffer(restored(batch.column(2 + c)[i].as_py()), dtype))
+                if kind in asking:
+                    names, places = (restored(batch.column(c)[i].as_py()) for c in (5, 6))
+                    asking[kind].append(np.frombuffer(names, np.uint64)[np.frombuffer(places, np.uint32)])
+        t = {k: [np.concatenate(x) for x in columns] for k, columns in raw.items()}
         raw.clear()
         order = np.argsort(t[WORD_COUNTS][0])
         c = np.append(t[WORD_COUNTS][1][order], 0)[index_in(t[WORD_COUNTS][0][order], t[WORD_ASKS][0])]
-        context, feature, asking = t[FEATURE_ASKS]
-        weight = word_factor.answer(*t[WEIGHTS], context, feature) / np.log(10)
-        rows_ = np.concatenate([t[WORD_ASKS][1], asking])
-        row, of = np.unique(rows_, return_inverse=True)
-        none = np.zeros(len(asking))
+        weight = word_factor.answer(*t[WEIGHTS], *t[FEATURE_ASKS]) / np.log(10)
+        row, of = np.unique(np.concatenate(asking[WORD_ASKS] + asking[FEATURE_ASKS]), return_inverse=True)
+        none = np.zeros(len(weight))
         base = np.bincount(of, np.r_[np.log10(c + 1.0), none], len(row))
         known = np.bincount(of, np.r_[c > 0, none], len(row)).astype(np.int64)
         weights_ = np.bincount(of, np.r_[np.zeros(len(c)), weight], len(row))
@@ -413,8 +425,9 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
         row, of = np.unique(t["row"], return_inverse=True)
         yield pa.RecordBatch.from_arrays([pa.array(row.view(np.int64)), pa.array(np.bincount(of, t["logs"], len(row))), pa.array(np.bincount(of, t["known"], len(row)).astype(np.int64)), pa.array(np.bincount(of, t["weights"], len(row)))], names=["row", "rare_logs", "rare_known", "rare_weights"])
 
-    told = counts.select("bucket", F.lit(WORD_COUNTS).alias("kind"), F.col("key").alias("a"), F.col("n").alias("b"), F.lit(None).cast("binary").alias("c"))
-    weighed = features.select("bucket", F.lit(WEIGHTS).alias("kind"), F.col("context").alias("a"), F.col("feature").alias("b"), F.col("weight").alias("c"))
+    none = F.lit(None).cast("binary")
+    told = counts.select("bucket", F.lit(WORD_COUNTS).alias("kind"), F.col("key").alias("a"), F.col("n").alias("b"), none.alias("c"), none.alias("names"), none.alias("places"))
+    weighed = features.select("bucket", F.lit(WEIGHTS).alias("kind"), F.col("context").alias("a"), F.col("feature").alias("b"), F.col("weight").alias("c"), none.alias("names"), none.alias("places"))
     asked = rows.select("doc_id", "text").mapInArrow(tail, MEETING).union(told).union(weighed)
     sums = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket").mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double")
     every = settle(rows.mapInArrow(main, "doc_id long, held_out boolean, row long, n_tokens long, known long, logs double, class_logs double"))

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from topgrove.llm.packed import pack, schema, unpack
+from topgrove.llm.packed import pack, restored, schema, unpack
 from topgrove.llm.textkit import Words, index_in, mix, word_chunks
 
 #: Precision of the Gaussian prior of every weight, gradient steps, and the greatest change of a weight in one of them.
@@ -29,9 +29,11 @@ PRIOR, STEPS, LONGEST = 0.1, 15, 1.0
 HEAD, PORTION = 65_536, 500_000
 
 START_WORD = np.uint64(0x5354415254)
-FOUND = {"context": np.uint64, "feature": np.uint64, "word": np.uint64, "inside": np.uint8, "n": np.int32, "of_word": np.int64}
+#: Features of words in the broadcast vocabulary, on their way to their context; those of other words, on their way to the word.
+FOUND = {"context": np.uint64, "feature": np.uint32, "inside": np.uint8, "of_word": np.int64, "n": np.int32}
+LATE = {"word": np.uint64, "before": np.uint64, "inside": np.uint8, "n": np.int32}
 #: A context has one row with feature 0: its weight is what unseen features of the context have.
-WEIGHTS = {"context": np.uint64, "feature": np.uint64, "weight": np.float32, "n": np.int64}
+WEIGHTS = {"context": np.uint64, "feature": np.uint32, "weight": np.float16, "n": np.int32}
 
 
 def words_before(words: Words) -> np.ndarray:
@@ -44,24 +46,34 @@ def words_before(words: Words) -> np.ndarray:
 
 
 def feature_names(before: np.ndarray, word: np.ndarray, inside: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(name of the context and class, name of the feature); neither is 0."""
+    """(64-bit name of the context and class, 32-bit hash of the feature inside it); no feature is 0."""
     context = mix(before * np.uint64(0x9E3779B97F4A7C15) + inside.astype(np.uint64) + np.uint64(1))
-    feature = mix(mix(before + np.uint64(0x2545F4914F6CDD1D)) ^ word)
-    return context | np.uint64(1), feature | np.uint64(1)
+    return context, (mix(before ^ mix(word + np.uint64(0x2545F4914F6CDD1D))) >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
+
+
+def pair_names(context: np.ndarray, feature: np.ndarray) -> np.ndarray:
+    return mix(context + feature.astype(np.uint64) * np.uint64(0x9FB21C651E98DF25))
 
 
 def bucket_of(context: np.ndarray, buckets: int) -> np.ndarray:
     return (mix(context) % np.uint64(buckets)).astype(np.int64)
 
 
-def _summed(t: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
-    _, first, where = np.unique(t["feature"], return_index=True, return_inverse=True)
+def _summed(key: np.ndarray, t: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
+    """One row a key, with the sum of n."""
+    _, first, where = np.unique(key, return_index=True, return_inverse=True)
     return {c: x[first] for c, x in t.items() if c != "n"} | {"n": np.bincount(where, t["n"], len(first)).astype(np.int32)}
 
 
+def _by_context(t: dict[str, np.ndarray], buckets: int) -> pa.RecordBatch:
+    """Packed by context; equal contexts stand together, which packs far smaller."""
+    t = _summed(pair_names(t["context"], t["feature"]), t)
+    order = np.argsort(t["context"])
+    return pack(bucket_of(t["context"][order], buckets), {c: t[c][order] for c in FOUND})
+
+
 def feature_counts(train: DataFrame, vocab, own: int, buckets: int) -> DataFrame:
-    """Counts of all features of the training texts, packed; `late` ones (of words outside the broadcast vocabulary) by word,
-    the others, with their word's count, by context."""
+    """Counts of all features of the training texts, packed: kind 0 as FOUND, kind 1 as LATE."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts, held = [], 0
@@ -71,9 +83,8 @@ def feature_counts(train: DataFrame, vocab, own: int, buckets: int) -> DataFrame
                     continue
                 inside = vocab.value.classes(words)
                 open_ = inside >= own  # a class of one word leaves nothing to be told
-                word, before, inside = words.hashes[open_], words_before(words)[open_], inside[open_].astype(np.uint8)
-                context, feature = feature_names(before, word, inside)
-                parts.append(_summed({"context": context, "feature": feature, "word": word, "inside": inside, "n": np.ones(len(word), np.int32)}))
+                t = {"word": words.hashes[open_], "before": words_before(words)[open_], "inside": inside[open_].astype(np.uint8), "n": np.ones(open_.sum(), np.int32)}
+                parts.append(_summed(mix(t["before"]) ^ t["word"], t))
                 held += len(parts[-1]["n"])
                 if held > PORTION:
                     yield from portion(parts)
@@ -82,41 +93,52 @@ def feature_counts(train: DataFrame, vocab, own: int, buckets: int) -> DataFrame
             yield from portion(parts)
 
     def portion(parts: list) -> Iterator[pa.RecordBatch]:
-        t = _summed({c: np.concatenate([p[c] for p in parts]) for c in parts[0]})
+        t = {c: np.concatenate([p[c] for p in parts]) for c in LATE}
+        t = _summed(mix(t["before"]) ^ t["word"], t)
         where = index_in(vocab.value.head, t["word"])
         late = where == len(vocab.value.head)
-        t["of_word"] = np.append(vocab.value.head_n, 0)[where]
-        for flag, rows in ((False, ~late), (True, late)):
-            if rows.any():
-                some = {c: t[c][rows] for c in FOUND}
-                packed = pack(bucket_of(some["word"] if flag else some["context"], buckets), some)
-                yield packed.append_column("late", pa.array([flag] * packed.num_rows))
+        if not late.all():
+            context, feature = feature_names(t["before"][~late], t["word"][~late], t["inside"][~late])
+            packed = _by_context({"context": context, "feature": feature, "inside": t["inside"][~late], "of_word": vocab.value.head_n[where[~late]], "n": t["n"][~late]}, buckets)
+            yield tagged(0, packed)
+        if late.any():
+            order = np.argsort(t["word"][late])
+            some = {c: t[c][late][order] for c in LATE}
+            yield tagged(1, pack(bucket_of(some["word"], buckets), some))
 
-    return train.mapInArrow(run, schema(FOUND) + ", late boolean")
+    def tagged(kind: int, packed: pa.RecordBatch) -> pa.RecordBatch:
+        columns = [packed.column(c) for c in range(1, packed.num_columns)] + [pa.nulls(packed.num_rows, pa.binary())] * (6 - packed.num_columns)
+        return pa.RecordBatch.from_arrays([packed.column(0), pa.array([kind] * packed.num_rows, pa.int32()), *columns], names=["bucket", "kind", *"abcde"])
 
+    return train.mapInArrow(run, "bucket int, kind int, a binary, b binary, c binary, d binary, e binary")
 
-def with_word_counts(late: DataFrame, counts: DataFrame, kinds: dict[str, type], buckets: int) -> DataFrame:
-    """The late features with their words' counts, packed by context.  `counts`: packed key, form, n by word."""
 
-    def as_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            t = unpack([batch], kinds)
-            if len(t["key"]):
-                zero = np.zeros(len(t["key"]), np.uint64)
-                yield pack(bucket_of(t["key"], buckets), {"context": zero, "feature": zero, "word": t["key"], "inside": zero.astype(np.uint8), "n": np.zeros(len(zero), np.int32), "of_word": t["n"]})
+def known_words(found: DataFrame) -> DataFrame:
+    return found.where("kind = 0").select("bucket", *(F.col(x).alias(c) for x, c in zip("abcde", FOUND, strict=True)))
 
-    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = unpack(batches, FOUND)
-        told = t["n"] == 0
-        order = np.argsort(t["word"][told])
-        key, n = t["word"][told][order], t["of_word"][told][order]
-        asks = {c: x[~told] for c, x in t.items()}
-        if len(asks["n"]):
-            asks["of_word"] = np.append(n, 0)[index_in(key, asks["word"])]
-            asks = _summed(asks)
-            yield pack(bucket_of(asks["context"], buckets), {c: asks[c] for c in FOUND})
 
-    return late.union(counts.mapInArrow(as_rows, schema(FOUND))).repartition(buckets, "bucket").mapInArrow(meet, schema(FOUND))
+def with_word_counts(found: DataFrame, counts: DataFrame, buckets: int) -> DataFrame:
+    """The features of other words with their words' counts, packed by context.  `counts`: packed key and n by word."""
+
+    def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        told, asks = [], []
+        for batch in batches:
+            for row, kind in enumerate(batch.column(1).to_pylist()):
+                into, kinds = (told, {"key": np.uint64, "n": np.int64}) if kind == 2 else (asks, LATE)
+                into.append({c: np.frombuffer(restored(batch.column(2 + i)[row].as_py()), k) for i, (c, k) in enumerate(kinds.items())})
+        if not asks:
+            return
+        t = {c: np.concatenate([x[c] for x in asks]) for c in LATE}
+        key, n = (np.concatenate([np.zeros(0, k), *(x[c] for x in told)]) for c, k in (("key", np.uint64), ("n", np.int64)))
+        order = np.argsort(key)
+        of_word = np.append(n[order], 0)[index_in(key[order], t["word"])]
+        context, feature = feature_names(t["before"], t["word"], t["inside"])
+        yield _by_context({"context": context, "feature": feature, "inside": t["inside"], "of_word": of_word, "n": t["n"]}, buckets)
+
+    none = F.lit(None).cast("binary")
+    late = found.where("kind = 1").select("bucket", "kind", "a", "b", "c", "d")
+    told = counts.select("bucket", F.lit(2).alias("kind"), F.col("key").alias("a"), F.col("n").alias("b"), none.alias("c"), none.alias("d"))
+    return late.union(told).repartition(buckets, "bucket").mapInArrow(meet, schema(FOUND))
 
 
 def fit(group: np.ndarray, n: np.ndarray, base: np.ndarray, prior: float = PRIOR, steps: int = STEPS) -> tuple[np.ndarray, np.ndarray]:
@@ -142,7 +164,8 @@ def train_weights(found: DataFrame, class_sizes: np.ndarray, buckets: int, prior
             for row in range(batch.num_rows):
                 by_bucket.setdefault(batch.column(0)[row].as_py(), []).append(batch.slice(row, 1))
         for bucket, rows in by_bucket.items():
-            t = _summed(unpack(rows, FOUND))
+            t = unpack(rows, FOUND)
+            t = _summed(pair_names(t["context"], t["feature"]), t)
             order = np.argsort(t["context"], kind="stable")
             t = {c: x[order] for c, x in t.items()}
             fresh = np.r_[True, t["context"][1:] != t["context"][:-1]]
@@ -150,9 +173,11 @@ def train_weights(found: DataFrame, class_sizes: np.ndarray, buckets: int, prior
             weight, log_z = fit(group, t["n"].astype(np.float64), (t["of_word"] + 1.0) / class_sizes[t["inside"]], prior)
             contexts = t["context"][fresh]
             columns = {
-                "context": np.r_[t["context"], contexts], "feature": np.r_[t["feature"], np.zeros(len(contexts), np.uint64)],
-                "weight": np.r_[weight - log_z[group], -log_z].astype(np.float32), "n": np.r_[t["n"].astype(np.int64), np.zeros(len(contexts), np.int64)],
+                "context": np.r_[t["context"], contexts], "feature": np.r_[t["feature"], np.zeros(len(contexts), np.uint32)],
+                "weight": np.r_[weight - log_z[group], -log_z].astype(np.float16), "n": np.r_[t["n"], np.zeros(len(contexts), np.int32)],
             }
+            order = np.argsort(columns["context"])
+            columns = {c: x[order] for c, x in columns.items()}
             yield pack(np.full(len(columns["n"]), bucket), columns)
 
     return found.repartition(buckets, "bucket").mapInArrow(run, schema(WEIGHTS))
@@ -170,12 +195,12 @@ class HeadFeatures:
                     t = unpack([batch.slice(row, 1)], WEIGHTS)
                     i = np.argsort(-t["n"], kind="stable")[:each]
                     i = i[t["feature"][i] > 0]
-                    yield pa.RecordBatch.from_arrays([pa.array(t["feature"][i].view(np.int64)), pa.array(t["weight"][i]), pa.array(t["n"][i])], names=["feature", "weight", "n"])
+                    yield pa.RecordBatch.from_arrays([pa.array(pair_names(t["context"][i], t["feature"][i]).view(np.int64)), pa.array(t["weight"][i].astype(np.float32)), pa.array(t["n"][i])], names=["pair", "weight", "n"])
 
-        head = weights.mapInArrow(top, "feature long, weight float, n long").orderBy(F.desc("n"), "feature").limit(HEAD).toArrow()
-        feature = head.column("feature").to_numpy().view(np.uint64)
-        order = np.argsort(feature)
-        self.feature, self.weight = feature[order], head.column("weight").to_numpy()[order].astype(np.float64)
+        head = weights.mapInArrow(top, "pair long, weight float, n int").orderBy(F.desc("n"), "pair").limit(HEAD).toArrow()
+        pair = head.column("pair").to_numpy().view(np.uint64)
+        order = np.argsort(pair)
+        self.pair, self.weight = pair[order], head.column("weight").to_numpy()[order].astype(np.float64)
 
 
 def ask(words: Words, inside: np.ndarray, own: int, names: np.ndarray, head: HeadFeatures) -> tuple[tuple[np.ndarray, ...], np.ndarray]:
@@ -183,8 +208,8 @@ def ask(words: Words, inside: np.ndarray, own: int, names: np.ndarray, head: Hea
     open_ = inside >= own
     doc = words.doc_of()[open_]
     context, feature = feature_names(words_before(words)[open_], words.hashes[open_], inside[open_].astype(np.uint8))
-    where = index_in(head.feature, feature)
-    here = where < len(head.feature)
+    where = index_in(head.pair, pair_names(context, feature))
+    here = where < len(head.pair)
     sums = np.bincount(doc[here], head.weight[where[here]], words.n_docs)
     return (context[~here], feature[~here], names[doc[~here]]), sums
 
@@ -193,9 +218,10 @@ def answer(context: np.ndarray, feature: np.ndarray, weight: np.ndarray, of_cont
     """The weight of each asked feature: its own if it was seen, else its context's, else 0."""
     whole = feature == 0
     out = np.zeros(len(of_context))
-    for keys, values, wanted in ((context[whole], weight[whole], of_context), (feature[~whole], weight[~whole], of_feature)):
+    seen, wanted = pair_names(context[~whole], feature[~whole]), pair_names(of_context, of_feature)
+    for keys, values, asked in ((context[whole], weight[whole], of_context), (seen, weight[~whole], wanted)):
         order = np.argsort(keys)
-        where = index_in(keys[order], wanted)
+        where = index_in(keys[order], asked)
         hit = where < len(keys)
         out[hit] = values[order][where[hit]]
     return out
