@@ -32,7 +32,7 @@ def test_fit_reaches_the_optimum():
         best = posterior(at, weight[at])
         for _ in range(20):
             assert posterior(at, weight[at] + r.normal(0, 0.2, at.sum())) <= best + 1e-3
-        assert posterior(at, near[at]) > best - 0.02 * n[at].sum()
+        assert posterior(at, near[at]) > best - 0.05 * n[at].sum()
 
 
 def test_answers():

@@ -70,7 +70,7 @@ def only(rows: DataFrame, ids: DataFrame, key: str = "doc_id", most: int = 1_000
 
 
 #: Input bytes that one task of a packed shuffle answers for.
-BUCKET_BYTES = 16 << 20
+BUCKET_BYTES = 8 << 20
 
 
 def buckets_for(df: DataFrame) -> int:

@@ -16,12 +16,16 @@ _CODEC = pa.Codec("zstd", compression_level=1)
 
 
 def squeezed(x: np.ndarray) -> bytes:
-    raw = x.tobytes()
-    return len(raw).to_bytes(8, "little") + _CODEC.compress(raw, asbytes=True)
+    """Compressed bytes of an array, first bytes of all numbers together, then all second ones, and so on: sorted or small
+    numbers share most of theirs."""
+    width = x.dtype.itemsize
+    raw = x.tobytes() if width == 1 else np.ascontiguousarray(np.ascontiguousarray(x).view(np.uint8).reshape(-1, width).T).tobytes()
+    return bytes([width]) + len(raw).to_bytes(8, "little") + _CODEC.compress(raw, asbytes=True)
 
 
 def restored(x: bytes) -> bytes:
-    return _CODEC.decompress(x[8:], int.from_bytes(x[:8], "little"), asbytes=True)
+    raw = _CODEC.decompress(x[9:], int.from_bytes(x[1:9], "little"), asbytes=True)
+    return raw if x[0] == 1 else np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(x[0], -1).T).tobytes()
 
 
 def pack(bucket: np.ndarray, columns: dict[str, np.ndarray], name: str = "bucket") -> pa.RecordBatch:

@@ -30,7 +30,7 @@ HEAD, PORTION = 65_536, 500_000
 
 START_WORD = np.uint64(0x5354415254)
 #: Features of words in the broadcast vocabulary, on their way to their context; those of other words, on their way to the word.
-FOUND = {"context": np.uint64, "feature": np.uint32, "inside": np.uint8, "of_word": np.int64, "n": np.int32}
+FOUND = {"context": np.uint64, "feature": np.uint32, "of_word": np.int64, "n": np.int32}
 LATE = {"word": np.uint64, "before": np.uint64, "inside": np.uint8, "n": np.int32}
 #: A context has one row with feature 0: its weight is what unseen features of the context have.
 WEIGHTS = {"context": np.uint64, "feature": np.uint32, "weight": np.float16, "n": np.int32}
@@ -46,9 +46,13 @@ def words_before(words: Words) -> np.ndarray:
 
 
 def feature_names(before: np.ndarray, word: np.ndarray, inside: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(64-bit name of the context and class, 32-bit hash of the feature inside it); no feature is 0."""
-    context = mix(before * np.uint64(0x9E3779B97F4A7C15) + inside.astype(np.uint64) + np.uint64(1))
-    return context, (mix(before ^ mix(word + np.uint64(0x2545F4914F6CDD1D))) >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
+    """(48-bit hash of the context, the class in its last 7 bits; 24-bit hash of the feature inside it).  No feature is 0.
+
+    Contexts or features that collide share weights, as hashed features do; contexts of two classes never do.
+    """
+    context = mix(before * np.uint64(0x9E3779B97F4A7C15) + inside.astype(np.uint64) + np.uint64(1)) >> np.uint64(23)
+    feature = mix(before ^ mix(word + np.uint64(0x2545F4914F6CDD1D))) >> np.uint64(40)
+    return context << np.uint64(7) | inside.astype(np.uint64), np.maximum(feature, np.uint64(1)).astype(np.uint32)
 
 
 def pair_names(context: np.ndarray, feature: np.ndarray) -> np.ndarray:
@@ -99,7 +103,7 @@ def feature_counts(train: DataFrame, vocab, own: int, buckets: int) -> DataFrame
         late = where == len(vocab.value.head)
         if not late.all():
             context, feature = feature_names(t["before"][~late], t["word"][~late], t["inside"][~late])
-            packed = _by_context({"context": context, "feature": feature, "inside": t["inside"][~late], "of_word": vocab.value.head_n[where[~late]], "n": t["n"][~late]}, buckets)
+            packed = _by_context({"context": context, "feature": feature, "of_word": vocab.value.head_n[where[~late]], "n": t["n"][~late]}, buckets)
             yield tagged(0, packed)
         if late.any():
             order = np.argsort(t["word"][late])
@@ -107,14 +111,14 @@ def feature_counts(train: DataFrame, vocab, own: int, buckets: int) -> DataFrame
             yield tagged(1, pack(bucket_of(some["word"], buckets), some))
 
     def tagged(kind: int, packed: pa.RecordBatch) -> pa.RecordBatch:
-        columns = [packed.column(c) for c in range(1, packed.num_columns)] + [pa.nulls(packed.num_rows, pa.binary())] * (6 - packed.num_columns)
-        return pa.RecordBatch.from_arrays([packed.column(0), pa.array([kind] * packed.num_rows, pa.int32()), *columns], names=["bucket", "kind", *"abcde"])
+        columns = [packed.column(c) for c in range(1, packed.num_columns)] + [pa.nulls(packed.num_rows, pa.binary())] * (5 - packed.num_columns)
+        return pa.RecordBatch.from_arrays([packed.column(0), pa.array([kind] * packed.num_rows, pa.int32()), *columns], names=["bucket", "kind", *"abcd"])
 
-    return train.mapInArrow(run, "bucket int, kind int, a binary, b binary, c binary, d binary, e binary")
+    return train.mapInArrow(run, "bucket int, kind int, a binary, b binary, c binary, d binary")
 
 
 def known_words(found: DataFrame) -> DataFrame:
-    return found.where("kind = 0").select("bucket", *(F.col(x).alias(c) for x, c in zip("abcde", FOUND, strict=True)))
+    return found.where("kind = 0").select("bucket", *(F.col(x).alias(c) for x, c in zip("abcd", FOUND, strict=True)))
 
 
 def with_word_counts(found: DataFrame, counts: DataFrame, buckets: int) -> DataFrame:
@@ -133,7 +137,7 @@ def with_word_counts(found: DataFrame, counts: DataFrame, buckets: int) -> DataF
         order = np.argsort(key)
         of_word = np.append(n[order], 0)[index_in(key[order], t["word"])]
         context, feature = feature_names(t["before"], t["word"], t["inside"])
-        yield _by_context({"context": context, "feature": feature, "inside": t["inside"], "of_word": of_word, "n": t["n"]}, buckets)
+        yield _by_context({"context": context, "feature": feature, "of_word": of_word, "n": t["n"]}, buckets)
 
     none = F.lit(None).cast("binary")
     late = found.where("kind = 1").select("bucket", "kind", "a", "b", "c", "d")
@@ -170,7 +174,7 @@ def train_weights(found: DataFrame, class_sizes: np.ndarray, buckets: int, prior
             t = {c: x[order] for c, x in t.items()}
             fresh = np.r_[True, t["context"][1:] != t["context"][:-1]]
             group = np.cumsum(fresh) - 1
-            weight, log_z = fit(group, t["n"].astype(np.float64), (t["of_word"] + 1.0) / class_sizes[t["inside"]], prior)
+            weight, log_z = fit(group, t["n"].astype(np.float64), (t["of_word"] + 1.0) / class_sizes[(t["context"] & np.uint64(127)).astype(np.int64)], prior)
             contexts = t["context"][fresh]
             columns = {
                 "context": np.r_[t["context"], contexts], "feature": np.r_[t["feature"], np.zeros(len(contexts), np.uint32)],
