@@ -332,9 +332,11 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     found = settle(word_factor.feature_counts(train, vocab, OWN, buckets))
     every = word_factor.known_words(found).union(word_factor.with_word_counts(found, counts, buckets))
     features = settle(word_factor.train_weights(every, sizes, buckets, prior))
-    release(spark)
     discard(found)
+    del found, every
+    release(spark)
     head = spark.sparkContext.broadcast(word_factor.HeadFeatures(features, buckets))
+    release(spark)
 
     def main(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         k = GROUPS + 1
@@ -374,7 +376,7 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
                 parts[WORD_ASKS].append((words.hashes[rare], np.repeat(names, words.counts())[rare]))
                 parts[FEATURE_ASKS].append(word_factor.ask(words, vocab.value.classes(words), OWN, names, head.value)[0])
                 held += sum(len(x[-1][0]) for x in parts.values())
-                if held > PORTION:
+                if held > 2 * PORTION:
                     yield from portions(parts)
                     parts, held = {WORD_ASKS: [], FEATURE_ASKS: []}, 0
         yield from portions(parts)
@@ -431,6 +433,7 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     asked = rows.select("doc_id", "text").mapInArrow(tail, MEETING).union(told).union(weighed)
     sums = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket").mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double")
     every = settle(rows.mapInArrow(main, "doc_id long, held_out boolean, row long, n_tokens long, known long, logs double, class_logs double"))
+    release(spark)
     times = every.groupBy("row").agg(F.count("*").alias("times"))  # equal rows have asked together
     joined = every.join(times, "row").join(sums, "row", "left")
     end = float(np.log10(model.class_n[END] + 1.0))
