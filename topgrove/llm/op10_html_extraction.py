@@ -6,9 +6,12 @@ capacities.  Neighbouring blocks and blocks under one parent are joined by
 smoothness edges, and a maximum flow separates content from boilerplate at
 least total cost.
 
-The classifier is a fixed linear model over structural cues (no labelled pages
-exist to train it on); blocks inside elements that never show article text
-(script, style, form controls, templates) are not blocks at all.
+The classifier is a linear model over structural cues.  The tables have no
+labelled pages, so it is fitted on made ones (made_pages.py), whose article
+blocks are known: logistic regression with a Gaussian prior around PRIOR_WEIGHTS,
+which hold what the made pages are too few to tell.  Blocks inside elements that
+never show article text (script, style, form controls, templates) are not blocks
+at all.  Scanning, blocks and the cut take time about linear in the page.
 
 Edge cases: null or empty html, or a page without content, gives an empty text;
 unclosed elements end with their parent; broken tags are read as text; repeated
@@ -21,16 +24,21 @@ from __future__ import annotations
 import html as entities
 import math
 import re
-from collections import deque
+from collections import Counter
 from collections.abc import Iterator
+from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topgrove.llm.common import table
+from topgrove.llm.cut import min_cut
+from topgrove.llm.made_pages import Page
 
-_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?\]\]>|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*)>", re.S)
+#: A tag ends at the next "<" outside quotes, so a broken one is given up there and not at the end of the page.
+_TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^<>]*+>|<(/?)([a-zA-Z][^\s/<>]*+)((?:\"[^\"]*+\"|'[^']*+'|[^<>\"'])*+)>", re.S)
 _ATTR = re.compile(r"\b(class|id|role|hidden|aria-hidden|style)\b(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+))?", re.I)
 _SPACE = re.compile(r"\s+")
 
@@ -44,9 +52,11 @@ _BOILER = re.compile(r"(?:^|[^a-z])(?:ads?|advert\w*|sponsor\w*|promo\w*|banner|
 _CONTENT = re.compile(r"(?:^|[^a-z])(?:article|content|main|post|entry|story|body|text)(?:$|[^a-z])")
 _COMMENTS = re.compile(r"(?:^|[^a-z])(?:comments?|comment-\w+|disqus|replies|reply)(?:$|[^a-z])")
 
-#: Weights of the block classifier: positive speaks for content.
-WEIGHTS = {"bias": -0.6, "in_content": 2.6, "in_boiler": -5.0, "named_boiler": -5.0, "named_content": 0.8, "p": 1.0, "heading": 0.6, "item": -0.4, "length": 0.35, "links": -2.5, "header": -2.5}
+#: Means of the weights' prior: positive speaks for content.
+PRIOR_WEIGHTS = {"bias": -0.6, "in_content": 2.6, "in_boiler": -5.0, "named_boiler": -5.0, "named_content": 0.8, "p": 1.0, "heading": 0.6, "item": -0.4, "length": 0.35, "links": -2.5, "header": -2.5}
 NEIGHBOUR, SIBLING = 0.45, 0.55
+#: Made pages that the classifier is fitted on, the precision of the prior, and gradient steps.
+MADE, PRECISION, STEPS = 400, 40.0, 300
 
 
 class Block:
@@ -54,13 +64,15 @@ class Block:
 
 
 class _Node:
-    __slots__ = ("tag", "key", "content", "boiler", "named_boiler", "named_content", "silent", "header")
+    __slots__ = ("tag", "key", "content", "boiler", "named_boiler", "named_content", "silent", "header", "holder")
 
 
 def blocks_of(html: str) -> list[Block]:
     """The page's text blocks in page order."""
     root = _Node()
     root.tag, root.key, root.content, root.boiler, root.named_boiler, root.named_content, root.silent, root.header = "", 0, False, False, False, False, False, False
+    root.holder = 0
+    open_tags: Counter[str] = Counter()
     stack, blocks, buffer, serial, anchors = [root], [], [], 0, 0
     linked = 0
 
@@ -70,9 +82,7 @@ def blocks_of(html: str) -> list[Block]:
             text = _SPACE.sub(" ", entities.unescape("".join(buffer))).strip()
             if text:
                 # the element that holds the block, below any inline elements
-                k = len(stack) - 1
-                while k and stack[k].tag in INLINE:
-                    k -= 1
+                k = stack[-1].holder
                 at, b = stack[k], Block()
                 b.text, b.tag, b.linked = text, at.tag, linked
                 b.parent = stack[k - 1].key if k else 0
@@ -83,7 +93,9 @@ def blocks_of(html: str) -> list[Block]:
 
     def pop() -> None:
         nonlocal anchors
-        if stack.pop().tag == "a":
+        tag = stack.pop().tag
+        open_tags[tag] -= 1
+        if tag == "a":
             anchors -= 1
 
     at, skip_to = 0, None
@@ -101,12 +113,14 @@ def blocks_of(html: str) -> list[Block]:
         name = m[2]
         if name is None:
             if m[0].startswith("<![CDATA["):
-                buffer.append(entities.escape(m[0][9:-3]))
+                buffer.append(entities.escape(m[0][9:].removesuffix("]]>")))
             continue
         tag = name.lower()
         if m[1]:
             if tag not in INLINE:
                 flush()
+            if not open_tags[tag]:
+                continue
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k].tag == tag:
                     while len(stack) > k:
@@ -122,15 +136,11 @@ def blocks_of(html: str) -> list[Block]:
         if tag not in INLINE:
             flush()
             if tag in BREAKS_P or tag in ("li", "dd", "dt", "tr", "td", "th", "option"):
-                self_nest = tag in ("li", "dd", "dt", "tr", "td", "th", "option")
-                for k in range(len(stack) - 1, 0, -1):
-                    other = stack[k].tag
-                    if other == "p" and tag in BREAKS_P or self_nest and other == tag:
-                        while len(stack) > k:
-                            pop()
-                        break
-                    if other not in INLINE:
-                        break
+                k = stack[-1].holder
+                other = stack[k].tag
+                if k and (other == "p" and tag in BREAKS_P or tag not in BREAKS_P and other == tag):
+                    while len(stack) > k:
+                        pop()
         if tag in VOID:
             continue
         attrs = m[3]
@@ -159,7 +169,9 @@ def blocks_of(html: str) -> list[Block]:
                         node.named_content = True
                 elif k == "hidden" or k == "aria-hidden" and v == "true" or k == "style" and re.search(r"display\s*:\s*none", v):
                     node.silent = True
+        node.holder = stack[-1].holder if tag in INLINE else len(stack)
         stack.append(node)
+        open_tags[tag] += 1
         if tag == "a":
             anchors += 1
     if at < len(html) and not stack[-1].silent:
@@ -168,71 +180,49 @@ def blocks_of(html: str) -> list[Block]:
     return blocks
 
 
+CUES = tuple(PRIOR_WEIGHTS)
+
+
+def cues(b: Block) -> dict[str, float]:
+    """What the classifier sees of a block."""
+    return {
+        "bias": 1.0, "in_content": b.content, "in_boiler": b.boiler, "named_boiler": b.named_boiler, "named_content": b.named_content,
+        "p": b.tag == "p", "heading": b.tag in ("h1", "h2", "h3", "h4", "h5", "h6"), "item": b.tag in ("li", "td", "dt", "dd"), "length": min(math.log1p(len(b.text)), 6.0),
+        "links": min(1.0, b.linked / max(1, len(b.text))) * (not b.content), "header": b.header and not b.content,
+    }
+
+
 def content_cost(b: Block, weights: dict[str, float]) -> float:
     """The classifier's score: above 0 for content, below 0 for boilerplate."""
-    w = weights
-    s = w["bias"] + w["length"] * min(math.log1p(len(b.text)), 6.0)
-    s += w["in_content"] * b.content + w["named_content"] * b.named_content + w["in_boiler"] * b.boiler + w["named_boiler"] * b.named_boiler
-    if b.tag == "p":
-        s += w["p"]
-    elif b.tag in ("h1", "h2", "h3", "h4", "h5", "h6"):
-        s += w["heading"]
-    elif b.tag in ("li", "td", "dt", "dd"):
-        s += w["item"]
-    if b.header and not b.content:
-        s += w["header"]
-    if b.linked and not b.content:
-        s += w["links"] * min(1.0, b.linked / max(1, len(b.text)))
-    return s
-
-
-def min_cut(costs: list[float], edges: list[tuple[int, int, float]]) -> list[bool]:
-    """True for nodes on the source (content) side of a minimum cut; augmenting shortest paths."""
-    n = len(costs)
-    source, sink = n, n + 1
-    to: list[int] = []
-    room: list[float] = []
-    out: list[list[int]] = [[] for _ in range(n + 2)]
-
-    def join(u: int, v: int, forth: float, back: float) -> None:
-        out[u].append(len(to))
-        to.append(v)
-        room.append(forth)
-        out[v].append(len(to))
-        to.append(u)
-        room.append(back)
-
-    for i, c in enumerate(costs):
-        if c > 0:
-            join(source, i, c, 0.0)
-        elif c < 0:
-            join(i, sink, -c, 0.0)
-    for u, v, c in edges:
-        join(u, v, c, c)
-    while True:
-        via: dict[int, int] = {source: -1}
-        queue = deque([source])
-        while queue and sink not in via:
-            u = queue.popleft()
-            for e in out[u]:
-                if room[e] > 1e-9 and to[e] not in via:
-                    via[to[e]] = e
-                    queue.append(to[e])
-        if sink not in via:
-            return [i in via for i in range(n)]
-        flow, v = math.inf, sink
-        while v != source:
-            flow = min(flow, room[via[v]])
-            v = to[via[v] ^ 1]
-        v = sink
-        while v != source:
-            e = via[v]
-            room[e] -= flow
-            room[e ^ 1] += flow
-            v = to[e ^ 1]
-
-
-def label_blocks(blocks: list[Block], weights: dict[str, float] = WEIGHTS) -> list[bool]:
+    return sum(weights[c] * x for c, x in cues(b).items() if x)
+
+
+def made_blocks(seeds: range) -> tuple[list[Block], list[bool]]:
+    """Blocks of made pages and whether each is part of the article."""
+    blocks, labels = [], []
+    for seed in seeds:
+        page = Page(seed)
+        blocks += blocks_of(page.text)
+        labels += page.labels
+    return blocks, labels
+
+
+@lru_cache(maxsize=1)
+def fitted_weights(pages: int = MADE) -> dict[str, float]:
+    """Logistic regression on the blocks of made pages, each page's seed being a site of its own."""
+    blocks, labels = made_blocks(range(pages))
+    x = np.array([[float(v) for v in cues(b).values()] for b in blocks])
+    y = np.array(labels, float)
+    prior = np.array([PRIOR_WEIGHTS[c] for c in CUES])
+    w = prior.copy()
+    for _ in range(STEPS):  # Newton's bound: the curvature of the logistic loss is 1/4 at most
+        p = 1 / (1 + np.exp(-(x @ w)))
+        gradient = x.T @ (p - y) + PRECISION * (w - prior)
+        w -= np.linalg.solve(x.T @ x / 4 + PRECISION * np.eye(len(w)), gradient)
+    return dict(zip(CUES, w.tolist(), strict=True))
+
+
+def label_blocks(blocks: list[Block], weights: dict[str, float]) -> list[bool]:
     """Content or not, by minimum cut.  Runs of like-minded blocks under one parent are merged first: the cut is the same,
     since no minimum cut parts nodes that agree in sign and are joined to each other."""
     costs = [content_cost(b, weights) for b in blocks]
@@ -259,19 +249,21 @@ def label_blocks(blocks: list[Block], weights: dict[str, float] = WEIGHTS) -> li
     return [side[g] for g in group]
 
 
-def main_text(html: str | None) -> str:
+def main_text(html: str | None, weights: dict[str, float] | None = None) -> str:
     if not html:
         return ""
     blocks = blocks_of(html)
-    return "\n\n".join(b.text for b, keep in zip(blocks, label_blocks(blocks), strict=True) if keep)
+    return "\n\n".join(b.text for b, keep in zip(blocks, label_blocks(blocks, weights or fitted_weights()), strict=True) if keep)
 
 
 def extract_pages(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars of every page; one narrow pass."""
 
+    weights = fitted_weights()
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            found = [main_text(x) for x in batch.column(2).to_pylist()]
+            found = [main_text(x, weights) for x in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.string()), pa.array(list(map(len, found)), pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
     columns = [F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html")]
