@@ -7,6 +7,8 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
+from topgrove.llm.textkit import give_back
+
 
 def schema(kinds: dict[str, type], key: str = "bucket int") -> str:
     return ", ".join([key, *(f"{c} binary" for c in kinds)])
@@ -41,6 +43,7 @@ def pack(bucket: np.ndarray, columns: dict[str, np.ndarray], name: str = "bucket
 
 
 def unpack(batches: Iterator[pa.RecordBatch] | list[pa.RecordBatch], kinds: dict[str, type]) -> dict[str, np.ndarray]:
+    give_back()
     kept = [b for b in batches if b.num_rows]
     if not kept:
         return {c: np.zeros(0, k) for c, k in kinds.items()}
