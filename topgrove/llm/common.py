@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import threading
 import uuid
 from collections.abc import Callable, Iterator
 from contextlib import contextmanager
@@ -43,6 +44,25 @@ def shared_dir(spark: SparkSession) -> str:
     return base.rstrip("/")
 
 
+_SCRATCH = threading.local()
+
+
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[list[DataFrame]]:
+    """Deletes the tables settled inside it, but for those put into the list that it gives."""
+    outer, kept = getattr(_SCRATCH, "tables", None), []
+    _SCRATCH.tables = []
+    try:
+        yield kept
+    finally:
+        mine, _SCRATCH.tables = _SCRATCH.tables, outer
+        paths = {df.settled_at for df in kept}
+        for df in mine:
+            if df.settled_at not in paths:
+                discard(df)
+        release(spark)
+
+
 def settle(df: DataFrame) -> DataFrame:
     """Write `df` to the shared folder and read it back: cuts the lineage, survives lost executors."""
     spark = df.sparkSession
@@ -50,6 +70,8 @@ def settle(df: DataFrame) -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.settled_at = path
+    if getattr(_SCRATCH, "tables", None) is not None:
+        _SCRATCH.tables.append(out)
     return out
 
 
@@ -70,7 +92,7 @@ def only(rows: DataFrame, ids: DataFrame, key: str = "doc_id", most: int = 1_000
 
 
 #: Input bytes that one task of a packed shuffle answers for.
-BUCKET_BYTES = 8 << 20
+BUCKET_BYTES = 4 << 20
 
 
 def buckets_for(df: DataFrame) -> int:

@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topgrove.llm import word_factor
-from topgrove.llm.common import buckets_for, discard, fold_of, release, settle, table, texts
+from topgrove.llm.common import buckets_for, discard, fold_of, release, settle, small_batches, table, texts
 from topgrove.llm.packed import pack, restored, schema, squeezed, unpack
 from topgrove.llm.textkit import Words, index_in, mix, sums_by, word_chunks
 
@@ -331,7 +331,8 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     inside = np.log10(sizes)
     found = settle(word_factor.feature_counts(train, vocab, OWN, buckets))
     every = word_factor.known_words(found).union(word_factor.with_word_counts(found, counts, buckets))
-    features = settle(word_factor.train_weights(every, sizes, buckets, prior))
+    with small_batches(spark, 64):  # packed rows are large
+        features = settle(word_factor.train_weights(every, sizes, buckets, prior))
     discard(found)
     del found, every
     release(spark)
@@ -431,7 +432,10 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     told = counts.select("bucket", F.lit(WORD_COUNTS).alias("kind"), F.col("key").alias("a"), F.col("n").alias("b"), none.alias("c"), none.alias("names"), none.alias("places"))
     weighed = features.select("bucket", F.lit(WEIGHTS).alias("kind"), F.col("context").alias("a"), F.col("feature").alias("b"), F.col("weight").alias("c"), none.alias("names"), none.alias("places"))
     asked = rows.select("doc_id", "text").mapInArrow(tail, MEETING).union(told).union(weighed)
-    sums = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket").mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double")
+    answered = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket")
+    with small_batches(spark, 64):
+        sums = settle(answered.mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double"))
+    release(spark)
     every = settle(rows.mapInArrow(main, "doc_id long, held_out boolean, row long, n_tokens long, known long, logs double, class_logs double"))
     release(spark)
     times = every.groupBy("row").agg(F.count("*").alias("times"))  # equal rows have asked together
