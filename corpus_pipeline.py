@@ -7,7 +7,7 @@ from functools import wraps
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topgrove.llm.common import only, release, settle, table
+from topgrove.llm.common import only, release, scratch, settle, table
 from topgrove.llm.op2_substring_dedup import remove_repeats
 from topgrove.llm.op3_benchmark_decontamination import leaks
 from topgrove.llm.op5_minhash_near_dedup import near_duplicates
@@ -38,7 +38,9 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 @modest
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate class (five-word shingles, 80 %)."""
-    gone = settle(near_duplicates(docs).where("not kept").select("doc_id").distinct())
+    with scratch(spark) as kept:
+        gone = settle(near_duplicates(docs).where("not kept").select("doc_id").distinct())
+        kept.append(gone)
     return only(docs, gone, how="left_anti")
 
 
@@ -53,7 +55,9 @@ def substring_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 @modest
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a benchmark item."""
-    gone = settle(leaks(docs, table(spark, sf_dir, "benchmark")).select("doc_id").distinct())
+    with scratch(spark) as kept:
+        gone = settle(leaks(docs, table(spark, sf_dir, "benchmark")).select("doc_id").distinct())
+        kept.append(gone)
     return only(docs, gone, how="left_anti")
 
 
