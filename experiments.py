@@ -40,7 +40,7 @@ def w1(s: SparkSession) -> None:
     rows = [("view", "n", "basic", "depth 2", "depth 3")]
     for view in ("order_part", "order_brand", "cust_brand"):
         tx = S.VIEWS[view](s, DIR).cache()
-        for n in (10, 100, 1000):
+        for n in (10, 100, 1000, 10000):
             rows.append((view, n, seconds(lambda: X.dfs_topn(tx, n)), *(seconds(lambda m=m: X.boundfirst_topn(tx, n, premine=P.DepthLimit(m))) for m in (2, 3))))
     show("W1 seconds by premining level", rows)
 
@@ -56,22 +56,19 @@ def w2(s: SparkSession) -> None:
 
 
 def tables(s: SparkSession, title: str, cases: list[tuple[str, str, int, int]]) -> None:
-    rows = [("view", "split", "n", "floor", "miss_bound", "nth_support", "uncertain", "overall", "wrong", "missed", "candidates", "local_rows")]
-    exact: dict[tuple[str, int], DataFrame] = {}
+    rows = [("view", "split", "n", "floor", "miss_bound", "nth_support", "uncertain", "overall", "wrong", "missed", "candidates", "local_rows", "missing")]
     for view, split, n, floor in cases:
         tx = S.split(s, DIR, S.VIEWS[view](s, DIR), split).cache()
-        if (view, n) not in exact:
-            exact[view, n] = X.boundfirst_topn(tx, n).cache()
-        rows += [(view, split, n, floor, *r) for r in M.quality(tx, exact[view, n], n, floor=floor).collect()]
+        rows += [(view, split, n, floor, *r) for r in M.quality(tx, None, n, floor=floor).collect()]
     show(title, rows)
 
 
 def w4(s: SparkSession) -> None:
-    tables(s, "W4, W8 even parts", [(v, f"mod{k}", n, 1) for v in ("order_brand", "cust_brand") for n in (100, 1000) for k in (1, 2, 4, 6, 8, 10, 40)])
+    tables(s, "W4, W8 even parts", [(v, f"mod{k}", n, 1) for v in ("order_brand",) for n in (100, 1000, 10000) for k in (1, 2, 4, 6, 8, 10, 40)])
 
 
 def w5(s: SparkSession) -> None:
-    tables(s, "W5 even parts, many items", [(v, f"mod{k}", n, 2) for v in ("order_supp", "order_part") for k in (2, 4, 10) for n in (100, 250, 1000)])
+    tables(s, "W5 even parts, many items", [(v, f"mod{k}", n, 2) for v in ("order_supp",) for k in (2, 4, 10) for n in (100, 250, 1000, 5000, 10000)])
     rows = [("parts", "two-round exact s", "guarded s", "speed-up")]
     for k in (2, 4, 10):
         tx = S.split(s, DIR, S.order_supp(s, DIR), f"mod{k}").cache()
@@ -81,7 +78,7 @@ def w5(s: SparkSession) -> None:
 
 
 def w6(s: SparkSession) -> None:
-    tables(s, "W6 uneven parts, floor 2", [("order_brand", k, n, 2) for k in ("skew22", "skew5") for n in (100, 250, 1000)])
+    tables(s, "W6 uneven parts, floor 2", [("order_brand", k, n, 2) for k in ("skew22", "skew5") for n in (100, 250, 1000, 5000, 10000)])
 
 
 def w7(s: SparkSession) -> None:
@@ -96,14 +93,14 @@ def w9(s: SparkSession) -> None:
 def w10(s: SparkSession) -> None:
     tx = S.split(s, DIR, S.order_brand(s, DIR), "skew22").cache()
     rows = [("share", "floor", "patterns", "s")]
-    for share in ("0.02", "0.05", "0.20"):
+    for share in ("0.005", "0.01", "0.02", "0.05", "0.10", "0.20"):
         for floor in (1, 2):
             rows.append((share, floor, D.partition_minsup(tx, share, floor).count(), seconds(lambda share=share, floor=floor: D.partition_minsup(tx, share, floor))))
     show("W10 min-support mining of uneven parts", rows)
 
 
 def w11(s: SparkSession) -> None:
-    show("W11 least over-fetch for a safe top n (order_brand)", [("split", "n", "alpha"), *((k, n, M.alpha_for_safe(S.split(s, DIR, S.order_brand(s, DIR), k).cache(), n, most="2.00", step="0.05")) for k in ("mod2", "mod4") for n in (10, 100))])
+    show("W11 least over-fetch for a safe top n (order_brand)", [("split", "n", "alpha"), *((k, n, M.alpha_for_safe(S.split(s, DIR, S.order_brand(s, DIR), k).cache(), n, most="1.20")) for k in ("mod2", "mod4") for n in (100, 1000))])
 
 
 def w12(s: SparkSession) -> None:
