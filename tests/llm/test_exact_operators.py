@@ -1,6 +1,7 @@
 """Operators with one right answer, against brute force."""
 
 import math
+import random
 import zlib
 from collections import Counter, defaultdict
 
@@ -86,6 +87,25 @@ def test_near_duplicates(docs, monkeypatch, width, percent, many, long):
         assert op5.near_duplicates(docs.limit(0), width, percent).count() == 0
 
 
+def test_links_do_not_depend_on_short_fingerprints(spark):
+    r = random.Random(3)
+    rows = []
+    for i in range(30):
+        w = [f"w{r.randrange(10**6)}" for _ in range(300)]
+        rows.append((2 * i, " ".join(w)))
+        for place in r.sample(range(len(w)), i % 15 + 1):  # from clearly alike to clearly not
+            w[place] = "other"
+        rows.append((2 * i + 1, " ".join(w)))
+    sets = {i: {tuple(t.split()[j : j + 3]) for j in range(298)} for i, t in rows}
+    pairs = [(2 * i, 2 * i + 1) for i in range(30)] + [(2 * i, 2 * i + 2) for i in range(29)]
+    want = {(a, b) for a, b in pairs if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b])}
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for size in (2, 5):  # of two bytes, dozens are equal by chance
+        found = op5.verified(spark.createDataFrame(pairs, "a long, b long"), docs, 3, 85, size).collect()
+        assert sorted((x["a"], x["b"]) for x in found) == sorted(want)
+    assert 0 < len(want) < 30
+
+
 def test_near_duplicates_without_ids(spark):
     rows = documents(spark, [(None, "a b c d e f"), (1, "a b c d e f"), (2, "a b c d e f")])
     found = sorted(((r["doc_id"], r["component_id"]) for r in op5.near_duplicates(rows).collect()), key=str)
