@@ -5,6 +5,7 @@ from __future__ import annotations
 import gc
 import tempfile
 import threading
+import time
 import uuid
 from collections.abc import Callable, Iterator
 from contextlib import contextmanager
@@ -115,8 +116,12 @@ def small_batches(spark: SparkSession, rows: int = 400) -> Iterator[None]:
 
 
 def release(spark: SparkSession) -> None:
-    """Let Spark's cleaner delete shuffle files of finished phases now rather than at the next driver collection."""
+    """Let Spark's cleaner delete shuffle files of finished phases now rather than at the next driver collection.
+
+    The bridge to the JVM tells it up to a second later which plans Python has let go; collecting before that frees none of them.
+    """
     gc.collect()
+    time.sleep(1.5)
     spark.sparkContext._jvm.System.gc()
 
 
