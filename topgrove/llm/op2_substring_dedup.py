@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from topgrove.llm.common import only, release, settle, table, texts
+from topgrove.llm.common import buckets_for, only, release, settle, table, texts
 from topgrove.llm.packed import pack, schema, unpack
 from topgrove.llm.textkit import gram_hashes, grams_inside, mix, word_chunks
 
@@ -316,7 +316,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW, keep_layout: bool = Fa
     if window < 2 * MARGIN + 4:
         raise ValueError(f"a window must have {2 * MARGIN + 4} words at least")
     spark = docs.sparkSession
-    buckets = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    buckets = buckets_for(docs)
     rows = texts(docs)
     keys = settle(sequence_names(rows))
     live = keys.where(F.col("doc_id").isNotNull() & (F.col("n_words") >= window))
