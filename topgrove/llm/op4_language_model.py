@@ -300,7 +300,7 @@ WORD_ASKS, FEATURE_ASKS, WORD_COUNTS, WEIGHTS = 0, 1, 2, 3
 MET = {WORD_ASKS: (np.uint64,), FEATURE_ASKS: (np.uint64, np.uint32), WORD_COUNTS: (np.uint64, np.int64), WEIGHTS: (np.uint64, np.uint32, np.float16)}
 #: The rows that ask are the last two columns: their distinct names, and for each ask the place of its row among them.
 MEETING = "bucket int, kind int, a binary, b binary, c binary, names binary, places binary"
-PARTS = {"row": np.uint64, "logs": np.float64, "known": np.int64, "weights": np.float64}
+PARTS = {"row": np.uint64, "logs": np.float64, "known": np.int64, "weights": np.float32}
 
 
 def _row_names(ids: np.ndarray, words: Words) -> np.ndarray:
@@ -325,7 +325,9 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     vocab = spark.sparkContext.broadcast(model)
     pairs = class_pairs(train, vocab)
     groups = code_groups(pairs)
-    weights = spark.sparkContext.broadcast(train_classes(settle(context_counts(train, vocab, groups)), pairs))
+    seen_contexts = settle(context_counts(train, vocab, groups))
+    weights = spark.sparkContext.broadcast(train_classes(seen_contexts, pairs))
+    discard(seen_contexts)
     release(spark)
     sizes = model.class_n + model.class_v + 1.0
     inside = np.log10(sizes)
@@ -421,7 +423,7 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
         known = np.bincount(of, np.r_[c > 0, none], len(row)).astype(np.int64)
         weights_ = np.bincount(of, np.r_[np.zeros(len(c)), weight], len(row))
         if len(row):
-            yield pack(word_factor.bucket_of(row, buckets), {"row": row, "logs": base, "known": known, "weights": weights_})
+            yield pack(word_factor.bucket_of(row, buckets), {"row": row, "logs": base, "known": known, "weights": weights_.astype(np.float32)})
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         t = unpack(batches, PARTS)
