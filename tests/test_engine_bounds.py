@@ -3,6 +3,7 @@
 import os
 from itertools import combinations
 
+import duckdb
 import pytest
 
 from tests.test_worked_examples import as_dict, frame
@@ -13,6 +14,7 @@ from topgrove.operators import levelwise as L
 from topgrove.operators import mining as X
 from topgrove.operators.recount import PLANS, support_of
 from topgrove.operators.rules import rules
+from topgrove.plans.workloads import QUERIES, SQL
 from topgrove.sources import baskets as S
 
 AWKWARD = [["a|b", "c"], ["a|b", "c", "50%"], ["a|b", "c"], ["a", "b"], ["a", "b", "%7C"], ["a|b", "50%"]]
@@ -118,3 +120,25 @@ def test_many_items_are_numbered_without_the_driver(spark, monkeypatch):
     monkeypatch.setattr(X, "BROADCAST_ROWS", 2)
     assert as_dict(D.guarded_merge(tx, 3)) == want
     assert [r["id"] for r in X.encode(tx).dictionary.orderBy("id").collect()] == [0, 1, 2, 3]
+
+
+@pytest.mark.parametrize("split_rows", [X.SPLIT_ROWS, 2])
+def test_length_of_patterns_from_a_threshold(spark, monkeypatch, split_rows):
+    monkeypatch.setattr(X.mine_coded, "__defaults__", tuple(split_rows if x == X.SPLIT_ROWS else x for x in X.mine_coded.__defaults__))
+    baskets = [["a", "b", "c", "d"]] * 4 + [["a", "b", "e"]] * 2
+    tx = frame(spark, baskets)
+    for most in (1, 2, 3):
+        assert as_dict(X.eclat(tx, 2, max_len=most)) == {p: s for p, s in counts(baskets).items() if s >= 2 and p.count("|") < most}
+    assert as_dict(X.eclat(tx, 2)) == {p: s for p, s in counts(baskets).items() if s >= 2}
+
+
+def test_rules_of_long_patterns(spark, tmp_path):
+    """Baskets of four brands often enough: the query keeps to the lengths that its SQL has."""
+    rows = [(o, b) for o in range(310) for b in range(4)]
+    spark.createDataFrame([(o, b, b, 1, "A", "F", 1.0) for o, b in rows], "l_orderkey long, l_partkey long, l_suppkey long, l_linenumber int, l_returnflag string, l_linestatus string, l_quantity double").write.parquet(f"{tmp_path}/lineitem.parquet")
+    spark.createDataFrame([(b, f"Brand#{b}", "T") for b in range(4)], "p_partkey long, p_brand string, p_type string").write.parquet(f"{tmp_path}/part.parquet")
+    found = QUERIES["rules_order_brand"](spark, str(tmp_path)).collect()
+    con = duckdb.connect()
+    for t in ("lineitem", "part"):
+        con.execute(f"create view {t} as select * from '{tmp_path}/{t}.parquet/*.parquet'")
+    assert sorted((r["antecedent"], r["consequent"], r["support"]) for r in found) == sorted(x[:3] for x in con.execute(SQL["rules_order_brand"]).fetchall())
