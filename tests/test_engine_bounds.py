@@ -1,6 +1,7 @@
 """What the engine promises about names, group sizes, reads of the source and files that it leaves."""
 
 import os
+import random
 from itertools import combinations
 
 import duckdb
@@ -142,3 +143,48 @@ def test_rules_of_long_patterns(spark, tmp_path):
     for t in ("lineitem", "part"):
         con.execute(f"create view {t} as select * from '{tmp_path}/{t}.parquet/*.parquet'")
     assert sorted((r["antecedent"], r["consequent"], r["support"]) for r in found) == sorted(x[:3] for x in con.execute(SQL["rules_order_brand"]).fetchall())
+
+
+def test_counted_classes_raise_the_start_before_kernels_run(spark):
+    baskets = [["a", "b", f"r{i}"] for i in range(60)] + [["a", "c", f"r{i}"] for i in range(60)]
+    coded = X.encode(frame(spark, baskets))
+    loose, _ = X.class_rows(coded, coded.starts(1), 1)
+    tight, counted = X.class_rows(coded, coded.starts(1), 1, n=2, min_len=2)
+    assert loose.select("root").distinct().count() > 60 and tight.select("root").distinct().count() < 10 and counted
+    assert as_dict(X.dfs_topn(frame(spark, baskets), 2, split_rows=1)) == {p: s for p, s in counts(baskets).items() if s >= 60}
+
+
+def plain_run(baskets, many, n, min_len, start, stop):
+    """The sequential run with every item looked at."""
+    board = kernel.Board(n, min_len, start, ranks=[], trace=[])
+    columns = kernel.bit_sets(baskets)
+
+    def down(node, own):
+        if board.offer(node, own.bit_count()) and not (stop is not None and stop(node, own.bit_count(), board)):
+            for item in range(node[-1] - 1, -1, -1):
+                down((*node, item), own & columns.get(item, 0))
+
+    for head in range(many):
+        down((head,), columns.get(head, 0))
+    return board
+
+
+@pytest.mark.parametrize("small", [1, 256])
+def test_sequential_counts_are_those_of_the_plain_run(monkeypatch, small):
+    monkeypatch.setattr(kernel, "SMALL", small)
+    draw = random.Random(4)
+    for turn in range(12):
+        many = 14
+        drawn = [sorted({min(many - 1, int(draw.expovariate(0.3))) for _ in range(draw.randint(1, 7))}) for _ in range(60)]
+        order = {i: k for k, i in enumerate(sorted(range(many), key=lambda i: (-sum(i in b for b in drawn), i)))}
+        baskets = [sorted(order[i] for i in b) for b in drawn]
+        supports = [sum(i in b for b in baskets) for i in range(many)]
+        for stop in (None, kernel.depth_limit(2), kernel.support_ratio(0.5, supports), kernel.rank_fraction(0.4)):
+            a, b = plain_run(baskets, many, 9, 2, 1 + turn % 3, stop), kernel.mine_whole(baskets, supports, 9, 2, 1 + turn % 3, stop, trace=True)
+            assert (a.evaluated, a.accepted, a.stored, a.trace, a.threshold) == (b.evaluated, b.accepted, b.stored, b.trace, b.threshold)
+
+
+def test_sequential_runs_refuse_no_size(spark):
+    """Every table is taken; items that never meet cost no look."""
+    tx = spark.range(1_300_000).selectExpr("'' as part_id", "id as tid", "explode(array('a', 'b', 'c', concat('d', id % 9))) as item")
+    assert [(r["method"], r["nth"], r["final"]) for r in X.sequential_counts(tx, 2, 2).collect()] == [("basic", 1_300_000, 7)]
