@@ -188,3 +188,39 @@ def test_sequential_runs_refuse_no_size(spark):
     """Every table is taken; items that never meet cost no look."""
     tx = spark.range(1_300_000).selectExpr("'' as part_id", "id as tid", "explode(array('a', 'b', 'c', concat('d', id % 9))) as item")
     assert [(r["method"], r["nth"], r["final"]) for r in X.sequential_counts(tx, 2, 2).collect()] == [("basic", 1_300_000, 7)]
+
+
+def test_recounts_by_the_rarest_two_items(spark, monkeypatch):
+    monkeypatch.setattr("topgrove.operators.recount.PER_ITEM", 0)
+    monkeypatch.setattr("topgrove.operators.recount.BROADCAST_CANDIDATES", 5)
+    baskets = [["a", "b", "c", "d"], ["a", "b", "c"], ["b", "d"], ["a", "c", "d", "e"], ["e"], ["a", "e", "d"]] * 2
+    tx = frame(spark, baskets, ["x", "y", "y"] * 4)
+    want = counts(baskets)
+    asked = spark.createDataFrame([(p,) for p in want] + [("b|e",)], "pattern string")
+    assert as_dict(support_of(tx, asked, by_part=False)) == want | {"b|e": 0}
+    assert as_dict(D.exact_two_round(tx, 5, adaptive=False)) == as_dict(X.dfs_topn(tx, 5))
+
+
+def test_second_level_lists_no_candidates(spark, monkeypatch):
+    plain, seen = L.next_candidates, []
+
+    def watched(level):
+        seen.append(level.selectExpr("min(size(ids)) as k").first()["k"])
+        return plain(level)
+
+    monkeypatch.setattr(L, "next_candidates", watched)
+    baskets = [[f"i{k:02}", f"i{k + 1:02}", f"i{k + 2:02}"] for k in range(30)] * 2
+    assert as_dict(L.apriori(frame(spark, baskets), 2)) == {p: s for p, s in counts(baskets).items() if s >= 2}
+    assert min(seen) == 2
+
+
+def test_bounds_spare_scans(spark, monkeypatch):
+    """435 pairs of items, scans of 30 candidates: pairs whose bound is below the risen threshold are not counted."""
+    plain, scans = L.count_candidates, []
+    monkeypatch.setattr(L, "count_candidates", lambda *a, **o: scans.append(1) or plain(*a, **o))
+    draw = random.Random(8)
+    baskets = [["i0", "i1", "i2"]] * 9 + [draw.sample([f"i{k}" for k in range(30)], 3) for _ in range(90)]
+    want = counts(baskets)
+    nth = sorted((s for p, s in want.items() if "|" in p), reverse=True)[3]
+    assert as_dict(L.budgeted_topn(frame(spark, baskets), 4, 30)) == {p: s for p, s in want.items() if s >= nth}
+    assert len(scans) < 5
