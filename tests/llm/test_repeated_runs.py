@@ -6,6 +6,7 @@ import numpy as np
 
 from tests.llm.helpers import documents, words
 from topgrove.llm import op2_substring_dedup as op2
+from topgrove.llm.op4_language_model import score_texts
 
 
 def passages(r, n):
@@ -47,3 +48,13 @@ def test_passages_between_runs_are_removed(spark):
         expected[doc_id] = len(gone)
     found = {r.doc_id: r.n_removed for r in op2.remove_repeats(documents(spark, rows)).collect()}
     assert found == expected
+
+
+def test_scores_do_not_depend_on_the_turns_of_asking(spark, monkeypatch):
+    rows = [(i if i % 9 else None, f"w{i % 7} w{i % 5} rare{i} w{i % 3} v{i % 11}") for i in range(60)] + [(4, "w4 w4 rare4 w1 v4"), (-(2**63), "w0 w0 rare0 w0 v0")] * 2
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    found = []
+    for turns in (1, 3):
+        monkeypatch.setattr("topgrove.llm.op4_language_model.TURNS", turns)
+        found.append(sorted((str(r["doc_id"]), r["n_known"], round(r["base_score"], 6), round(r["score"], 4)) for r in score_texts(docs).collect()))
+    assert found[0] == found[1] and len(found[0]) == len(rows)

@@ -25,6 +25,7 @@ known-word count is 0; an empty table gives an empty result; other columns are i
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -44,6 +45,8 @@ CLASSES, CODES = END + 1, START + 1
 GROUPS = 12
 FEATURES, ROUNDS, RATE, SHARDS = 4096, 24, 0.15, 8
 PORTION = 500_000
+#: Texts ask for their weights in so many turns, so that the asks of one turn alone are on disk at a time.
+TURNS = 2
 _SIGNS = np.zeros(256, bool)
 _SIGNS[[ord(c) for c in "#*$%&|<>!"]] = True
 
@@ -433,11 +436,16 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     none = F.lit(None).cast("binary")
     told = counts.select("bucket", F.lit(WORD_COUNTS).alias("kind"), F.col("key").alias("a"), F.col("n").alias("b"), none.alias("c"), none.alias("names"), none.alias("places"))
     weighed = features.select("bucket", F.lit(WEIGHTS).alias("kind"), F.col("context").alias("a"), F.col("feature").alias("b"), F.col("weight").alias("c"), none.alias("names"), none.alias("places"))
-    asked = rows.select("doc_id", "text").mapInArrow(tail, MEETING).union(told).union(weighed)
-    answered = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket")
-    with small_batches(spark, 64):
-        sums = settle(answered.mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double"))
-    release(spark)
+    sums = []
+    for turn in range(TURNS):  # equal ids ask in the same turn
+        some = rows.where(F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(-(2**63)))), F.lit(TURNS)) == turn).select("doc_id", "text")
+        asked = some.mapInArrow(tail, MEETING).union(told).union(weighed)
+        answered = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket")
+        with small_batches(spark, 64):
+            sums.append(settle(answered.mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double")))
+        del some, asked, answered
+        release(spark)
+    sums = reduce(DataFrame.union, sums)
     every = settle(rows.mapInArrow(main, "doc_id long, held_out boolean, row long, n_tokens long, known long, logs double, class_logs double"))
     release(spark)
     times = every.groupBy("row").agg(F.count("*").alias("times"))  # equal rows have asked together
