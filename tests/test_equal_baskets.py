@@ -76,3 +76,13 @@ def test_views_of_baskets_are_those_of_rows(spark):
         want = S.VIEWS[view](spark, "/root/testdata/sf0.001")
         assert rows.exceptAll(want).isEmpty() and want.exceptAll(rows).isEmpty()
 
+
+def test_trees_hold_only_items_that_meet(spark, monkeypatch):
+    from pyspark.ml import fpm
+
+    plain, grown = fpm.FPGrowth.fit, []
+    monkeypatch.setattr(fpm.FPGrowth, "fit", lambda self, part: grown.append(sorted(sorted(r["ids"]) for r in part.collect())) or plain(self, part))
+    baskets = [["a", f"r{k}", f"s{k}"] for k in range(9)] + [["a", "b", "t"]] * 2
+    assert as_dict(L.fpgrowth(frame(spark, baskets), 2)) == {p: s for p, s in counts(baskets).items() if s >= 2}
+    assert as_dict(L.fpgrowth(frame(spark, baskets), 3)) == {"a": 11}
+    assert len(grown) == 1 and len(grown[0]) == 2
