@@ -72,9 +72,34 @@ def test_sets_of_rows_are_counted_by_weight(weight):
 
 def test_views_of_baskets_are_those_of_rows(spark):
     for view, f in S.BASKETS.items():
-        rows = f(spark, "/root/testdata/sf0.001").selectExpr("part_id", "tid", "explode(items) as item")
-        want = S.VIEWS[view](spark, "/root/testdata/sf0.001")
-        assert rows.exceptAll(want).isEmpty() and want.exceptAll(rows).isEmpty()
+        if view != "doc_line":
+            rows = f(spark, "/root/testdata/sf0.001").selectExpr("part_id", "tid", "explode(items) as item")
+            want = S.VIEWS[view](spark, "/root/testdata/sf0.001")
+            assert rows.exceptAll(want).isEmpty() and want.exceptAll(rows).isEmpty()
+
+
+@pytest.mark.parametrize("twice", [False, True])
+def test_lines_need_no_shuffle(spark, tmp_path, twice):
+    texts = [(1, "b a\n\nA a  c"), (2, " \nx"), (3, None), (None, "lost"), (1 if twice else 4, "d a\n\nq q")]
+    spark.createDataFrame(texts, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    rows = S.doc_line_baskets(spark, str(tmp_path))
+    assert twice or "Exchange" not in rows._jdf.queryExecution().toString()
+    found = sorted((r["tid"], *sorted(r["items"])) for r in rows.collect())
+    if twice:
+        assert found == [("1/0", "a", "b", "d"), ("1/2", "a", "c", "q"), ("2/1", "x")]
+    else:
+        assert found == [("1/0", "a", "b"), ("1/2", "a", "c"), ("2/1", "x"), ("4/0", "a", "d"), ("4/2", "q")]
+
+
+def test_rare_items_of_a_long_list_are_left_out(spark, monkeypatch):
+    monkeypatch.setattr(X, "MANY_ITEMS", 5)
+    baskets = [["a", "b", "c", f"r{k}", f"s{k}"] for k in range(20)] + [["a", "d"]] * 8 + [["z"]]
+    tx, want = frame(spark, baskets), counts(baskets)
+    coded = X.encode(tx, n=3)
+    assert coded.names == 3 and coded.sizes.first()["size"] == 29 and coded.baskets.count() == 28
+    for n in (1, 3, 4, 5, 9, 1000):
+        assert as_dict(X.boundfirst_topn(tx, n)) == as_dict(X.dfs_topn(tx, n)) == top(want, n, 2)
+    assert as_dict(X.dfs_topn(tx, 2, 1)) == top(want, 2, 1)
 
 
 def test_trees_hold_only_items_that_meet(spark, monkeypatch):
