@@ -335,6 +335,7 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     sizes = model.class_n + model.class_v + 1.0
     inside = np.log10(sizes)
     found = settle(word_factor.feature_counts(train, vocab, OWN, buckets))
+    release(spark)
     every = word_factor.known_words(found).union(word_factor.with_word_counts(found, counts, buckets))
     with small_batches(spark, 64):  # packed rows are large
         features = settle(word_factor.train_weights(every, sizes, buckets, prior))
