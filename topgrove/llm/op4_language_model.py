@@ -46,7 +46,7 @@ GROUPS = 12
 FEATURES, ROUNDS, RATE, SHARDS = 4096, 24, 0.15, 8
 PORTION = 500_000
 #: Texts ask for their weights in so many turns, so that the asks of one turn alone are on disk at a time.
-TURNS = 2
+TURNS = 4
 _SIGNS = np.zeros(256, bool)
 _SIGNS[[ord(c) for c in "#*$%&|<>!"]] = True
 
