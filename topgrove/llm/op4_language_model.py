@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from topgrove.llm import word_factor
 from topgrove.llm.common import buckets_for, discard, fold_of, release, settle, small_batches, table, texts
 from topgrove.llm.packed import pack, restored, schema, squeezed, unpack
-from topgrove.llm.textkit import Words, index_in, mix, sums_by, word_chunks
+from topgrove.llm.textkit import Words, index_in, mix, sums_by, sums_of_equal, word_chunks
 
 FOLDS, HELD_OUT = 7, 2
 HEAD = 65_536
@@ -63,8 +63,8 @@ COUNTS = {"key": np.uint64, "form": np.uint8, "n": np.int64}
 
 
 def _summed(t: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
-    key, first, where = np.unique(t["key"], return_index=True, return_inverse=True)
-    return {"key": key, "form": t["form"][first], "n": np.bincount(where, t["n"], len(key)).astype(np.int64)}
+    first, n = sums_of_equal(t["key"], t["n"])
+    return {"key": t["key"][first], "form": t["form"][first], "n": n}
 
 
 def word_counts(train: DataFrame, buckets: int) -> DataFrame:

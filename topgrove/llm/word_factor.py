@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from topgrove.llm.packed import pack, restored, schema, unpack
-from topgrove.llm.textkit import Words, index_in, mix, word_chunks
+from topgrove.llm.textkit import Words, index_in, mix, sums_of_equal, word_chunks
 
 #: Precision of the Gaussian prior of every weight, gradient steps, and the greatest change of a weight in one of them.
 PRIOR, STEPS, LONGEST = 0.1, 15, 1.0
@@ -65,8 +65,8 @@ def bucket_of(context: np.ndarray, buckets: int) -> np.ndarray:
 
 def _summed(key: np.ndarray, t: dict[str, np.ndarray]) -> dict[str, np.ndarray]:
     """One row a key, with the sum of n."""
-    _, first, where = np.unique(key, return_index=True, return_inverse=True)
-    return {c: x[first] for c, x in t.items() if c != "n"} | {"n": np.bincount(where, t["n"], len(first)).astype(np.int32)}
+    first, n = sums_of_equal(key, t["n"])
+    return {c: x[first] for c, x in t.items() if c != "n"} | {"n": n.astype(np.int32)}
 
 
 def _by_context(t: dict[str, np.ndarray], buckets: int) -> pa.RecordBatch:
