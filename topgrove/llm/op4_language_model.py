@@ -15,7 +15,7 @@ probabilities.
 
 Scoring works in numpy batches of sparse index and value arrays.  Counts of the most frequent words and weights of the most
 frequent features (HEAD of each) are broadcast; all other tokens meet their counts and weights in a shuffle, so neither
-table is bounded.
+table is bounded.  A text is read once for its scores: what is known of it goes to the task that adds what it asked for.
 
 Words are told apart by 64-bit fingerprints.  Edge cases: null or blank text is the end token alone; repeated rows are
 scored each and, when they train, counted each; a null id belongs to the training folds; with no training text every
@@ -29,13 +29,14 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from topgrove.llm import word_factor
 from topgrove.llm.common import buckets_for, discard, fold_of, release, settle, small_batches, table, texts
 from topgrove.llm.packed import pack, restored, schema, squeezed, unpack
-from topgrove.llm.textkit import Words, index_in, mix, sums_by, sums_of_equal, word_chunks
+from topgrove.llm.textkit import Places, Words, mix, order_of, sums_by, sums_of_equal, word_chunks
 
 FOLDS, HELD_OUT = 7, 2
 HEAD = 65_536
@@ -51,9 +52,9 @@ _SIGNS = np.zeros(256, bool)
 _SIGNS[[ord(c) for c in "#*$%&|<>!"]] = True
 
 
-def forms(words: Words) -> np.ndarray:
-    """The kind of each word's form: by its first two bytes, or, if it ends in a sign, by its first byte."""
-    d, s, e = words.data, words.starts, words.ends
+def forms(words: Words, some: np.ndarray | slice = slice(None)) -> np.ndarray:
+    """The kind of each word's form (or of some words'): by its first two bytes, or, if it ends in a sign, by its first byte."""
+    d, s, e = words.data, words.starts[some], words.ends[some]
     two = d[s].astype(np.uint64) * np.uint64(256) + np.where(e - s > 1, d[np.minimum(s + 1, len(d) - 1)], 0).astype(np.uint64)
     plain = (mix(two) % np.uint64(FORMS - 8)).astype(np.uint8)
     return np.where(_SIGNS[d[e - 1]], FORMS - 8 + (d[s] % 8), plain).astype(np.uint8)
@@ -76,7 +77,8 @@ def word_counts(train: DataFrame, buckets: int) -> DataFrame:
             for words in word_chunks(batch.column(1), lower=True):
                 if not len(words.starts):
                     continue
-                parts.append(_summed({"key": words.hashes, "form": forms(words), "n": np.ones(len(words.hashes), np.int64)}))
+                first, n = sums_of_equal(words.hashes)
+                parts.append({"key": words.hashes[first], "form": forms(words, first), "n": n})
                 held += len(parts[-1]["key"])
                 if held > PORTION:
                     yield portion(parts)
@@ -86,13 +88,13 @@ def word_counts(train: DataFrame, buckets: int) -> DataFrame:
 
     def portion(parts: list) -> pa.RecordBatch:
         t = _summed({c: np.concatenate([p[c] for p in parts]) for c in COUNTS})
-        return pack((mix(t["key"]) % np.uint64(buckets)).astype(np.int64), t)
+        return pack(word_factor.bucket_of(t["key"], buckets), t)
 
     def total(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kept = list(batches)
         t = _summed(unpack(kept, COUNTS))
         if len(t["key"]):
-            yield pack((mix(t["key"]) % np.uint64(buckets)).astype(np.int64), t)
+            yield pack(word_factor.bucket_of(t["key"], buckets), t)
 
     return train.mapInArrow(count, schema(COUNTS)).repartition(buckets, "bucket").mapInArrow(total, schema(COUNTS))
 
@@ -101,15 +103,15 @@ class Vocabulary:
     """The frequent words, their classes and counts, and the totals of every class."""
 
     def __init__(self, head: np.ndarray, head_n: np.ndarray, own: np.ndarray, class_n: np.ndarray, class_v: np.ndarray):
-        self.head, self.head_n, self.own_order = head, head_n, np.argsort(own, kind="stable")
-        self.own = own[self.own_order]
+        self.head, self.head_n, own_order = head, head_n, np.argsort(own, kind="stable")
+        self.places, self.own, self.own_order = Places(head), Places(own[own_order]), np.append(own_order, 0)
+        self.head_logs = np.log10(np.append(head_n, 0) + 1.0)
         self.class_n, self.class_v = class_n, class_v
         self.tokens, self.types = int(class_n.sum()), int(class_v.sum())
 
     def classes(self, words: Words) -> np.ndarray:
-        at = index_in(self.own, words.hashes)
-        order = np.append(self.own_order, 0)
-        return np.where(at < len(self.own), order[at], OWN + forms(words).astype(np.int64))
+        at = self.own.of(words.hashes)
+        return np.where(at < self.own.n, self.own_order[at], OWN + forms(words).astype(np.int64))
 
 
 def vocabulary(counts: DataFrame, n_texts: int, buckets: int) -> Vocabulary:
@@ -282,7 +284,9 @@ def train_classes(stats: DataFrame, pairs: np.ndarray) -> np.ndarray:
                         c, seen = context[a : a + 2048], n[a : a + 2048]
                         miss = np.exp(log_classes(shared.value, c)) * seen.sum(1, keepdims=True) - seen
                         for f in feature_rows(c).T:
-                            np.add.at(g, f, miss)
+                            order = np.argsort(f, kind="stable")
+                            starts = np.flatnonzero(np.r_[True, f[order][1:] != f[order][:-1]])
+                            g[f[order][starts]] += np.add.reduceat(miss[order], starts, axis=0)
                     touched = np.unique(feature_rows(context)).astype(np.int32)
                     yield pa.RecordBatch.from_arrays([pa.array([touched.tobytes()], pa.binary()), pa.array([g[touched].tobytes()], pa.binary())], names=["feature", "g"])
 
@@ -299,11 +303,14 @@ def train_classes(stats: DataFrame, pairs: np.ndarray) -> np.ndarray:
 
 
 #: Kinds of rows that meet in a task, and what their packed columns hold.
-WORD_ASKS, FEATURE_ASKS, WORD_COUNTS, WEIGHTS = 0, 1, 2, 3
+WORD_ASKS, FEATURE_ASKS, WORD_COUNTS, WEIGHTS, ROWS = 0, 1, 2, 3, 4
 MET = {WORD_ASKS: (np.uint64,), FEATURE_ASKS: (np.uint64, np.uint32), WORD_COUNTS: (np.uint64, np.int64), WEIGHTS: (np.uint64, np.uint32, np.float16)}
 #: The rows that ask are the last two columns: their distinct names, and for each ask the place of its row among them.
 MEETING = "bucket int, kind int, a binary, b binary, c binary, names binary, places binary"
 PARTS = {"row": np.uint64, "logs": np.float64, "known": np.int64, "weights": np.float32}
+#: What is known of a row before anything is asked.  It is bytes in column a, and goes to where the answers for its row are added.
+BEFORE = {"row": np.uint64, "doc_id": np.int64, "flags": np.uint8, "n_tokens": np.int64, "known": np.int64, "logs": np.float64, "class_logs": np.float64}
+_BEFORE = np.dtype(list(BEFORE.items()))
 
 
 def _row_names(ids: np.ndarray, words: Words) -> np.ndarray:
@@ -329,7 +336,9 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     pairs = class_pairs(train, vocab)
     groups = code_groups(pairs)
     seen_contexts = settle(context_counts(train, vocab, groups))
-    weights = spark.sparkContext.broadcast(train_classes(seen_contexts, pairs))
+    k = GROUPS + 1
+    of_classes = (log_classes(train_classes(seen_contexts, pairs), np.arange(CODES * k * k)) / np.log(10)).astype(np.float32)
+    class_logs = spark.sparkContext.broadcast(of_classes)
     discard(seen_contexts)
     release(spark)
     sizes = model.class_n + model.class_v + 1.0
@@ -345,119 +354,151 @@ def score_texts(docs: DataFrame, prior: float = word_factor.PRIOR) -> DataFrame:
     head = spark.sparkContext.broadcast(word_factor.HeadFeatures(features, buckets))
     release(spark)
 
-    def main(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        k = GROUPS + 1
-        logs = None
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        """What is known of each row here, and what its rare words ask for."""
+        parts, held = {WORD_ASKS: [], FEATURE_ASKS: [], ROWS: []}, 0
         for batch in batches:
-            n = batch.num_rows
-            ids = _ids(batch.column(0))
-            name, tokens = np.zeros(n, np.uint64), np.zeros(n, np.int64)
-            known, logs_c, logs_class = np.zeros(n, np.int64), np.zeros(n), np.zeros(n)
+            ids, no_id = _ids(batch.column(0)), batch.column(0).is_null().to_numpy(zero_copy_only=False)
+            flags = batch.column(2).to_numpy(zero_copy_only=False).astype(np.uint8) | no_id.astype(np.uint8) << 1
             for words in word_chunks(batch.column(1), lower=True):
-                if logs is None:
-                    logs = (log_classes(weights.value, np.arange(CODES * k * k)) / np.log(10)).astype(np.float32)
                 at = slice(words.first, words.first + words.n_docs)
-                name[at] = _row_names(ids[at], words)
-                tokens[at] = words.counts() + 1
-                where = index_in(vocab.value.head, words.hashes)
-                c = np.append(vocab.value.head_n, 0)[where]
-                known[at] = sums_by((c > 0).astype(np.int64), words.at)
-                logs_c[at] = sums_by(np.log10(c + 1.0), words.at)
+                t = np.zeros(words.n_docs, _BEFORE)
+                t["row"], t["doc_id"], t["flags"], t["n_tokens"] = _row_names(ids[at], words), ids[at], flags[at], words.counts() + 1
+                where = vocab.value.places.of(words.hashes)
+                rare = where == vocab.value.places.n
+                t["known"] = sums_by((~rare).astype(np.int64), words.at)
+                t["logs"] = sums_by(vocab.value.head_logs[where], words.at)
                 classes = _classes(vocab.value, words)
                 token, one, two = histories(classes, words.at)
-                per = logs[contexts(one, two, groups), token] - inside[token]
-                logs_class[at] = sums_by(per, words.at + np.arange(words.n_docs + 1))
+                per = class_logs.value[contexts(one, two, groups), token] - inside[token]
+                t["class_logs"] = sums_by(per, words.at + np.arange(words.n_docs + 1))
+                before = sum(len(x) for x in parts[ROWS])
                 if len(classes):
-                    logs_class[at] += word_factor.ask(words, classes, OWN, name[at], head.value)[1] / np.log(10)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(name.view(np.int64)), pa.array(tokens), pa.array(known), pa.array(logs_c), pa.array(logs_class)], names=["doc_id", "held_out", "row", "n_tokens", "known", "logs", "class_logs"])
-
-    def tail(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts, held = {WORD_ASKS: [], FEATURE_ASKS: []}, 0
-        for batch in batches:
-            ids = _ids(batch.column(0))
-            for words in word_chunks(batch.column(1), lower=True):
-                if not len(words.hashes):
-                    continue
-                rare = index_in(vocab.value.head, words.hashes) == len(vocab.value.head)
-                names = _row_names(ids[words.first : words.first + words.n_docs], words)
-                parts[WORD_ASKS].append((words.hashes[rare], np.repeat(names, words.counts())[rare]))
-                parts[FEATURE_ASKS].append(word_factor.ask(words, vocab.value.classes(words), OWN, names, head.value)[0])
-                held += sum(len(x[-1][0]) for x in parts.values())
-                if held > 2 * PORTION:
+                    asks, here = word_factor.ask(words, classes, OWN, head.value)
+                    t["class_logs"] += here / np.log(10)
+                    parts[WORD_ASKS].append((words.hashes[rare], before + words.doc_of()[rare]))
+                    parts[FEATURE_ASKS].append((*asks[:-1], before + asks[-1]))
+                    held += sum(len(parts[kind][-1][0]) for kind in (WORD_ASKS, FEATURE_ASKS))
+                parts[ROWS].append(t)
+                if held + before > 2 * PORTION:
                     yield from portions(parts)
-                    parts, held = {WORD_ASKS: [], FEATURE_ASKS: []}, 0
+                    parts, held = {WORD_ASKS: [], FEATURE_ASKS: [], ROWS: []}, 0
         yield from portions(parts)
 
     def portions(parts: dict[int, list]) -> Iterator[pa.RecordBatch]:
-        for kind, some in parts.items():
-            if not some:
+        if not parts[ROWS]:
+            return
+        t = np.concatenate(parts[ROWS])
+        t, of = t[(order := order_of(t["row"]))], np.empty(len(t), np.int64)
+        of[order] = np.arange(len(t))  # rows are numbered in the order of their names
+        bucket = word_factor.bucket_of(t["row"], buckets)
+        yield met([(int(b), ROWS, t[a:z].tobytes(), None, None, None, None) for b, a, z in stretches(bucket)])
+        for kind in (WORD_ASKS, FEATURE_ASKS):
+            columns = [np.concatenate(x) for x in zip(*parts[kind], strict=True)]
+            if not columns or not len(columns[0]):
                 continue
-            columns = [np.concatenate(x) for x in zip(*some, strict=True)]
-            bucket = word_factor.bucket_of(columns[0], buckets)
-            order = np.lexsort((columns[0], bucket))
-            columns, bucket = [x[order] for x in columns], bucket[order]
-            cuts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, np.int64)
-            out = []
-            for a, z in zip(cuts.tolist(), np.r_[cuts, len(bucket)][1:].tolist(), strict=True):
-                names, places = np.unique(columns[-1][a:z], return_inverse=True)
+            order = order_of(columns[0])
+            columns = [x[order] for x in columns]
+            row, number, out = of[columns[-1]], np.zeros(len(t), np.uint32), []
+            for b, a, z in stretches(word_factor.bucket_of(columns[0], buckets)):
+                asking = distinct(row[a:z], len(t))
+                number[asking] = np.arange(len(asking))
                 packed = [squeezed(x[a:z]) for x in columns[:-1]] + [None] * (4 - len(columns))
-                out.append((int(bucket[a]), kind, *packed, squeezed(names), squeezed(places.astype(np.uint32))))
-            kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 5)
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*out, strict=True), kinds, strict=True)], names=["bucket", "kind", "a", "b", "c", "names", "places"])
+                out.append((int(b), kind, *packed, squeezed(t["row"][asking]), squeezed(number[row[a:z]])))
+            yield met(out)
+
+    def distinct(numbers: np.ndarray, below: int) -> np.ndarray:
+        if below > 16 * len(numbers):
+            return np.unique(numbers)
+        there = np.zeros(below, bool)
+        there[numbers] = True
+        return np.flatnonzero(there)
+
+    def stretches(bucket: np.ndarray) -> Iterator[tuple[int, int, int]]:
+        cuts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+        return zip(bucket[cuts].tolist(), cuts.tolist(), [*cuts[1:].tolist(), len(bucket)], strict=True)
+
+    def met(rows_: list[tuple]) -> pa.RecordBatch:
+        kinds = (pa.int32(), pa.int32(), *[pa.binary()] * 5)
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows_, strict=True), kinds, strict=True)], names=["bucket", "kind", "a", "b", "c", "names", "places"])
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        raw: dict[int, list[list[np.ndarray]]] = {k: [[np.zeros(0, x)] for x in kinds] for k, kinds in MET.items()}
-        asking = {WORD_ASKS: [np.zeros(0, np.uint64)], FEATURE_ASKS: [np.zeros(0, np.uint64)]}
+        raw: dict[int, dict[int, list]] = {}  # by bucket, as a bucket's counts and weights are sorted
         for batch in batches:
-            for i, kind in enumerate(batch.column(1).to_pylist()):
-                for c, (into, dtype) in enumerate(zip(raw[kind], MET[kind], strict=True)):
-                    into.append(np.frombuffer(restored(batch.column(2 + c)[i].as_py()), dtype))
-                if kind in asking:
-                    names, places = (restored(batch.column(c)[i].as_py()) for c in (5, 6))
-                    asking[kind].append(np.frombuffer(names, np.uint64)[np.frombuffer(places, np.uint32)])
-        t = {k: [np.concatenate(x) for x in columns] for k, columns in raw.items()}
-        raw.clear()
-        order = np.argsort(t[WORD_COUNTS][0])
-        c = np.append(t[WORD_COUNTS][1][order], 0)[index_in(t[WORD_COUNTS][0][order], t[WORD_ASKS][0])]
-        weight = word_factor.answer(*t[WEIGHTS], *t[FEATURE_ASKS]) / np.log(10)
-        row, of = np.unique(np.concatenate(asking[WORD_ASKS] + asking[FEATURE_ASKS]), return_inverse=True)
-        none = np.zeros(len(weight))
-        base = np.bincount(of, np.r_[np.log10(c + 1.0), none], len(row))
-        known = np.bincount(of, np.r_[c > 0, none], len(row)).astype(np.int64)
-        weights_ = np.bincount(of, np.r_[np.zeros(len(c)), weight], len(row))
-        if len(row):
-            yield pack(word_factor.bucket_of(row, buckets), {"row": row, "logs": base, "known": known, "weights": weights_.astype(np.float32)})
+            before = batch.filter(pc.equal(batch.column(1), ROWS))
+            if before.num_rows:
+                yield pa.RecordBatch.from_arrays([before.column(0), *[pa.nulls(before.num_rows, pa.binary())] * len(PARTS), before.column(2)], names=["bucket", *PARTS, "before"])
+            for i, (bucket, kind) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
+                if kind != ROWS:
+                    columns = (0, 1, 2)[: len(MET[kind])] + ((3, 4) if kind in (WORD_ASKS, FEATURE_ASKS) else ())
+                    raw.setdefault(bucket, {k: [] for k in MET})[kind].append([batch.column(2 + c)[i].as_py() for c in columns])
+        names, sums = [np.zeros(0, np.uint64)], {"logs": [np.zeros(0)], "known": [np.zeros(0, np.int64)], "weights": [np.zeros(0)]}
+        while raw:
+            _, some = raw.popitem()
+            if some[WORD_ASKS] or some[FEATURE_ASKS]:
+                answers(some, names, sums)
+        whole, of = np.unique(np.concatenate(names), return_inverse=True)
+        if len(whole):
+            t = {c: np.bincount(of, np.concatenate(x), len(whole)).astype(PARTS[c]) for c, x in sums.items()}
+            packed = pack(word_factor.bucket_of(whole, buckets), {"row": whole} | t)
+            yield pa.RecordBatch.from_arrays([*packed.columns, pa.nulls(packed.num_rows, pa.binary())], names=["bucket", *PARTS, "before"])
+
+    def answers(some: dict[int, list], names: list, sums: dict[str, list]) -> None:
+        """Adds to `names` the rows that ask in one bucket and to `sums` what they get."""
+        t = {k: [np.concatenate([np.zeros(0, x), *(np.frombuffer(restored(p[c]), x) for p in some[k])]) for c, x in enumerate(kinds)] for k, kinds in MET.items()}
+        rows_, n = [], 0
+        places = {WORD_ASKS: [np.zeros(0, np.int64)], FEATURE_ASKS: [np.zeros(0, np.int64)]}
+        for kind, of in places.items():
+            for p in some.pop(kind):
+                rows_.append(np.frombuffer(restored(p[-2]), np.uint64))
+                of.append(np.frombuffer(restored(p[-1]), np.uint32) + np.int64(n))
+                n += len(rows_[-1])
+        some.clear()
+        of_word, of_feature = (np.concatenate(x) for x in places.values())
+        order = order_of(t[WORD_COUNTS][0])
+        c = np.append(t[WORD_COUNTS][1][order], 0)[Places(t[WORD_COUNTS][0][order]).of(t[WORD_ASKS][0])]
+        names += rows_
+        sums["logs"].append(np.bincount(of_word, np.log10(c + 1.0), n))
+        sums["known"].append(np.bincount(of_word[c > 0], minlength=n))
+        sums["weights"].append(np.bincount(of_feature, word_factor.answer(*t[WEIGHTS], *t[FEATURE_ASKS]) / np.log(10), n))
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        t = unpack(batches, PARTS)
-        row, of = np.unique(t["row"], return_inverse=True)
-        yield pa.RecordBatch.from_arrays([pa.array(row.view(np.int64)), pa.array(np.bincount(of, t["logs"], len(row))), pa.array(np.bincount(of, t["known"], len(row)).astype(np.int64)), pa.array(np.bincount(of, t["weights"], len(row)))], names=["row", "rare_logs", "rare_known", "rare_weights"])
+        """One row for each text: what was known of it, and its part of the answers, as equal rows have asked together."""
+        kept = list(batches)
+        given = [x for b in kept for x in b.column("before").drop_null().to_pylist()]
+        if not given:
+            return
+        known_before = np.frombuffer(b"".join(given), _BEFORE)
+        before = {c: np.ascontiguousarray(known_before[c]) for c in BEFORE}
+        t = unpack([b.filter(b.column("row").is_valid()) for b in kept], PARTS)
+        row, of, times = np.unique(before["row"], return_inverse=True, return_counts=True)
+        at = Places(row).of(t["row"])
+        logs, known, weights = (np.bincount(at, t[c], len(row))[of] for c in ("logs", "known", "weights"))
+        times = times[of]
+        columns = [
+            pa.array(before["doc_id"], pa.int64(), mask=before["flags"] & 2 > 0), pa.array(before["flags"] & 1 > 0), pa.array(before["n_tokens"]),
+            pa.array(before["known"] + known.astype(np.int64) // times), pa.array(before["logs"] + logs / times), pa.array(before["class_logs"] + weights / times),
+        ]
+        yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "held_out", "n_tokens", "known", "logs", "inner"])
 
     none = F.lit(None).cast("binary")
     told = counts.select("bucket", F.lit(WORD_COUNTS).alias("kind"), F.col("key").alias("a"), F.col("n").alias("b"), none.alias("c"), none.alias("names"), none.alias("places"))
     weighed = features.select("bucket", F.lit(WEIGHTS).alias("kind"), F.col("context").alias("a"), F.col("feature").alias("b"), F.col("weight").alias("c"), none.alias("names"), none.alias("places"))
-    sums = []
+    turns = []
     for turn in range(TURNS):  # equal ids ask in the same turn
-        some = rows.where(F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(-(2**63)))), F.lit(TURNS)) == turn).select("doc_id", "text")
-        asked = some.mapInArrow(tail, MEETING).union(told).union(weighed)
-        answered = asked.repartition(buckets, "bucket").mapInArrow(meet, schema(PARTS)).repartition(buckets, "bucket")
+        some = rows.where(F.pmod(F.xxhash64(F.coalesce("doc_id", F.lit(-(2**63)))), F.lit(TURNS)) == turn)
+        asked = some.mapInArrow(ask, MEETING).union(told).union(weighed)
+        answered = asked.repartition(buckets, "bucket").mapInArrow(meet, f"{schema(PARTS)}, before binary").repartition(buckets, "bucket")
         with small_batches(spark, 64):
-            sums.append(settle(answered.mapInArrow(add, "row long, rare_logs double, rare_known long, rare_weights double")))
+            turns.append(settle(answered.mapInArrow(add, "doc_id long, held_out boolean, n_tokens long, known long, logs double, inner double")))
         del some, asked, answered
         release(spark)
-    sums = reduce(DataFrame.union, sums)
-    every = settle(rows.mapInArrow(main, "doc_id long, held_out boolean, row long, n_tokens long, known long, logs double, class_logs double"))
-    release(spark)
-    times = every.groupBy("row").agg(F.count("*").alias("times"))  # equal rows have asked together
-    joined = every.join(times, "row").join(sums, "row", "left")
     end = float(np.log10(model.class_n[END] + 1.0))
-    seen = F.col("logs") + F.coalesce("rare_logs", F.lit(0.0)) / F.col("times") + F.lit(end)
-    n_known = F.col("known") + F.coalesce(F.expr("rare_known div times"), F.lit(0)) + F.lit(int(model.class_n[END] > 0))
-    return joined.select(
-        "doc_id", "held_out", "n_tokens", n_known.cast("long").alias("n_known"), F.lit(model.tokens).cast("long").alias("train_tokens"),
+    seen = F.col("logs") + F.lit(end)
+    return reduce(DataFrame.union, turns).select(
+        "doc_id", "held_out", "n_tokens", (F.col("known") + F.lit(int(model.class_n[END] > 0))).cast("long").alias("n_known"), F.lit(model.tokens).cast("long").alias("train_tokens"),
         (seen - F.col("n_tokens") * F.lit(float(np.log10(model.tokens + model.types + 1)))).alias("base_score"),
-        (seen + F.col("class_logs") + F.coalesce("rare_weights", F.lit(0.0)) / F.col("times")).alias("score"),
+        (seen + F.col("inner")).alias("score"),
     )
 
 
