@@ -6,6 +6,7 @@ import pytest
 
 from tests.test_worked_examples import as_dict, brute, frame
 from topgrove.operators import distributed as D
+from topgrove.operators import levelwise as L
 from topgrove.operators import mining as X
 from topgrove.operators import pairs as P
 
@@ -61,3 +62,10 @@ def test_pairs_of_each_part_with_their_numbers(spark, monkeypatch):
             for b in sorted(basket)[i + 1 :]:
                 wanted[str(tid % 2), a + b] = wanted.get((str(tid % 2), a + b), 0) + 1
     assert found == wanted
+
+
+def test_scans_read_the_baskets_of_their_candidates(spark, monkeypatch):
+    counted, read = L.count_candidates, []
+    monkeypatch.setattr(L, "count_candidates", lambda baskets, *a: read.append(baskets.count()) or counted(baskets, *a))
+    assert as_dict(L.budgeted_topn(frame(spark, BASKETS), 3, 20)) == top(3)
+    assert len(read) < 5 and max(read) < len(BASKETS) / 2
